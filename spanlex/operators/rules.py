@@ -8,8 +8,6 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-#: Rows of rules that are broadcast; a longer list is joined by shuffle.
-BROADCAST_RULES = 200_000
 ALTERNATIVE = "array<struct<rule_id:bigint,direction:string,replacement:array<string>>>"
 SITES = f"entity_id long, start int, stop int, weight int, alternatives {ALTERNATIVE}"
 
@@ -22,11 +20,12 @@ def normalize_rules(rules: DataFrame) -> DataFrame:
 
 
 def applicable_rules(entities: DataFrame, rules: DataFrame) -> DataFrame:
-    """(entity_id, rule_id, direction, start, stop, replacement): every place where a side of a rule stands in an entity."""
+    """(entity_id, rule_id, direction, start, stop, replacement): every place where a side of a rule stands in an entity.
+
+    An equi-join on the first token; whether rules are broadcast is left to their measured size.
+    """
     side = lambda d, a, b: rules.select("rule_id", F.lit(d).alias("direction"), F.col(a).alias("match"), F.col(b).alias("replacement"))
     both = side("lr", "lhs", "rhs").unionByName(side("rl", "rhs", "lhs")).where("size(match) > 0").withColumn("first", F.element_at("match", 1))
-    if rules.limit(BROADCAST_RULES + 1).count() <= BROADCAST_RULES:
-        both = F.broadcast(both)
     at = entities.select("entity_id", "tokens", F.posexplode("tokens").alias("start", "first"))
     hit = at.join(both, "first").where(F.slice("tokens", F.col("start") + 1, F.size("match")) == F.col("match"))
     return hit.select("entity_id", "rule_id", "direction", "start", (F.col("start") + F.size("match")).alias("stop"), "replacement")

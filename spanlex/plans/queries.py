@@ -16,7 +16,7 @@ from ..session import shared_path, ship
 from ..sources.tables import table, visible_text
 from ..streaming.extract import extract_stream, mention_counts, run_once
 from . import workloads as W
-from .extract import extract_with_index, index_of
+from .extract import Index, extract_with_index, index_of
 from .extract import derive as derive_forms
 
 TAUS = (60, 70, 75, 80, 85, 90, 100)
@@ -28,9 +28,20 @@ def _derived(s: SparkSession, d: str, k: int = 4, rules: bool = True) -> DataFra
     return derive_forms(e, r if rules else None)
 
 
+_indexes: dict[tuple, Index] = {}
+
+
+def _index(s: SparkSession, d: str, k: int = 4, rules: bool = True) -> Index:
+    """The offline stage, done once per session, folder and dictionary; thresholds come later."""
+    key = (s.sparkContext.applicationId, d, k, rules)
+    if key not in _indexes:
+        _indexes[key] = index_of(_derived(s, d, k, rules))
+    return _indexes[key]
+
+
 def _mentions(s: SparkSession, d: str, tau: object = "0.8", k: int = 4, rules: bool = True, **options: object) -> DataFrame:
     ship(s)
-    return extract_with_index(W.documents(s, d), index_of(_derived(s, d, k, rules)), tau, **options)
+    return extract_with_index(W.documents(s, d), _index(s, d, k, rules), tau, **options)
 
 
 def _rows(m: DataFrame) -> DataFrame:
@@ -46,12 +57,12 @@ def _form(c: str = "tokens"):  # noqa: ANN202
 
 
 def _index_parts(s: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    derived = _derived(s, d)
-    return derived, derive.token_order(derived)
+    ix = _index(s, d)
+    return ix.derived, ix.order
 
 
 def _setup(s: SparkSession, d: str, tau: str = "0.8"):  # noqa: ANN202
-    ix = index_of(_derived(s, d))
+    ix = _index(s, d)
     b = B.Bounds(B.Tau.parse(tau))
     return ix, b, *B.window_range(b, ix.shortest, ix.longest)
 
@@ -108,7 +119,7 @@ def q_clustered(s, d):
 
 
 def q_window_range(s, d):
-    ix = index_of(_derived(s, d))
+    ix = _index(s, d)
     rows = [(t, *B.window_range(B.Bounds(B.Tau.parse((t, 100))), ix.shortest, ix.longest)) for t in TAUS]
     return s.createDataFrame(rows, "tau int, low int, high int")
 
@@ -159,7 +170,7 @@ def q_exact(s, d):
 
 
 def q_positions_baseline(s, d):
-    return _rows(baselines.extract_by_positions(W.documents(s, d), _derived(s, d), B.Bounds(B.Tau.parse("0.8"))))
+    return _rows(baselines.extract_by_positions(W.documents(s, d), _index(s, d).derived, B.Bounds(B.Tau.parse("0.8"))))
 
 
 def q_brute_example(s, d):
@@ -289,16 +300,16 @@ def q_quality_labels(s, d):
 def q_sales(s, d):
     """Revenue of parts whose names, with colours and sizes renamed, are mentioned in the list of their brand."""
     part, line = table(s, d, "part"), table(s, d, "lineitem")
-    sold = line.groupBy("l_partkey").agg(F.sum((F.col("l_extendedprice") * (1 - F.col("l_discount"))).cast("decimal(18,4)")).alias("revenue"))
+    sold = line.groupBy("l_partkey").agg(F.sum(F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("revenue"))
     named = part.select("p_partkey", "p_brand", W.tokens(F.col("p_name")).alias("t")).where(F.size("t") > 0)
-    return named.join(sold, F.col("p_partkey") == F.col("l_partkey")).groupBy("p_brand", F.element_at("t", 1).alias("word")).agg(F.count("*").alias("parts"), F.round(F.sum("revenue").cast("double"), 2).alias("revenue"))
+    return named.join(sold, F.col("p_partkey") == F.col("l_partkey")).groupBy("p_brand", F.element_at("t", 1).alias("word")).agg(F.count("*").alias("parts"), F.round(F.sum("revenue"), 4).alias("revenue"))
 
 
 def q_pages(s, d):
     """Mentions in the visible text of pages."""
     ship(s)
     docs = table(s, d, "pages").select(F.col("page_id").alias("doc_id"), visible_text(F.col("html")).alias("text"))
-    return _rows(extract_with_index(tokenize(docs), index_of(_derived(s, d)), "0.8"))
+    return _rows(extract_with_index(tokenize(docs), _index(s, d), "0.8"))
 
 
 def q_json(s, d):
@@ -331,7 +342,7 @@ def q_stream(s, d):
     source, sink = shared_path(s, "in"), shared_path(s, "out")
     docs.repartition(4, "doc_id").write.parquet(source)
     stream = s.readStream.schema("doc_id long, text string").option("maxFilesPerTrigger", 2).parquet(source)
-    run_once(extract_stream(stream, index_of(_derived(s, d)), "0.8"), sink, shared_path(s, "state"))
+    run_once(extract_stream(stream, _index(s, d), "0.8"), sink, shared_path(s, "state"))
     return _rows(s.read.schema(kernel.MENTION).parquet(sink))
 
 
@@ -412,7 +423,7 @@ def oracle_sql() -> dict[str, str]:
         "mentions_by_hour": f"{_m()} SELECT date_trunc('hour', ts) AS hour, count(*) AS mentions FROM mentions JOIN events ON event_id = doc_id GROUP BY ALL",
         "stream_tumbling_counts": f"{_m()} SELECT date_trunc('hour', ts) AS start, entity_id, count(*) AS n FROM mentions JOIN events ON event_id = doc_id GROUP BY ALL",
         "fn_json": "SELECT event_type, count(*) AS n, CAST(sum(CAST(json_extract(props, '$.k') AS INT)) AS BIGINT) AS sum_k, max(CAST(json_extract(props, '$.k') AS INT)) AS max_k FROM events GROUP BY ALL",
-        "sales_by_brand_word": r"WITH sold AS (SELECT l_partkey, sum(CAST(l_extendedprice * (1 - l_discount) AS DECIMAL(18, 4))) AS revenue FROM lineitem GROUP BY l_partkey), named AS (SELECT p_partkey, p_brand, regexp_extract_all(lower(p_name), '[\p{L}\p{N}]+') AS t FROM part) SELECT p_brand, t[1] AS word, count(*) AS parts, round(CAST(sum(revenue) AS DOUBLE), 2) AS revenue FROM named JOIN sold ON p_partkey = l_partkey WHERE len(t) > 0 GROUP BY ALL",
+        "sales_by_brand_word": r"WITH sold AS (SELECT l_partkey, sum(l_extendedprice * (1 - l_discount)) AS revenue FROM lineitem GROUP BY l_partkey), named AS (SELECT p_partkey, p_brand, regexp_extract_all(lower(p_name), '[\p{L}\p{N}]+') AS t FROM part) SELECT p_brand, t[1] AS word, count(*) AS parts, round(sum(revenue), 4) AS revenue FROM named JOIN sold ON p_partkey = l_partkey WHERE len(t) > 0 GROUP BY ALL",
         "set_missed_truth": _m() + _TRUTH + " SELECT class, count(*) AS missed FROM truth ANTI JOIN mentions USING (doc_id, p, l, entity_id) GROUP BY class",
         "plain_jaccard": f"{_m(rules=False)} {rows}", "extract_dice": f"{_m(measure='dice')} {rows}", "extract_cosine": f"{_m(measure='cosine')} {rows}", "extract_k7": f"{_m(k=7)} {rows}",
         "quality_rule": _quality(True), "quality_jaccard": _quality(False),
