@@ -9,8 +9,8 @@
    twice are repeats, and runs of them are maximal repeats.
 3. Repeats go back to their documents, whose covered words are removed.
 
-Two 64-bit hashes of independent families (seed and window) must agree before
-windows count as equal.
+A 64-bit hash of the seed, a 48-bit hash of the window of another family, and the
+seed's place in the window must agree before windows count as equal.
 
 Hot seeds: copies inside a block of rows become one row before the shuffle. A
 seed that a hash sample of the documents shows to be common is sent by seed and
@@ -132,8 +132,21 @@ def runs(texts: list[str], length: int, seed: int) -> Iterator[tuple[np.ndarray,
         yield doc[start] + first, grams[pick[start]], pick[start] - start, start - begin, stop - start, windows[inside]
 
 
-_PROBE = "key long, offset int, doc_id long, text_hash long, first int, n int, windows binary, copies boolean"
-_PROBE_SCHEMA = pa.schema([("key", pa.int64()), ("offset", pa.int32()), ("doc_id", pa.int64()), ("text_hash", pa.int64()), ("first", pa.int32()), ("n", pa.int32()), ("windows", pa.binary()), ("copies", pa.bool_())])
+#: place holds, from high to low, `copies`, the first window, the seed's offset in it, and the number of windows.
+_PROBE = "key long, doc_id long, text_hash long, place long, windows binary"
+_PROBE_SCHEMA = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("text_hash", pa.int64()), ("place", pa.int64()), ("windows", pa.binary())])
+#: Bytes of a window's hash that are sent.
+HASH_BYTES = 6
+
+
+def _pack(copies: np.ndarray, first: np.ndarray, offset: np.ndarray, n: np.ndarray) -> np.ndarray:
+    return (copies.astype(np.uint64) << np.uint64(63) | first.astype(np.uint64) << np.uint64(32) | offset.astype(np.uint64) << np.uint64(16) | n.astype(np.uint64)).view(np.int64)
+
+
+def _unpack(place: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    x = place.view(np.uint64)
+    part = lambda shift, bits: (x >> np.uint64(shift) & np.uint64((1 << bits) - 1)).astype(np.int64)
+    return part(63, 1).astype(bool), part(32, 31), part(16, 16), part(0, 16)
 
 
 def _docs(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
@@ -175,12 +188,13 @@ def probes(docs: DataFrame, hot: np.ndarray, length: int, seed: int) -> DataFram
             _, back, same = np.unique(whole, return_index=True, return_counts=True)
             lead, many = np.zeros(len(key), bool), np.zeros(len(key), bool)
             lead[back], many[back] = True, same > 1
-            data, cuts = windows.tobytes(), (np.concatenate((place, [len(windows)])) * 8).tolist()
+            data = np.ascontiguousarray(windows.view(np.uint8).reshape(-1, 8)[:, :HASH_BYTES]).tobytes()
+            cuts = (np.concatenate((place, [len(windows)])) * HASH_BYTES).tolist()
             payload = [data[a:b] if keep else None for a, b, keep in zip(cuts, cuts[1:], lead.tolist(), strict=False)]
             scattered = _mix(key + np.arange(len(key), dtype=np.uint64))  # repeats already: any task may pass them on
             parts.append(
                 pa.RecordBatch.from_arrays(
-                    [pa.array(np.where(lead, key, scattered).view(np.int64)), pa.array(offset.astype(np.int32)), ids.take(pa.array(doc)).cast(pa.int64()), pa.array(text_hash[doc]), pa.array(first.astype(np.int32)), pa.array(n.astype(np.int32)), pa.array(payload, pa.binary()), pa.array(many | ~lead)],
+                    [pa.array(np.where(lead, key, scattered).view(np.int64)), ids.take(pa.array(doc)).cast(pa.int64()), pa.array(text_hash[doc]), pa.array(_pack(many | ~lead, first, offset, n)), pa.array(payload, pa.binary())],
                     schema=_PROBE_SCHEMA,
                 )
             )
@@ -198,17 +212,17 @@ def repeats(rows: DataFrame, length: int) -> DataFrame:
     schema = pa.schema([("doc_id", pa.int64()), ("text_hash", pa.int64()), ("start", pa.int32()), ("stop", pa.int32())])
 
     def compare(rows: pa.Table) -> pa.RecordBatch:
-        n = rows.column("n").to_numpy().astype(np.int64)
-        first, known = rows.column("first").to_numpy(), rows.column("copies").to_numpy(zero_copy_only=False)
+        known, first, offsets, n = _unpack(rows.column("place").to_numpy())
         lead = rows.column("windows").is_valid().to_numpy(zero_copy_only=False)
         m = n[lead]
-        windows = np.frombuffer(b"".join(rows.column("windows").filter(rows.column("windows").is_valid()).to_pylist()), np.uint64)
+        sent = np.frombuffer(b"".join(rows.column("windows").filter(rows.column("windows").is_valid()).to_pylist()), np.uint8).reshape(-1, HASH_BYTES)
+        windows = np.pad(sent, ((0, 0), (0, 8 - HASH_BYTES))).view(np.uint64).ravel()
         row = np.repeat(np.arange(len(m)), m)
         place = np.cumsum(m) - m
         step = np.arange(len(row)) - place[row]
         key = rows.column("key").to_numpy()[lead].view(np.uint64)[row]
-        offset = (rows.column("offset").to_numpy()[lead][row] - step).astype(np.uint64)
-        _, group, times = np.unique(_mix(key + _mix(windows + (offset << np.uint64(1)))), return_inverse=True, return_counts=True)
+        offset = (offsets[lead][row] - step).astype(np.uint64)
+        _, group, times = np.unique(_mix(key + _mix(windows + (offset << np.uint64(48)))), return_inverse=True, return_counts=True)
         twice = (times[group] > 1) | known[lead][row]
         edge = np.concatenate(([True], row[1:] != row[:-1])) if len(row) else np.zeros(0, bool)
         begins = np.flatnonzero(twice & (edge | ~np.concatenate(([False], twice[:-1]))))
@@ -246,7 +260,9 @@ def repeats(rows: DataFrame, length: int) -> DataFrame:
 
 
 def repeated_spans(docs: DataFrame, length: int = 35, seed: int = SEED, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
-    """(doc_id, text_hash, spans array<struct<start,stop>>): maximal runs of words that repeated windows cover, per text with any."""
+    """length: at most 65,535 words.
+
+    (doc_id, text_hash, spans array<struct<start,stop>>): maximal runs of words that repeated windows cover, per text with any."""
     own = _docs(docs, text, doc_id)
     found = repeats(probes(own, hot_seeds(own, length, seed), length, seed), length)
     # A document has at most one span for each of its words, whatever the corpus holds.
