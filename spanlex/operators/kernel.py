@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left, insort
 from collections import defaultdict
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -10,7 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..functions.bounds import Bounds, window_range
-from .prefix import PrefixState, overlap, windows
+from .prefix import overlap
 
 MENTION = "doc_id long, p int, l int, entity_id long, derived_id long, overlap int, union_size int, score double"
 CANDIDATE = "doc_id long, p int, l int, entity_id long"
@@ -21,13 +22,14 @@ BROADCAST_BYTES = 256 << 20
 
 @dataclass
 class MemoryIndex:
-    """ranks: token to rank; groups: rank to length to [(origin, least place, [(place, form)])]; forms: origin to its sorted rank lists."""
+    """ranks: token to rank; groups: rank to length to [(origin, least place, [(place, form)])]; entries: how many of the latter a
+    group holds; forms: origin to its sorted rank lists."""
 
     ranks: dict[str, int]
     groups: dict[int, dict[int, list[tuple[int, int, list[tuple[int, int]]]]]]
     forms: dict[int, list[tuple[int, int, list[int]]]]
     lengths: tuple[int, int]
-    accessed: int = field(default=0, compare=False)
+    entries: dict[int, dict[int, int]] = field(default_factory=dict)
 
     @classmethod
     def of(cls, derived: list[tuple[int, int, list[str]]], semantics: str = "bag") -> MemoryIndex:
@@ -47,7 +49,8 @@ class MemoryIndex:
                     raw[r][len(own)][entity].append((place, form))
         groups = {r: {n: [(e, min(x)[0], sorted(x)) for e, x in sorted(by.items())] for n, by in sizes.items()} for r, sizes in raw.items()}
         sizes = [n for f in forms.values() for _, n, _ in f]
-        return cls(ranks, groups, dict(forms), (min(sizes, default=0), max(sizes, default=0)))
+        entries = {r: {n: sum(len(x) for *_, x in origins) for n, origins in by.items()} for r, by in groups.items()}
+        return cls(ranks, groups, dict(forms), (min(sizes, default=0), max(sizes, default=0)), entries)
 
 
 class Kernel:
@@ -77,76 +80,130 @@ class Kernel:
         valid = [0]
         for t in ids:
             valid.append(valid[-1] + (t > 0))
-        if self.strategy in ("enumerate", "clustered"):
-            for p in range(len(ids) - low + 1):
-                for l in range(low, min(self.high, len(ids) - p) + 1):
-                    if valid[p + l] - valid[p] >= need[l]:
-                        ranks = PrefixState(ids[p : p + l]).ranks
-                        yield p, l, l, ranks, ranks[: len(ranks) - need[l] + 1]
-            return
-        for p, l, state in windows(ids, low, self.high):
-            if len(state.ranks) >= need[l]:
-                yield p, l, l, state.ranks, state.ranks[: len(state.ranks) - need[l] + 1]
-
-    def candidates(self, tokens: list[str]) -> tuple[set[tuple[int, int, int]], dict[tuple[int, int], tuple[int, list[int]]]]:
-        """({(p, l, origin)}, {(p, l): (size, valid ranks)}); `accessed` grows by the entries that were read."""
+        yield from (self._fresh if self.strategy in ("enumerate", "clustered") else self._shared)(ids, valid)
+
+    def _fresh(self, ids: list[int], valid: list[int]) -> Iterator[tuple[int, int, int, list[int], list[int]]]:
+        """Every window sorted on its own."""
+        need = self.need
+        for p in range(len(ids) - self.low + 1):
+            for l in range(self.low, min(self.high, len(ids) - p) + 1):
+                if valid[p + l] - valid[p] >= need[l]:
+                    ranks = sorted(t for t in ids[p : p + l] if t > 0)
+                    yield p, l, l, ranks, ranks[: len(ranks) - need[l] + 1]
+
+    def _shared(self, ids: list[int], valid: list[int]) -> Iterator[tuple[int, int, int, list[int], list[int]]]:
+        """The first surviving window of a place migrates from that of the place before where that has its length, longer ones
+        extend it; places without a surviving window keep no state, and a step without a known token keeps the list itself."""
+        need, low, last, last_l = self.need, self.low, None, 0
+        for p in range(len(ids) - low + 1):
+            top, base, ranks, at = min(self.high, len(ids) - p), valid[p], None, 0
+            if valid[p + top] - base >= need[low]:
+                for l in range(low, top + 1):
+                    k = valid[p + l] - base
+                    if k < need[l]:
+                        continue
+                    if ranks is not None:
+                        if k > len(ranks):
+                            ranks = ranks.copy()
+                            for t in ids[p + at : p + l]:
+                                if t > 0:
+                                    insort(ranks, t)
+                    else:
+                        if last is None or last_l != l:
+                            ranks = sorted(t for t in ids[p : p + l] if t > 0)
+                        else:
+                            ranks, leaves, comes = last, ids[p - 1], ids[p + l - 1]
+                            if leaves > 0 or comes > 0:
+                                ranks = ranks.copy()
+                                if leaves > 0:
+                                    del ranks[bisect_left(ranks, leaves)]
+                                if comes > 0:
+                                    insort(ranks, comes)
+                        first, first_l = ranks, l
+                    at = l
+                    yield p, l, l, ranks, ranks[: k - need[l] + 1]
+            last, last_l = (None, 0) if ranks is None else (first, first_l)
+
+    def _scan(self, by: dict[int, dict[int, list[set[int]]]]) -> None:
+        """Origins into the sets of the windows, given by prefix token and size; every group of a list is read once."""
+        groups, prefix, span, entries = self.index.groups, self.prefix, self.range, self.index.entries
+        for t, sizes in by.items():
+            for n, origins in groups[t].items():
+                a, b = span[n]
+                fitting = [ws for size, ws in sizes.items() if a <= size <= b]
+                if fitting:
+                    self.accessed += entries[t][n]
+                    few = [entity for entity, least, _ in origins if least <= prefix[n]]
+                    if few:
+                        for ws in fitting:
+                            for w in ws:
+                                w.update(few)
+
+    def _found(self, tokens: list[str]) -> list[tuple[int, int, int, list[int], set[int]]]:
+        """(p, l, size, valid ranks, origins) of windows; `accessed` grows by the entries that were read."""
         get, unknown = self.index.ranks.get, {}
         ids = []
         for t in tokens:  # unknown tokens keep their identity below zero, which only set sizes need
             ids.append(get(t) or unknown.setdefault(t, -1 - len(unknown)))
-        found, held = set(), {}
-        groups, prefix, span = self.index.groups, self.prefix, self.range
-        if self.strategy == "deferred":
-            by: dict[int, dict[int, list[tuple[int, int]]]] = defaultdict(lambda: defaultdict(list))
+        held: list[tuple[int, int, int, list[int], set[int]]] = []
+        groups, prefix, span, entries = self.index.groups, self.prefix, self.range, self.index.entries
+        if self.strategy in ("incremental", "deferred"):
+            by, place, whole = {}, -1, self.strategy == "deferred"
             for p, l, size, ranks, front in self._windows(ids):
-                held[p, l] = size, ranks
-                for t in dict.fromkeys(front):
-                    by[t][size].append((p, l))
-            for t, sizes in by.items():
-                for n, origins in groups[t].items():
-                    places = [w for size, ws in sizes.items() if span[n][0] <= size <= span[n][1] for w in ws]
-                    if places:
-                        self.accessed += sum(len(entries) for *_, entries in origins)
-                        for entity, least, _ in origins:
-                            if least <= prefix[n]:
-                                found.update((p, l, entity) for p, l in places)
-            return found, held
-        last_p, seen = -1, set()
+                if p != place and not whole:  # lists are read once for all windows of a place
+                    self._scan(by)
+                    by, place = {}, p
+                w: set[int] = set()
+                held.append((p, l, size, ranks, w))
+                before = 0
+                for t in front:
+                    if t != before:
+                        sizes = by.get(t)
+                        if sizes is None:
+                            by[t] = {size: [w]}
+                        elif size in sizes:
+                            sizes[size].append(w)
+                        else:
+                            sizes[size] = [w]
+                        before = t
+            self._scan(by)
+            return held
+        simple = self.strategy == "enumerate"
         for p, l, size, ranks, front in self._windows(ids):
-            held[p, l] = size, ranks
-            if p != last_p:
-                last_p, seen = p, set()
-            for t in front if self.strategy == "enumerate" else dict.fromkeys(front):
+            w = set()
+            held.append((p, l, size, ranks, w))
+            for t in front if simple else dict.fromkeys(front):
                 for n, origins in groups[t].items():
                     fits = span[n][0] <= size <= span[n][1]
-                    if self.strategy == "enumerate":
-                        for entity, _, entries in origins:
-                            self.accessed += len(entries)
-                            if fits and any(place <= prefix[n] for place, _ in entries):
-                                found.add((p, l, entity))
+                    if simple:
+                        self.accessed += entries[t][n]
+                        for entity, _, places in origins:
+                            if any(place <= prefix[n] for place, _ in places) and fits:
+                                w.add(entity)
                     elif fits:
-                        if self.strategy == "clustered" or (t, n) not in seen:
-                            self.accessed += sum(len(entries) for *_, entries in origins)
-                            seen.add((t, n))
+                        self.accessed += entries[t][n]
                         for entity, least, _ in origins:
-                            if least <= prefix[n]:
-                                found.add((p, l, entity))
-        return found, held
+                            if entity not in w and least <= prefix[n]:
+                                w.add(entity)
+        return held
+
+    def candidates(self, tokens: list[str]) -> list[tuple[int, int, int]]:
+        """(p, l, origin), each once, in order."""
+        return [(p, l, entity) for p, l, *_, w in self._found(tokens) for entity in sorted(w)]
 
     def mentions(self, tokens: list[str]) -> list[tuple[int, int, int, int, int, int]]:
         """(p, l, origin, form, overlap, union): per accepted pair the best form, the least id among equals."""
-        found, held = self.candidates(tokens)
         out = []
-        for p, l, entity in sorted(found):
-            size, ranks = held[p, l]
-            best = None
-            for form, n, own in self.index.forms[entity]:
-                if self.range[n][0] <= size <= self.range[n][1]:
-                    o = overlap(own, ranks)
-                    if self.bounds.accepts(o, n, size) and (best is None or self._score(o, n, size) > best[0]):
-                        best = (self._score(o, n, size), form, o, n + size - o)
-            if best:
-                out.append((p, l, entity, *best[1:]))
+        for p, l, size, ranks, w in self._found(tokens):
+            for entity in sorted(w):
+                best = None
+                for form, n, own in self.index.forms[entity]:
+                    if self.range[n][0] <= size <= self.range[n][1]:
+                        o = overlap(own, ranks)
+                        if self.bounds.accepts(o, n, size) and (best is None or self._score(o, n, size) > best[0]):
+                            best = (self._score(o, n, size), form, o, n + size - o)
+                if best:
+                    out.append((p, l, entity, *best[1:]))
         return out
 
     def _score(self, o: int, n: int, m: int) -> float:
@@ -176,10 +233,10 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
                     if output == "mentions":
                         rows += [(doc, *m, kernel._score(m[4], m[5] + m[4] - m[1], m[1]) if semantics == "bag" else m[4] / m[5]) for m in kernel.mentions(tokens or [])]
                     elif output == "candidates":
-                        rows += [(doc, *c) for c in sorted(kernel.candidates(tokens or [])[0])]
+                        rows += [(doc, *c) for c in kernel.candidates(tokens or [])]
                     else:
                         before = kernel.accessed
-                        kernel.candidates(tokens or [])
+                        kernel._found(tokens or [])
                         rows.append((doc, kernel.accessed - before))
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
