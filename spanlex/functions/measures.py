@@ -40,6 +40,24 @@ def rule_jaccard(forms: Sequence[Sequence[str]], span: Sequence[str], semantics:
     return max((jaccard(f, span, semantics) for f in forms), default=Fraction(0))
 
 
+def rewrites(tokens: Sequence[str], rules: Sequence[tuple[Sequence[str], Sequence[str]]]) -> set[tuple[str, ...]]:
+    """Every form of a token sequence in which each token is rewritten at most once, by either side of a rule; exponential."""
+    sides = [(tuple(a), tuple(b)) for x, y in rules for a, b in ((x, y), (y, x)) if a]
+    tails: list[set[tuple[str, ...]]] = [set() for _ in tokens] + [{()}]
+    for k in range(len(tokens) - 1, -1, -1):
+        tails[k] = {(tokens[k], *t) for t in tails[k + 1]}
+        for a, b in sides:
+            if tuple(tokens[k : k + len(a)]) == a:
+                tails[k] |= {b + t for t in tails[k + len(a)]}
+    return tails[0]
+
+
+def two_sided_rule_jaccard(a: Sequence[str], b: Sequence[str], rules: Sequence[tuple[Sequence[str], Sequence[str]]], semantics: str = "bag") -> Fraction:
+    """The best plain score of a form of a and a form of b: what applying rules to both sides would give, for short sequences."""
+    right = rewrites(b, rules)
+    return max(jaccard(x, y, semantics) for x in rewrites(a, rules) for y in right)
+
+
 def edit_distance(a: str, b: str) -> int:
     row = list(range(len(b) + 1))
     for i, x in enumerate(a, 1):

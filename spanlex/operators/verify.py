@@ -31,3 +31,18 @@ def verify(candidates: DataFrame, docs: DataFrame, derived: DataFrame, bounds: B
     good = scored(spans, bounds, semantics).where("accepted")
     best = good.groupBy("doc_id", "p", "l", "entity_id").agg(F.max(F.struct("score", (-F.col("derived_id")).alias("neg"), "overlap", "union_size")).alias("b"))
     return best.select("doc_id", "p", "l", "entity_id", (-F.col("b.neg")).alias("derived_id"), "b.overlap", "b.union_size", "b.score")
+
+
+def form_weights(derived: DataFrame, weights: DataFrame) -> DataFrame:
+    """(derived_id, weight): the product over the rules that made a form; rules without a weight count as 1."""
+    used = derived.select("derived_id", F.explode_outer("applied").alias("rule_id")).join(weights.select("rule_id", "weight"), "rule_id", "left")
+    return used.groupBy("derived_id").agg(F.product(F.coalesce("weight", F.lit(1.0))).alias("weight"))
+
+
+def verify_weighted(candidates: DataFrame, docs: DataFrame, derived: DataFrame, weights: DataFrame, bounds: Bounds) -> DataFrame:
+    """Mentions whose best score times the weight of its form reaches the threshold. With weights of at most 1 the unweighted
+    candidates lose nothing, as the weighted score is never above the plain one."""
+    forms = derived.join(form_weights(derived, weights), "derived_id").select("entity_id", "derived_id", "weight", F.col("tokens").alias("form"))
+    spans = candidates.join(forms, "entity_id").join(docs.select("doc_id", "tokens"), "doc_id").withColumn("span", F.slice("tokens", F.col("p") + 1, F.col("l"))).drop("tokens")
+    good = scored(spans, bounds).where("accepted").withColumn("weighted", F.col("score") * F.col("weight"))
+    return good.where(F.col("weighted") >= bounds.tau.num / bounds.tau.den - 1e-12).groupBy("doc_id", "p", "l", "entity_id").agg(F.max("weighted").alias("score"))

@@ -9,8 +9,9 @@ from pyspark.sql import functions as F
 
 from ..functions import bounds as B
 from ..functions import measures
+from ..functions.table_functions import register_extract
 from ..functions.text import tokenize
-from ..operators import baselines, candidates, derive, evaluate, kernel
+from ..operators import baselines, candidates, derive, evaluate, kernel, verify
 from ..operators import rules as R
 from ..session import shared_path, ship
 from ..sources.tables import table, visible_text
@@ -352,6 +353,97 @@ def q_tumbling(s, d):
     return mention_counts(m).select("start", "entity_id", "n")
 
 
+def q_corpus(corpus: object, tau: str) -> Query:
+    """Mentions of the dictionary that comes with another corpus."""
+
+    def q(s, d):
+        ship(s)
+        e, r, docs = corpus(s, d)
+        return _rows(extract_with_index(docs, index_of(derive_forms(e, r)), tau))
+
+    return q
+
+
+def q_udtf(s, d):
+    """The same mentions through the table function of SQL."""
+    ship(s)
+    register_extract(s, _index(s, d).in_memory())
+    return s.sql("SELECT doc_id, m.p, m.l, m.entity_id, round(m.score, 6) AS score FROM {docs}, LATERAL extract_mentions(tokens, '0.8') m", docs=W.documents(s, d))
+
+
+def q_weighted(s, d):
+    """Mentions at 0.8 where every rewriting costs a tenth of the score."""
+    ship(s)
+    ix, b, _, _ = _setup(s, d)
+    docs = W.documents(s, d)
+    found = kernel.run(docs, ix.in_memory(), b, output="candidates")
+    weights = W.bench(s, d)[1].select("rule_id", F.lit(0.9).alias("weight"))
+    return _rows(verify.verify_weighted(found, docs, ix.derived, weights, b))
+
+
+def q_two_sided(s, d):
+    """Rules on both sides against rules on the entity only, for every entity and span of the worked example."""
+    rules = [(a.split(), b.split()) for _, a, b in W.EXAMPLE_RULES]
+    spans = ["univ of washington usa", "univ of chicago usa", "google usa", "university of queensland australia"]
+    out = []
+    for i, e in W.EXAMPLE_ENTITIES:
+        for k, span in enumerate(x.split() for x in spans):
+            one, two = measures.rule_jaccard(list(measures.rewrites(e.split(), rules)), span), measures.two_sided_rule_jaccard(e.split(), span, rules)
+            out.append((i, k, round(float(one), 6), round(float(two), 6)))
+    return s.createDataFrame(out, "entity_id long, span int, one_sided double, two_sided double")
+
+
+def q_normalize(s, d):
+    return R.normalize_rules(W.bench(s, d)[1]).select("rule_id", _form("lhs").alias("lhs"), _form("rhs").alias("rhs"))
+
+
+def q_rules_union(s, d):
+    """Rules of two dictionaries as one set of pairs."""
+    sides = lambda k: W.bench(s, d, k)[1].select(_form("lhs").alias("lhs"), _form("rhs").alias("rhs"))
+    return sides(4).union(sides(5)).distinct()
+
+
+def q_length_filter(s, d):
+    """Derived forms by length with the window sizes that may be similar."""
+    ix, b, low, high = _setup(s, d)
+    n = F.col("n")
+    fits = F.col("l").between(b.column("min_size", n, ix.longest, None), b.column("max_size", n, ix.longest, None))
+    return ix.derived.groupBy("n").agg(F.count("*").alias("forms")).withColumn("l", F.explode(F.sequence(F.lit(low), F.lit(high)))).where(fits)
+
+
+def q_prefix_filter(s, d):
+    """Distinct tokens among each form's rarest, of which a similar window holds one."""
+    ix, b, _, _ = _setup(s, d)
+    flat = derive.token_positions(ix.derived, ix.order).where(F.col("pos") <= b.column("prefix_len", F.col("n"), ix.longest))
+    return flat.groupBy("token", "n").agg(F.count("*").alias("entries"))
+
+
+def q_language(s, d):
+    keep = table(s, d, "documents").where("lang IN ('de', 'fr')").select("doc_id", "text")
+    ship(s)
+    return _rows(extract_with_index(tokenize(keep), _index(s, d), "0.8"))
+
+
+def q_found_truth(s, d):
+    keys = ["doc_id", "p", "l", "entity_id"]
+    return _mentions(s, d).select(*keys).intersect(W.truth(s, d).select(*keys))
+
+
+def q_best_per_position(s, d):
+    w = Window.partitionBy("doc_id", "p").orderBy(F.desc(F.round("score", 6)), F.desc("l"), "entity_id")
+    return _rows(_mentions(s, d).withColumn("k", F.row_number().over(w)).where("k = 1"))
+
+
+def q_islands(s, d):
+    """One mention per cluster of overlapping windows."""
+    return _rows(evaluate.best_non_overlapping(_mentions(s, d)))
+
+
+def q_grouping_sets(s, d):
+    m = _mentions(s, d).join(table(s, d, "documents").select("doc_id", "lang", "source"), "doc_id")
+    return m.groupingSets([["lang"], ["source"], []], "lang", "source").agg(F.count("*").alias("mentions"), F.grouping_id().cast("int").alias("level"))
+
+
 def queries() -> dict[str, Query]:
     out: dict[str, Query] = {
         "tokenize": q_tokenize, "applicable_rules": q_applicable, "rule_sites": q_sites, "site_edges": q_edges,
@@ -370,6 +462,11 @@ def queries() -> dict[str, Query]:
     out |= {f"candidates_{x}": q_candidates(x) for x in ("enumerate", "clustered", "incremental", "deferred")}
     out |= {f"extract_{x}": _extract("0.8", strategy=x, execution="kernel") for x in kernel.STRATEGIES}
     out |= {"extract_relational": _extract("0.8", execution="relational"), "extract_tight": _extract("0.8", bounds="tight"), "plain_jaccard": _extract("0.8", rules=False), "extract_dice": _extract("0.8", measure="dice"), "extract_cosine": _extract("0.8", measure="cosine"), "extract_k7": _extract("0.8", k=7)}
+    out |= {
+        "extract_part_70": q_corpus(W.part, "0.7"), "extract_part_90": q_corpus(W.part, "0.9"), "extract_conversations_70": q_corpus(W.conversations, "0.7"), "extract_conversations_80": q_corpus(W.conversations, "0.8"),
+        "extract_udtf": q_udtf, "weighted_rules": q_weighted, "two_sided_demo": q_two_sided, "normalize_rules": q_normalize, "set_rules_union": q_rules_union, "length_filter": q_length_filter, "prefix_filter": q_prefix_filter,
+        "filter_language": q_language, "set_found_intersect_truth": q_found_truth, "win_best_per_position": q_best_per_position, "win_greedy_non_overlap": q_islands, "agg_grouping_sets": q_grouping_sets,
+    }
     out |= {"quality_jaccard": q_quality("plain"), "quality_fuzzy": q_quality("fuzzy"), "quality_rule": q_quality("rule")}
     return out
 
@@ -426,10 +523,21 @@ def oracle_sql() -> dict[str, str]:
         "sales_by_brand_word": r"WITH sold AS (SELECT l_partkey, sum(l_extendedprice * (1 - l_discount)) AS revenue FROM lineitem GROUP BY l_partkey), named AS (SELECT p_partkey, p_brand, regexp_extract_all(lower(p_name), '[\p{L}\p{N}]+') AS t FROM part) SELECT p_brand, t[1] AS word, count(*) AS parts, round(sum(revenue), 4) AS revenue FROM named JOIN sold ON p_partkey = l_partkey WHERE len(t) > 0 GROUP BY ALL",
         "set_missed_truth": _m() + _TRUTH + " SELECT class, count(*) AS missed FROM truth ANTI JOIN mentions USING (doc_id, p, l, entity_id) GROUP BY class",
         "plain_jaccard": f"{_m(rules=False)} {rows}", "extract_dice": f"{_m(measure='dice')} {rows}", "extract_cosine": f"{_m(measure='cosine')} {rows}", "extract_k7": f"{_m(k=7)} {rows}",
+        "extract_part_70": f"{_m(7, 10, base=W.part_sql())} {rows}", "extract_part_90": f"{_m(9, 10, base=W.part_sql())} {rows}",
+        "extract_conversations_70": f"{_m(7, 10, base=W.conversations_sql())} {rows}", "extract_conversations_80": f"{_m(8, 10, base=W.conversations_sql())} {rows}",
+        "normalize_rules": f"{_b()} SELECT min(rule_id) AS rule_id, arg_min(a, rule_id) AS lhs, arg_min(b, rule_id) AS rhs FROM (SELECT rule_id, lhs, rhs, array_to_string(lhs, ' ') AS a, array_to_string(rhs, ' ') AS b FROM rules WHERE lhs <> rhs) GROUP BY CASE WHEN lhs < rhs THEN [lhs, rhs] ELSE [rhs, lhs] END",
+        "set_rules_union": "WITH r4 AS (WITH " + W.bench_sql(4) + " SELECT lhs, rhs FROM rules), r5 AS (WITH " + W.bench_sql(5) + " SELECT lhs, rhs FROM rules) SELECT array_to_string(lhs, ' ') AS lhs, array_to_string(rhs, ' ') AS rhs FROM (SELECT * FROM r4 UNION SELECT * FROM r5)",
+        "length_filter": f"{_b()}, g AS (SELECT CAST(len(tokens) AS INT) AS n, count(*) AS forms FROM forms GROUP BY 1), lim AS (SELECT greatest(1, min(n) * 4 // 5) AS lo, (max(n) * 5 + 3) // 4 AS hi FROM g) SELECT n, forms, CAST(l AS INT) AS l FROM (SELECT g.*, unnest(range(lo, hi + 1)) AS l FROM g, lim) WHERE l BETWEEN greatest(1, n * 4 // 5) AND (n * 5 + 3) // 4",
+        "prefix_filter": f"{_b()}{_ORDER} SELECT token, n, count(*) AS entries FROM tp WHERE pos <= n - (n * 4 + 4) // 5 + 1 GROUP BY ALL",
+        "filter_language": f"{_m()} {rows} WHERE doc_id IN (SELECT doc_id FROM documents WHERE lang IN ('de', 'fr'))",
+        "set_found_intersect_truth": _m() + _TRUTH + " SELECT doc_id, p, l, entity_id FROM mentions INTERSECT SELECT doc_id, p, l, entity_id FROM truth",
+        "win_best_per_position": f"{_m()} SELECT * FROM ({rows}) QUALIFY row_number() OVER (PARTITION BY doc_id, p ORDER BY score DESC, l DESC, entity_id) = 1",
+        "win_greedy_non_overlap": f"{_m()}, m AS ({rows}), reach AS (SELECT *, max(p + l) OVER (PARTITION BY doc_id ORDER BY p, l ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS q FROM m), isl AS (SELECT *, sum(CASE WHEN p < q THEN 0 ELSE 1 END) OVER (PARTITION BY doc_id ORDER BY p, l ROWS UNBOUNDED PRECEDING) AS i FROM reach) SELECT doc_id, p, l, entity_id, score FROM isl QUALIFY row_number() OVER (PARTITION BY doc_id, i ORDER BY score DESC, l DESC, p, entity_id) = 1",
+        "agg_grouping_sets": f"{_m()} SELECT lang, source, count(*) AS mentions, CAST(grouping(lang, source) AS INT) AS level FROM mentions JOIN documents USING (doc_id) GROUP BY GROUPING SETS ((lang), (source), ())",
         "quality_rule": _quality(True), "quality_jaccard": _quality(False),
     }
     out |= {f"extract_mentions_{t}": f"{_m(t, 100)} {rows}" for t in TAUS}
-    out |= dict.fromkeys((*(f"extract_{x}" for x in kernel.STRATEGIES), "extract_relational", "extract_tight", "extract_by_positions", "stream_equals_batch"), at8)
+    out |= dict.fromkeys((*(f"extract_{x}" for x in kernel.STRATEGIES), "extract_relational", "extract_tight", "extract_by_positions", "stream_equals_batch", "extract_udtf"), at8)
     return out
 
 

@@ -77,6 +77,21 @@ def example(spark: SparkSession) -> tuple[DataFrame, DataFrame, DataFrame]:
     return e, r, spark.createDataFrame([(1, EXAMPLE_TEXT)], "doc_id long, text string")
 
 
+REWRITE_SQL = """\
+sides AS (SELECT rule_id, 'lr' AS direction, lhs AS m, rhs AS r FROM rules UNION ALL SELECT rule_id, 'rl', rhs, lhs FROM rules),
+app AS (SELECT entity_id, rule_id, direction, i AS start, i + len(m) AS stop, r FROM
+  (SELECT entity_id, tokens, unnest(range(len(tokens))) AS i FROM entities) e JOIN sides ON e.tokens[i + 1] = m[1] AND e.tokens[i + 1 : i + len(m)] = m),
+sites AS (SELECT entity_id, start, stop, count(*) AS weight FROM app GROUP BY ALL),
+chosen AS (SELECT * FROM sites s WHERE NOT EXISTS (SELECT 1 FROM sites o WHERE o.entity_id = s.entity_id AND (o.start, o.stop) <> (s.start, s.stop)
+  AND o.start < s.stop AND s.start < o.stop AND (-o.weight, o.start, o.stop) < (-s.weight, s.start, s.stop))),
+used AS (SELECT app.* FROM app JOIN chosen USING (entity_id, start, stop)),
+forms AS (
+  SELECT entity_id, tokens FROM entities
+  UNION SELECT entity_id, tokens[1 : start] || r || tokens[stop + 1 :] FROM used JOIN entities USING (entity_id)
+  UNION SELECT a.entity_id, tokens[1 : a.start] || a.r || tokens[a.stop + 1 : b.start] || b.r || tokens[b.stop + 1 :]
+    FROM used a JOIN used b ON a.entity_id = b.entity_id AND a.stop <= b.start JOIN entities e ON e.entity_id = a.entity_id)"""
+
+
 def bench_sql(k: int = 4, rules: bool = True) -> str:
     """CTEs docs, chunks, entities, rules, app, sites, forms: the dictionary and its derived forms (for entities of at most two sites)."""
     none = "" if rules else " AND false"
@@ -96,28 +111,17 @@ rules AS (
   UNION ALL SELECT entity_id * 10 + 2, tokens[1:2], long FROM named WHERE class = 2{none}
   UNION ALL SELECT entity_id * 10 + 3, [ab], tokens[1:2] FROM named WHERE class = 3{none}
   UNION ALL SELECT entity_id * 10 + 4, [ab], ['decoyx' || entity_id, tokens[{k}]] FROM named WHERE class = 3{none}),
-sides AS (SELECT rule_id, 'lr' AS direction, lhs AS m, rhs AS r FROM rules UNION ALL SELECT rule_id, 'rl', rhs, lhs FROM rules),
-app AS (SELECT entity_id, rule_id, direction, i AS start, i + len(m) AS stop, r FROM
-  (SELECT entity_id, tokens, unnest(range(len(tokens))) AS i FROM entities) e JOIN sides ON e.tokens[i + 1] = m[1] AND e.tokens[i + 1 : i + len(m)] = m),
-sites AS (SELECT entity_id, start, stop, count(*) AS weight FROM app GROUP BY ALL),
-chosen AS (SELECT * FROM sites s WHERE NOT EXISTS (SELECT 1 FROM sites o WHERE o.entity_id = s.entity_id AND (o.start, o.stop) <> (s.start, s.stop)
-  AND o.start < s.stop AND s.start < o.stop AND (-o.weight, o.start, o.stop) < (-s.weight, s.start, s.stop))),
-used AS (SELECT app.* FROM app JOIN chosen USING (entity_id, start, stop)),
-forms AS (
-  SELECT entity_id, tokens FROM entities
-  UNION SELECT entity_id, tokens[1 : start] || r || tokens[stop + 1 :] FROM used JOIN entities USING (entity_id)
-  UNION SELECT a.entity_id, tokens[1 : a.start] || a.r || tokens[a.stop + 1 : b.start] || b.r || tokens[b.stop + 1 :]
-    FROM used a JOIN used b ON a.entity_id = b.entity_id AND a.stop <= b.start JOIN entities e ON e.entity_id = a.entity_id)"""
+""" + REWRITE_SQL
 
 
-def mentions_sql(num: int, den: int, k: int = 4, rules: bool = True, measure: str = "jaccard") -> str:
-    """CTEs up to mentions (doc_id, p, l, entity_id, score): every window with enough known tokens against every form."""
+def mentions_sql(num: int, den: int, k: int = 4, rules: bool = True, measure: str = "jaccard", base: str | None = None) -> str:
+    """CTEs, after those of the dictionary or of `base`, up to mentions (doc_id, p, l, entity_id, score): every window with enough known tokens against every form."""
     need = {"jaccard": f"({num} * l + {den - 1}) // {den}", "dice": f"({num} * l + {2 * den - num - 1}) // {2 * den - num}", "cosine": f"({num * num} * l + {den * den - 1}) // {den * den}"}[measure]
     high = {"jaccard": f"(max(n) * {den} + {num - 1}) // {num}", "dice": f"(max(n) * {2 * den - num} + {num - 1}) // {num}", "cosine": f"(max(n) * {den * den} + {num * num - 1}) // {num * num}"}[measure]
     low = {"jaccard": f"(min(n) * {num}) // {den}", "dice": f"(min(n) * {num}) // {2 * den - num}", "cosine": f"(min(n) * {num * num}) // {den * den}"}[measure]
     good = {"jaccard": f"{den} * ov >= {num} * (n + l - ov)", "dice": f"{2 * den} * ov >= {num} * (n + l)", "cosine": f"{den * den} * ov * ov >= {num * num} * n * l"}[measure]
     score = {"jaccard": "ov / (n + l - ov)", "dice": "2 * ov / (n + l)", "cosine": "ov / sqrt(n * l)"}[measure]
-    return f"""{bench_sql(k, rules)},
+    return f"""{base or bench_sql(k, rules)},
 f AS (SELECT entity_id, tokens, len(tokens) AS n, row_number() OVER () AS form FROM forms),
 lim AS (SELECT greatest(1, {low}) AS lo, {high} AS hi FROM f),
 ft AS (SELECT form, entity_id, n, tok, count(*) AS cf FROM (SELECT form, entity_id, n, unnest(tokens) AS tok FROM f) GROUP BY ALL),
@@ -130,3 +134,49 @@ wt AS (SELECT w.doc_id, w.p, w.l, tok, count(*) AS cw FROM
   (SELECT doc_id, p, l, unnest(range(p, p + l)) AS pos FROM win) w JOIN dv USING (doc_id, pos) WHERE ok = 1 GROUP BY ALL),
 ov AS (SELECT doc_id, p, l, entity_id, form, n, sum(least(cw, cf)) AS ov FROM wt JOIN ft USING (tok) GROUP BY ALL),
 mentions AS (SELECT doc_id, p, l, entity_id, max({score}) AS score FROM ov WHERE {good} GROUP BY ALL)"""
+
+
+# Words of part names and the phrases that the dictionary writes for them.
+PART_WORDS = {"red": "crimson", "blue": "azure", "small": "pint sized", "large": "full size", "old": "pre owned", "new": "brand new", "gear": "cog wheel", "plate": "flat stock"}
+#: Part keys that go into one document of a brand, so that no document grows with the table.
+PART_BLOCK = 10_000
+
+
+def part(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(entities, rules, documents): long documents of part names by brand and block of keys; short entities that share rules."""
+    t = table(spark, sf_dir, "part").select("p_partkey", F.regexp_extract("p_brand", "([0-9]+)", 1).cast("long").alias("b"), tokens(F.col("p_name")).alias("t"))
+    block = F.floor(F.col("p_partkey") / PART_BLOCK)
+    docs = t.groupBy((F.coalesce("b", F.lit(0)) * 1_000_000 + block).alias("doc_id")).agg(F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("p_partkey", "t"))), lambda x: x["t"])).alias("tokens"))
+    phrase = lambda w: F.coalesce(*(F.when(w == a, F.array(*map(F.lit, b.split()))) for a, b in PART_WORDS.items()), F.array(w))
+    entities = t.where(F.size("t") > 0).groupBy("t").agg(F.min("p_partkey").alias("entity_id")).select("entity_id", F.flatten(F.transform("t", phrase)).alias("tokens"))
+    rules = spark.createDataFrame([(i, [a], b.split()) for i, (a, b) in enumerate(PART_WORDS.items(), 1)], "rule_id long, lhs array<string>, rhs array<string>")
+    return entities, rules, docs
+
+
+def part_sql() -> str:
+    case = " ".join(f"WHEN '{a}' THEN {b.split()}" for a, b in PART_WORDS.items())
+    rules = " UNION ALL ".join(f"SELECT {i} AS rule_id, {[a]} AS lhs, {b.split()} AS rhs" for i, (a, b) in enumerate(PART_WORDS.items(), 1))
+    return f"""
+named AS (SELECT p_partkey, coalesce(TRY_CAST(regexp_extract(p_brand, '([0-9]+)', 1) AS BIGINT), 0) * 1000000 + p_partkey // {PART_BLOCK} AS doc_id, regexp_extract_all(lower(coalesce(p_name, '')), '[\\p{{L}}\\p{{N}}]+') AS t FROM part),
+docs AS (SELECT doc_id, flatten(list(t ORDER BY p_partkey)) AS tokens FROM named GROUP BY doc_id),
+entities AS (SELECT min(p_partkey) AS entity_id, flatten(list_transform(t, lambda w: CASE w {case} ELSE [w] END)) AS tokens FROM named WHERE len(t) > 0 GROUP BY t),
+rules AS ({rules}),
+""" + REWRITE_SQL
+
+
+def conversations(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(entities, rules, documents): turns as documents; the dictionary writes the first two of three opening tokens of system turns as one code."""
+    t = table(spark, sf_dir, "conversations")
+    docs = tokenize(t.select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), "text"))
+    first = t.where("role = 'system'").select("conv_id", F.slice(tokens(F.col("text")), 1, 3).alias("t")).where("size(t) = 3").groupBy("t").agg(F.min("conv_id").alias("entity_id"))
+    code = F.array(F.concat(F.lit("cvx"), F.col("entity_id").cast("string")))
+    return first.select("entity_id", F.concat(code, F.slice("t", 3, 1)).alias("tokens")), first.select(F.col("entity_id").alias("rule_id"), code.alias("lhs"), F.slice("t", 1, 2).alias("rhs")), docs
+
+
+def conversations_sql() -> str:
+    return """
+docs AS (SELECT conv_id * 1000 + turn AS doc_id, regexp_extract_all(lower(coalesce(text, '')), '[\\p{L}\\p{N}]+') AS tokens FROM conversations),
+opening AS (SELECT t, min(conv_id) AS entity_id FROM (SELECT conv_id, regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')[1:3] AS t FROM conversations WHERE role = 'system') WHERE len(t) = 3 GROUP BY t),
+entities AS (SELECT entity_id, ['cvx' || entity_id] || t[3:3] AS tokens FROM opening),
+rules AS (SELECT entity_id AS rule_id, ['cvx' || entity_id] AS lhs, t[1:2] AS rhs FROM opening),
+""" + REWRITE_SQL

@@ -63,3 +63,28 @@ def test_fuzzy():
     a, b = "auckland nz".split(), "aukland nz".split()
     assert measures.fuzzy_overlap(a, b) == Fraction(15, 8)
     assert measures.fuzzy_jaccard(["amazon"], ["amzn"]) == 0
+
+
+def test_shared_windows_are_the_fresh_ones():
+    from spanlex.operators.kernel import Kernel, MemoryIndex
+
+    rng = random.Random(7)
+    forms = [(e, e, [rng.choice("abcdefgh") for _ in range(rng.randint(2, 5))]) for e in range(12)]
+    index = MemoryIndex.of(forms)
+    for tau in ("0.5", "0.7", "0.8", "0.9"):
+        kernels = [Kernel(index, Bounds(Tau.parse(tau)), s) for s in ("enumerate", "clustered", "incremental", "deferred")]
+        for _ in range(80):
+            tokens = [rng.choice("abcdefghxyz") for _ in range(rng.randint(0, 25))]
+            got = [(k.candidates(tokens), k.mentions(tokens)) for k in kernels]
+            assert all(g == got[0] for g in got)
+            assert [k.accessed for k in kernels] == sorted((k.accessed for k in kernels), reverse=True)
+
+
+def test_two_sided_rules():
+    rules = [(["a"], ["b", "c"])]
+    assert measures.rewrites(["a", "x"], rules) == {("a", "x"), ("b", "c", "x")}
+    assert measures.two_sided_rule_jaccard(["a"], ["b", "c"], rules) == 1
+    assert measures.rewrites([], rules) == {()} and measures.two_sided_rule_jaccard([], [], rules) == 0
+    # A span is rewritten too, so rules on both sides never score less than rules on the entity.
+    for span in (["a", "c"], ["b", "c", "a"]):
+        assert measures.two_sided_rule_jaccard(["a", "a"], span, rules) >= measures.rule_jaccard(list(measures.rewrites(["a", "a"], rules)), span)

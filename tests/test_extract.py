@@ -64,3 +64,25 @@ def test_offsets_and_segments(spark):
     assert rows[1].tokens == ["a", "b", "cd", "e"] and rows[1].offsets == [0, 2, 5, 9] and rows[2].tokens == []
     parts = sorted(map(tuple, segment(tokenize(docs), 3, 1).select("doc_id", "segment_start", "own_length", "tokens").collect()))
     assert parts[0] == (1, 0, 3, ["a", "b", "cd", "e"]) and parts[1] == (1, 3, 1, ["e"])
+
+
+def test_table_function(spark, example):
+    from spanlex.functions.table_functions import register_extract
+
+    ix, docs = example
+    register_extract(spark, ix.in_memory(), "mentions_of")
+    got = spark.sql("SELECT doc_id, m.* FROM {docs}, LATERAL mentions_of(tokens, '0.7') m", docs=docs)
+    assert key(got) == key(extract_with_index(docs, ix, "0.7"))
+    assert spark.sql("SELECT * FROM mentions_of(CAST(NULL AS array<string>), '0.7')").count() == 0
+
+
+def test_weights(spark, example):
+    from spanlex.operators.verify import verify_weighted
+
+    ix, docs = example
+    b = Bounds(Tau.parse("0.8"))
+    found = kernel.run(docs, ix.in_memory(), b, output="candidates")
+    want = key(extract_with_index(docs, ix, "0.8"))
+    weigh = lambda w: spark.createDataFrame([(i, w) for i in range(1, 6)], "rule_id long, weight double")
+    assert key(verify_weighted(found, docs, ix.derived, weigh(1.0), b)) == want
+    assert {m[3] for m in key(verify_weighted(found, docs, ix.derived, weigh(0.1), b))} == {1}
