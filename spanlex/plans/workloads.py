@@ -115,12 +115,15 @@ rules AS (
 
 
 def mentions_sql(num: int, den: int, k: int = 4, rules: bool = True, measure: str = "jaccard", base: str | None = None) -> str:
-    """CTEs, after those of the dictionary or of `base`, up to mentions (doc_id, p, l, entity_id, score): every window with enough known tokens against every form."""
-    need = {"jaccard": f"({num} * l + {den - 1}) // {den}", "dice": f"({num} * l + {2 * den - num - 1}) // {2 * den - num}", "cosine": f"({num * num} * l + {den * den - 1}) // {den * den}"}[measure]
-    high = {"jaccard": f"(max(n) * {den} + {num - 1}) // {num}", "dice": f"(max(n) * {2 * den - num} + {num - 1}) // {num}", "cosine": f"(max(n) * {den * den} + {num * num - 1}) // {num * num}"}[measure]
-    low = {"jaccard": f"(min(n) * {num}) // {den}", "dice": f"(min(n) * {num}) // {2 * den - num}", "cosine": f"(min(n) * {num * num}) // {den * den}"}[measure]
-    good = {"jaccard": f"{den} * ov >= {num} * (n + l - ov)", "dice": f"{2 * den} * ov >= {num} * (n + l)", "cosine": f"{den * den} * ov * ov >= {num * num} * n * l"}[measure]
-    score = {"jaccard": "ov / (n + l - ov)", "dice": "2 * ov / (n + l)", "cosine": "ov / sqrt(n * l)"}[measure]
+    """CTEs, after those of the dictionary or of `base`, up to mentions (doc_id, p, l, entity_id, score): every window with enough known tokens against every form.
+
+    For the overlap measure num is the least number of common tokens and den the longest window.
+    """
+    need = {"jaccard": f"({num} * l + {den - 1}) // {den}", "dice": f"({num} * l + {2 * den - num - 1}) // {2 * den - num}", "cosine": f"({num * num} * l + {den * den - 1}) // {den * den}", "overlap": f"{num}"}[measure]
+    high = {"jaccard": f"(max(n) * {den} + {num - 1}) // {num}", "dice": f"(max(n) * {2 * den - num} + {num - 1}) // {num}", "cosine": f"(max(n) * {den * den} + {num * num - 1}) // {num * num}", "overlap": f"{den} + 0 * max(n)"}[measure]
+    low = {"jaccard": f"(min(n) * {num}) // {den}", "dice": f"(min(n) * {num}) // {2 * den - num}", "cosine": f"(min(n) * {num * num}) // {den * den}", "overlap": f"{num}"}[measure]
+    good = {"jaccard": f"{den} * ov >= {num} * (n + l - ov)", "dice": f"{2 * den} * ov >= {num} * (n + l)", "cosine": f"{den * den} * ov * ov >= {num * num} * n * l", "overlap": f"ov >= {num}"}[measure]
+    score = {"jaccard": "ov / (n + l - ov)", "dice": "2 * ov / (n + l)", "cosine": "ov / sqrt(n * l)", "overlap": "CAST(ov AS DOUBLE)"}[measure]
     return f"""{base or bench_sql(k, rules)},
 f AS (SELECT entity_id, tokens, len(tokens) AS n, row_number() OVER () AS form FROM forms),
 lim AS (SELECT greatest(1, {low}) AS lo, {high} AS hi FROM f),
