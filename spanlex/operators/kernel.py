@@ -214,6 +214,20 @@ class Kernel:
         return o / (n + m - o) if self.bounds.measure == "jaccard" else float(o)
 
 
+#: Bytes that a task reads of a large table, about; tables of fewer than these for each core are dealt out anew.
+TASK_BYTES = 128 << 20
+
+
+def _spread(docs: DataFrame) -> DataFrame:
+    """A small table may stand in one row group, which is one task however many cores there are: it is dealt out by document.
+    Larger tables have row groups enough and are not shuffled, nor are streams."""
+    if docs.isStreaming:
+        return docs
+    cores = docs.sparkSession.sparkContext.defaultParallelism
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
+    return docs.repartition(4 * cores, "doc_id") if size < cores * TASK_BYTES else docs
+
+
 def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", semantics: str = "bag", max_window: int | None = None, output: str = "mentions") -> DataFrame:
     """Narrow pass over (doc_id, tokens); also for streams. output: mentions, candidates, or accessed (entries read per document)."""
     sent = docs.sparkSession.sparkContext.broadcast(index)
@@ -241,4 +255,4 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
                 if rows:
                     yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
 
-    return docs.select("doc_id", "tokens").mapInArrow(work, {"mentions": MENTION, "candidates": CANDIDATE, "accessed": "doc_id long, entries long"}[output])
+    return _spread(docs.select("doc_id", "tokens")).mapInArrow(work, {"mentions": MENTION, "candidates": CANDIDATE, "accessed": "doc_id long, entries long"}[output])
