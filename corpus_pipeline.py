@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from spanlex.llm import bpe, common, decontaminate, pii, quality, simhash
+from spanlex.llm import bpe, common, decontaminate, pii, quality, similar
 
 
 def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -13,8 +13,8 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each group of near duplicates; of rows that are the same, one."""
-    return simhash.drop_near_duplicates(docs)
+    """The document with the least id of each group of texts linked by a Jaccard similarity of 0.8 on five-word shingles."""
+    return similar.drop_similar(docs)
 
 
 def without_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
