@@ -29,8 +29,8 @@ from . import common
 ORDER, BITS = 4, 5
 CLASSES = 1 << BITS
 LANGUAGES = ("en", "de", "fr", "es")
-#: Half the width of a band, in robust standard deviations of the log perplexity, and its least value in nats.
-WIDTH, LEAST_WIDTH = 6.0, 0.1
+#: How far a band reaches to each side of the median, in robust standard deviations of that side, and at least in nats.
+WIDTH, LEAST_WIDTH = 3.0, 0.05
 BREAK, SPACE, DIGIT, POINT, SYMBOL, OTHER = 0, 27, 28, 29, 30, 31
 _SYMBOLS = frozenset("#*$%&|<>")
 
@@ -265,7 +265,7 @@ def _group(lang: str = "lang"):  # noqa: ANN202
 
 
 def bands(scored: DataFrame, width: float = WIDTH, least: float = LEAST_WIDTH) -> dict[str, tuple[float, float]]:
-    """Per language the lower and upper log perplexity: median minus and plus `width` robust deviations.
+    """Per language the lower and upper log perplexity: median minus and plus `width` robust deviations, each of its own side.
 
     Medians come from exact counts per thousandth of a nat, so a language sends
     a few thousand rows to the driver at any size and runs agree bit for bit.
@@ -275,8 +275,8 @@ def bands(scored: DataFrame, width: float = WIDTH, least: float = LEAST_WIDTH) -
     for g in sorted({r["g"] for r in bins}):
         x, n = (np.array(v, dtype=np.float64) for v in zip(*sorted((r["bin"], r["count"]) for r in bins if r["g"] == g), strict=True))
         mid = _median(x, n)
-        spread = max(width * 1.4826 * _median(np.abs(x - mid), n) / 1000, least)
-        out[g] = (mid / 1000 - spread, mid / 1000 + spread)
+        low, high = (max(width * 1.4826 * _median(np.abs(x - mid)[side], n[side]) / 1000, least) for side in (x <= mid, x >= mid))
+        out[g] = (mid / 1000 - low, mid / 1000 + high)
     return out
 
 
