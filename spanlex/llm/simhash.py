@@ -5,7 +5,9 @@
 3. Fingerprints within `radius` bits agree in at least blocks - radius of
    `blocks` blocks, so they meet under at least one key made of that many
    blocks: no link is lost. Keys shared by more than TILE fingerprints are
-   split into tiles, and each pair of tiles is a group of its own.
+   split into tiles, and each pair of tiles is a group of its own. The number
+   of blocks sets the length of the keys, never what is found: with more
+   documents, more blocks keep the groups of a key small.
 4. A group stands its fingerprints up as bit planes: word k of plane b holds bit
    b of 64 fingerprints. Against one fingerprint, differing bits of 64 others are
    added at once by carry-save counters; blocks of others in which every counter
@@ -16,7 +18,8 @@
 Null and empty texts have fingerprint zero and link like any other. Repeated
 rows give repeated results. Rows with a null id are fingerprinted and stay in
 the result, but name no component: their component_id is the least non-null id
-they reach, or null.
+they reach, or null. Very long texts are read whole, an empty table gives no
+rows, and columns named like those used inside don't matter.
 """
 
 from __future__ import annotations
@@ -35,11 +38,11 @@ from .components import components
 
 #: Fingerprints of one key that are compared in one group; larger keys are split.
 TILE = 2048
-_LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
+LOWER = bytes.maketrans(bytes(range(65, 91)), bytes(range(97, 123)))
 
 
 def fingerprint(text: str, shingle: int = 4) -> int:
-    words = text.encode().translate(_LOWER).split()
+    words = text.encode().translate(LOWER).split()
     if not words:
         return 0
     joined = b" ".join(words)
@@ -130,55 +133,45 @@ def _within(count: list[np.ndarray], over: np.ndarray, radius: int) -> np.ndarra
     return ~above
 
 
-class Forest:
-    """Union-find that reports an edge whenever it joins two trees."""
-
-    def __init__(self, n: int) -> None:
-        self.up = list(range(n))
-
-    def root(self, x: int) -> int:
-        while self.up[x] != x:
-            self.up[x] = self.up[self.up[x]]
-            x = self.up[x]
-        return x
-
-    def join(self, a: int, b: int) -> bool:
-        a, b = self.root(a), self.root(b)
-        if a == b:
-            return False
-        self.up[max(a, b)] = min(a, b)
-        return True
-
-
-def _forest(fps: np.ndarray, left: np.ndarray, right: np.ndarray, radius: int) -> list[tuple[int, int]]:
-    """Spanning forest of the links between positions left and right of fps (the same: within)."""
-    tree, out = Forest(len(fps)), []
-    for i, j in links(fps[left], fps[right], radius):
-        a, b = left[i], right[j]
-        keep = a != b
-        for x, y in zip(a[keep].tolist(), b[keep].tolist(), strict=True):
-            if tree.join(x, y):
-                out.append((x, y))
-    return out
-
-
-def _groups(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-    """Of rows sorted by (key, a, b): (fps, side) of one group after another, across batches."""
-    held: list[tuple[np.ndarray, ...]] = []
-    for batch in batches:
-        key, a, b, fp, side = (batch.column(c).to_numpy() for c in ("key", "a", "b", "fp", "side"))
-        if not len(key):
+def forest(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """Places (i, j) of a forest that connects what chains of links connect.
+
+    A tree grows from one fingerprint by what isn't reached yet, so a dense group costs little more
+    than its size. Fingerprints that link to nothing are found many at a time.
+    """
+    if len(fps) <= 48:  # below a word of a plane: counts of differing bits at once
+        i, j = np.nonzero(np.triu(np.bitwise_count(fps[:, None] ^ fps[None, :]) <= radius, 1))
+        return i, j
+    left, batch = np.arange(len(fps)), 1
+    out: list[tuple[np.ndarray, np.ndarray]] = [(left[:0], left[:0])]
+
+    def reach(own: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(i, j): each j that is left once, with a place of own that links to it."""
+        found = list(links(fps[own], fps[left], radius))
+        if not found:
+            return left[:0], left[:0]
+        i, j = (np.concatenate(x) for x in zip(*found, strict=True))
+        j, at = np.unique(j, return_index=True)
+        return own[i[at]], left[j]
+
+    while len(left):
+        own = left[:batch]
+        found = [(i, j) for i, j in links(fps[own], fps[left], radius)]
+        i, j = (np.concatenate(x) for x in zip(*found, strict=True))
+        i = i[i != j]
+        if not len(i):
+            left, batch = left[len(own) :], min(512, 2 * batch)
             continue
-        new = np.flatnonzero((key[1:] != key[:-1]) | (a[1:] != a[:-1]) | (b[1:] != b[:-1])) + 1
-        cuts = [0, *new.tolist(), len(key)]
-        for k, (x, y) in enumerate(zip(cuts, cuts[1:], strict=False)):
-            piece = (key[x : x + 1], a[x : x + 1], b[x : x + 1], fp[x:y], side[x:y])
-            if held and not (k == 0 and all(held[0][m][0] == piece[m][0] for m in range(3))):
-                yield np.concatenate([h[3] for h in held]), np.concatenate([h[4] for h in held])
-                held = []
-            held.append(piece)
-    if held:
-        yield np.concatenate([h[3] for h in held]), np.concatenate([h[4] for h in held])
+        first = own[i.min()]
+        alone = np.setdiff1d(own, own[i])
+        left = left[~np.isin(left, np.append(alone, first))]
+        front, batch = np.array([first]), 1
+        while len(front) and len(left):
+            i, j = reach(front[:64])
+            out.append((i, j))
+            left = left[~np.isin(left, j)]
+            front = np.concatenate((front[64:], j))
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True))
 
 
 def fingerprint_links(fps: DataFrame, radius: int = 4, blocks: int | None = None, tile: int = TILE) -> DataFrame:
@@ -190,38 +183,19 @@ def fingerprint_links(fps: DataFrame, radius: int = 4, blocks: int | None = None
     common.ship(fps.sparkSession)
     blocks = blocks or radius + 2
     keyed = fps.select("fp", F.explode(F.array(*_keys(radius, blocks))).alias("key"))
-    hot = keyed.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > tile).select("key", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
-    cold = keyed.join(hot, "key", "left_anti").select("key", F.lit(0).alias("a"), F.lit(0).alias("b"), "fp", F.lit(0).alias("side"))
-    spread = (
-        keyed.join(hot, "key")
-        .withColumn("own", F.pmod(F.xxhash64("fp", F.lit("tile")), F.col("tiles")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
-        .select("key", F.least("own", "other").alias("a"), F.greatest("own", "other").alias("b"), "fp", F.when(F.col("own") <= F.col("other"), 0).otherwise(1).alias("side"))
-    )
+    split = keyed.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > tile).select("key", F.ceil(F.col("n") / tile).cast("int").alias("tiles"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        u, v = [], []
-        for fp, side in _groups(batches):
-            if len(fp) < 2:
-                continue
-            x = fp.view(np.uint64)
-            every = np.arange(len(x))
-            two = side.any()
-            if len(x) <= 48:  # a group below a word of a plane: counts of differing bits at once
-                d = np.bitwise_count(x[:, None] ^ x[None, :]) <= radius
-                pairs = [(i, j) for i, j in zip(*np.nonzero(np.triu(d, 1)), strict=True)]
-            else:
-                pairs = _forest(x, every[side == 0], every[side == 1], radius) if two else _forest(x, every, every, radius)
-            for i, j in pairs:
-                u.append(fp[i]), v.append(fp[j])
-            if len(u) >= 8192:
-                yield pa.RecordBatch.from_arrays([pa.array(np.array(u, np.int64)), pa.array(np.array(v, np.int64))], names=["u", "v"])
-                u, v = [], []
-        if u:
-            yield pa.RecordBatch.from_arrays([pa.array(np.array(u, np.int64)), pa.array(np.array(v, np.int64))], names=["u", "v"])
-
-    grouped = cold.unionByName(spread).repartition("key", "a", "b").sortWithinPartitions("key", "a", "b")
-    return grouped.mapInArrow(compare, "u long, v long")
+        def pairs() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for (fp,) in common.groups(batches, ("key", "a", "b"), ("fp",)):
+                if len(fp) > 1:
+                    own = fp.to_numpy()
+                    i, j = forest(own.view(np.uint64), radius)
+                    yield own[i], own[j]
+
+        yield from common.edges(pairs())
+
+    return common.in_tiles(keyed, "key", split, "fp").mapInArrow(compare, "u long, v long")
 
 
 def near_duplicates(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", shingle: int = 4, radius: int = 4, blocks: int | None = None) -> DataFrame:
@@ -239,20 +213,3 @@ def op4_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     """near_duplicates over the whole of documents."""
     found = near_duplicates(common.table(spark, sf_dir, "documents"))
     return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
-
-
-def drop_near_duplicates(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", shingle: int = 4, radius: int = 4, blocks: int | None = None) -> DataFrame:
-    """The rows of docs that have the least id of their component, once per id; rows without an id all stay.
-
-    Every column passes as it is. Of rows that share an id, one stays.
-    """
-    marked = near_duplicates(docs, text, doc_id, shingle, radius, blocks)
-    gone = marked.where("doc_id <> component_id").select(F.col("doc_id").alias("_gone")).distinct()
-    left = docs.join(gone, F.col(f"`{doc_id}`") == gone["_gone"], "left_anti")
-    # Ids are unique in most tables, so the rows that share one are found first and only they are thinned out.
-    twice = left.where(F.col(f"`{doc_id}`").isNotNull()).groupBy(F.col(f"`{doc_id}`").alias("_twice")).count().where("count > 1").select("_twice")
-    if twice.isEmpty():
-        return left
-    once = left.join(twice, F.col(f"`{doc_id}`") == twice["_twice"], "left_anti")
-    rest = left.join(twice, F.col(f"`{doc_id}`") == twice["_twice"], "left_semi").dropDuplicates([doc_id])
-    return once.unionByName(rest)

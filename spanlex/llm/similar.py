@@ -1,17 +1,23 @@
-"""Near duplicates by the exact Jaccard similarity of word shingles.
-
-1. One narrow pass hashes each text, and sorts its distinct shingles so that those common in a
-   sample of the documents come last. Any one order is exact; the sample only sets the speed.
-2. Of n shingles the first n - ceil(similarity * n) + 1 are keys: two texts that are similar
-   enough share a key, whatever the order. Lengths and places in the order bound the overlap of
-   a pair from above, and pairs that can't reach the similarity are left out.
-3. First each text is held against the least text of each of its keys, which joins large groups
-   of copies by few pairs; then every pair that shares a key and isn't joined yet.
-4. Every candidate is verified on its whole shingle sets before it links.
-
-Words and shingles are those of simhash.fingerprint; shingles are compared by 64-bit hashes, and
-texts of the same words are one class, known by such a hash. Texts of fewer words than a shingle
-are one shingle; null and empty texts are copies of each other.
+"""SimHash near duplicates at a stated similarity: bit-sliced comparison, then an exact check.
+
+Two texts are linked if their fingerprints over five-word shingles differ in at most RADIUS bits
+and their sets of shingles have a Jaccard similarity of `similarity` or more.
+
+1. One narrow pass gives each row a hash of its words (its class), a 64-bit fingerprint and KEYS
+   keys, each made of the least shingles under HASHES hash functions. Two texts at similarity s
+   share a key but for a chance of (1 - s**HASHES)**KEYS: 7e-7 at 0.8. Equal texts become one
+   row before anything is compared.
+2. Classes meet under their keys; keys of more than TILE classes are dealt out as pairs of tiles.
+   Bit planes and carry-save counters (simhash.links) find fingerprints within RADIUS bits, and a
+   group gives out a spanning forest of them, never all pairs. Texts at 0.8 differ in 9.7 bits on
+   average, with a deviation of 2.9, so RADIUS lies over four deviations out.
+3. The trees of these forests are clusters of texts that may be similar. Each text is sent to its
+   cluster once; clusters of more than CLUSTER shingles are pairs of tiles again. There every text
+   is held against those it may link to on whole shingle sets, and a forest of true links remains.
+
+Words are those of simhash.fingerprint. Texts of fewer words than a shingle are one shingle; null
+and empty texts are copies of each other. Shingles are compared by 64-bit hashes. Very long texts
+are read whole; an empty table gives no rows; columns named like those used inside don't matter.
 """
 
 from __future__ import annotations
@@ -23,20 +29,22 @@ from fractions import Fraction
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from . import common
 from .components import components
-from .simhash import _LOWER, TILE
+from .simhash import LOWER, TILE, forest
 
-SHINGLE, SIMILARITY = 5, Fraction(4, 5)
-#: Documents, about, whose shingles tell which are common, and how many of those are told to every task.
-SAMPLE, COMMON = 4096, 1 << 16
+SHINGLE, SIMILARITY, RADIUS = 5, Fraction(4, 5), 22
+KEYS, HASHES = 20, 3
+#: Shingles that one side of a group of texts holds, about.
+CLUSTER = 1 << 20
+_SEEDS = np.random.default_rng(23).integers(1, 1 << 63, KEYS * HASHES, np.int64).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 
 
 def _words(text: str) -> list[bytes]:
-    return text.encode().translate(_LOWER).split()
+    return text.encode().translate(LOWER).split()
 
 
 def text_class(text: str) -> int:
@@ -45,8 +53,8 @@ def text_class(text: str) -> int:
     return h - (1 << 64) if h >> 63 else h
 
 
-def shingles(text: str, shingle: int = SHINGLE) -> np.ndarray:
-    """Sorted hashes of the distinct shingles of a text."""
+def grams(text: str, shingle: int = SHINGLE) -> np.ndarray:
+    """Hashes of the shingles of a text in order, repeats included."""
     words = _words(text)
     if not words:
         return np.zeros(0, np.uint64)
@@ -56,179 +64,150 @@ def shingles(text: str, shingle: int = SHINGLE) -> np.ndarray:
     for i in range(k):
         out = (out ^ h[i : i + len(out)]) * np.uint64(0x9E3779B97F4A7C15)
         out ^= out >> np.uint64(29)
-    return np.unique(out * np.uint64(0xBF58476D1CE4E5B9))
-
-
-def jaccard_at_least(a: np.ndarray, b: np.ndarray, similarity: Fraction = SIMILARITY) -> bool:
-    both = len(np.intersect1d(a, b, assume_unique=True))
-    return both * similarity.denominator >= similarity.numerator * (len(a) + len(b) - both)
-
+    out *= np.uint64(0xBF58476D1CE4E5B9)
+    return out ^ (out >> np.uint64(32))
 
-def n_keys(n: int, similarity: Fraction = SIMILARITY) -> int:
-    return n - -(-n * similarity.numerator // similarity.denominator) + 1 if n else 0
 
+def shingles(text: str, shingle: int = SHINGLE) -> np.ndarray:
+    """Sorted hashes of the distinct shingles of a text."""
+    return np.unique(grams(text, shingle))
+
+
+def fingerprint_of(h: np.ndarray) -> np.uint64:
+    """A bit is set if it is in over half of the hashes; zero of none."""
+    ones = np.zeros(64, np.int64)
+    for at in range(0, len(h), 65536):
+        ones += np.unpackbits(h[at : at + 65536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return np.packbits(2 * ones > len(h), bitorder="little").view(np.uint64)[0]
+
+
+def keys_of(own: np.ndarray) -> np.ndarray:
+    """KEYS hashes, each of the least of the distinct shingles under HASHES functions."""
+    if not len(own):
+        return np.zeros(KEYS, np.int64)
+    least = np.full(KEYS * HASHES, np.iinfo(np.uint64).max, np.uint64)
+    for at in range(0, len(own), 4096):
+        x = own[at : at + 4096, None] * _SEEDS
+        np.minimum(least, (x ^ (x >> np.uint64(31))).min(0), out=least)
+    out = np.arange(1, KEYS + 1, dtype=np.uint64)
+    for part in least.reshape(KEYS, HASHES).T:
+        out = (out ^ part) * np.uint64(0x9E3779B97F4A7C15)
+        out ^= out >> np.uint64(29)
+    return out.view(np.int64)
 
-def _can(similarity: Fraction, n, i, m, j):  # noqa: ANN001, ANN202
-    """Whether texts of n and m shingles with a shared one at places i and j (from 0) may reach the similarity.
 
-    Before the first shared shingle nothing is shared, and that one satisfies this whenever the pair is similar.
-    """
-    a, b = similarity.numerator, similarity.denominator
-    least = lambda x, y: F.least(x, y) if isinstance(x, Column) else np.minimum(x, y)
-    return (least(n - i, m - j) * (a + b) >= (n + m) * a) & (least(n, m) * b >= (n + m - least(n, m)) * a)
+_KEY_NAMES = [f"k{i}" for i in range(KEYS)]
 
 
-def _common_shingles(docs: DataFrame, shingle: int) -> tuple[np.ndarray, np.ndarray]:
-    """(hashes, counts) of shingles that stand in at least three documents of a sample."""
-    n = docs.count()
-
-    def run(batch: pa.RecordBatch) -> pa.RecordBatch:
-        found = [shingles(t, shingle) for t in common.strings(batch.column(0))]
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64))], names=["h"])
-
-    some = docs.sample(min(1.0, SAMPLE / n), seed=5) if n > SAMPLE else docs
-    top = common.map_texts(some, run, "h long").groupBy("h").count().where("count > 2").orderBy(F.desc("count"), "h").limit(COMMON).toArrow()
-    h, c = top.column("h").to_numpy().view(np.uint64), top.column("count").to_numpy()
-    at = np.argsort(h)
-    return h[at], c[at]
-
-
-def _keyed(docs: DataFrame, shingle: int, similarity: Fraction) -> DataFrame:
-    """(doc_id, cls, n, keys) of docs (doc_id, text), keys in the order all texts share."""
-    sent = docs.sparkSession.sparkContext.broadcast(_common_shingles(docs.select("text"), shingle))
-
-    def keys(text: str) -> tuple[int, list[int]]:
-        h = shingles(text, shingle)
-        hashes, counts = sent.value
-        k = n_keys(len(h), similarity)
-        if not len(hashes) or not len(h):
-            return len(h), h[:k].view(np.int64)
-        at = np.minimum(np.searchsorted(hashes, h), len(hashes) - 1)
-        often = np.where(hashes[at] == h, counts[at], 0)
-        return len(h), h[np.argsort(often, kind="stable")[:k]].view(np.int64)
+def _marked(docs: DataFrame, shingle: int) -> DataFrame:
+    """(doc_id, cls, n, fp, k0, k1, ...) of docs (doc_id, text); n counts distinct shingles."""
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = common.strings(batch.column(1))
-        n, k = zip(*map(keys, texts), strict=True)
+        n, fp, keys = [], [], []
+        for t in texts:
+            h = grams(t, shingle)
+            own = np.unique(h)
+            n.append(len(own)), fp.append(fingerprint_of(h)), keys.append(keys_of(own))
+        columns = np.array(keys, np.int64).reshape(-1, KEYS).T
         return pa.RecordBatch.from_arrays(
-            [batch.column(0).cast(pa.int64()), pa.array(map(text_class, texts), pa.int64()), pa.array(n, pa.int32()), pa.array(k, pa.list_(pa.int64()))], names=["doc_id", "cls", "n", "keys"]
+            [batch.column(0).cast(pa.int64()), pa.array(map(text_class, texts), pa.int64()), pa.array(n, pa.int32()), pa.array(np.array(fp, np.uint64).view(np.int64)), *map(pa.array, columns)], names=["doc_id", "cls", "n", "fp", *_KEY_NAMES]
         )
 
-    return common.map_texts(docs, run, "doc_id long, cls long, n int, keys array<long>")
-
-
-def _verified(pairs: DataFrame, texts: DataFrame, shingle: int, similarity: Fraction) -> DataFrame:
-    """The pairs (u, v) of classes whose texts (cls, text) are similar; the texts of a class have the same words."""
-    need = pairs.select(F.col("u").alias("cls")).union(pairs.select("v")).distinct()
-    held = common.cut(texts.join(need, "cls").dropDuplicates(["cls"]))
-    both = pairs.join(held.toDF("u", "a"), "u").join(held.toDF("v", "b"), "v").select("u", "v", "a", "b")
-
-    def run(batch: pa.RecordBatch) -> pa.RecordBatch | None:
-        last, own, ok = None, None, []
-        for u, a, b in zip(batch.column(0).to_pylist(), common.strings(batch.column(2)), common.strings(batch.column(3)), strict=True):
-            if u != last:
-                last, own = u, shingles(a, shingle)
-            ok.append(jaccard_at_least(own, shingles(b, shingle), similarity))
-        return pa.RecordBatch.from_arrays([batch.column(k).filter(pa.array(ok)) for k in (0, 1)], names=["u", "v"])
-
-    return common.cut(common.map_texts(both, run, "u long, v long", 256))
-
-
-def _pairs(rows: DataFrame, similarity: Fraction, tile: int) -> DataFrame:
-    """(u, v) of rows (key, cls, n, at, root): pairs of a key with different roots that may be similar; hot keys in pairs of tiles."""
-    counts = rows.groupBy("key").agg(F.count("*").alias("k"), F.min("root").alias("a"), F.max("root").alias("b")).where("a <> b")
-    tiled = (
-        rows.join(counts.select("key", F.ceil(F.col("k") / tile).cast("int").alias("tiles")), "key")
-        .withColumn("own", F.pmod(F.xxhash64("cls", F.lit("tile")), F.col("tiles")).cast("int"))
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("tiles") - 1)))
-        .select("key", F.least("own", "other").alias("a"), F.greatest("own", "other").alias("b"), (F.col("own") > F.col("other")).alias("right"), "cls", "n", "at", "root")
-    )
-
-    def groups(batches: Iterator[pa.RecordBatch]) -> Iterator[list[np.ndarray]]:
-        held: list[list[np.ndarray]] = []
-        for batch in batches:
-            c = [batch.column(x).to_numpy(zero_copy_only=False) for x in ("key", "a", "b", "right", "cls", "n", "at", "root")]
-            if not len(c[0]):
-                continue
-            new = np.flatnonzero((c[0][1:] != c[0][:-1]) | (c[1][1:] != c[1][:-1]) | (c[2][1:] != c[2][:-1])) + 1
-            for x, y in zip([0, *new.tolist()], [*new.tolist(), len(c[0])], strict=True):
-                piece = [v[x:y] for v in c]
-                if held and any(held[0][m][0] != piece[m][0] for m in range(3)):
-                    yield [np.concatenate(v) for v in zip(*held, strict=True)]
-                    held = []
-                held.append(piece)
-        if held:
-            yield [np.concatenate(v) for v in zip(*held, strict=True)]
+    return common.map_texts(docs, run, "doc_id long, cls long, n int, fp long, " + ", ".join(f"{k} long" for k in _KEY_NAMES))
+
+
+def _clusters(classes: DataFrame, radius: int, tile: int) -> DataFrame:
+    """(vertex, root) of classes that chains of shared keys and near fingerprints join."""
+    keyed = classes.select("cls", "fp", F.explode(F.array(*_KEY_NAMES)).alias("key"))
+    sizes = keyed.groupBy("key").agg(F.count("*").alias("k")).where("k > 1")
+    split = sizes.where(F.col("k") > tile).select("key", F.ceil(F.col("k") / tile).cast("int").alias("tiles"))
 
     def compare(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        out: list[np.ndarray] = []
-        size = 0
-        for _, a, b, right, cls, n, at, root in groups(batches):
-            n, at = n.astype(np.int64), at.astype(np.int64)
-            every = np.arange(len(cls))
-            left, others = (every, every) if a[0] == b[0] else (every[~right], every[right])
-            for i in left.tolist():
-                j = others[others > i] if a[0] == b[0] else others
-                j = j[root[j] != root[i]]
-                j = j[_can(similarity, n[i], at[i], n[j], at[j])] if len(j) else j
-                if len(j):
-                    out.append(np.stack((np.minimum(cls[i], cls[j]), np.maximum(cls[i], cls[j]))))
-                    size += len(j)
-                if size >= 8192:
-                    yield pa.RecordBatch.from_arrays([pa.array(x) for x in np.unique(np.concatenate(out, 1), axis=1)], names=["u", "v"])
-                    out, size = [], 0
-        if out:
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in np.unique(np.concatenate(out, 1), axis=1)], names=["u", "v"])
-
-    return tiled.repartition("key", "a", "b").sortWithinPartitions("key", "a", "b").mapInArrow(compare, "u long, v long").distinct()
-
-
-def _shared(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Of rows sorted by (key, cls): those whose key has more than one, each with the first of its key; only that row is held across batches."""
-    names = ("key", "cls", "n", "at")
-    first, given = None, False
-    for batch in batches:
-        if not batch.num_rows:
-            continue
-        c = [batch.column(x).to_numpy() for x in names]
-        if first is not None:
-            c = [np.concatenate(x) for x in zip(first, c, strict=True)]
-        starts = np.concatenate(([0], np.flatnonzero(c[0][1:] != c[0][:-1]) + 1))
-        sizes = np.diff(np.append(starts, len(c[0])))
-        keep = np.repeat(sizes > 1, sizes)
-        keep[0] &= not given
-        own = np.repeat(starts, sizes)[keep]
-        if len(own):
-            yield pa.RecordBatch.from_arrays([*(pa.array(x[keep]) for x in c), *(pa.array(x[own]) for x in c[1:])], names=[*names, "least", "least_n", "least_at"])
-        given = bool(sizes[-1] > 1) or len(starts) == 1 and given
-        first = [x[starts[-1] : starts[-1] + 1] for x in c]
-
-
-def similar_rows(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", shingle: int = SHINGLE, similarity: Fraction = SIMILARITY, tile: int = TILE) -> DataFrame:
-    """(doc_id, cls, root) for every row of docs: its class of equal words, and the least class that links of similar texts reach."""
-    own = common.plain(docs, doc_id, text).toDF("doc_id", "text")
-    marked = common.cut(_keyed(own, shingle, similarity))
-
-    def classes(batch: pa.RecordBatch) -> pa.RecordBatch:
-        return pa.RecordBatch.from_arrays([pa.array(map(text_class, common.strings(batch.column(0))), pa.int64()), batch.column(0).cast(pa.string())], names=["cls", "text"])
-
-    texts = common.map_texts(own.select("text"), classes, "cls long, text string")
-    once = marked.dropDuplicates(["cls"]).select("cls", "n", F.posexplode("keys").alias("at", "key")).select("key", "cls", "n", "at")
-    shared = common.cut(once.repartition("key").sortWithinPartitions("key", "cls").mapInArrow(_shared, "key long, cls long, n int, at int, least long, least_n int, least_at int"))
-    star = shared.where("cls <> least").where(_can(similarity, F.col("n"), F.col("at"), F.col("least_n"), F.col("least_at"))).select(F.col("least").alias("u"), F.col("cls").alias("v")).distinct()
-    star = common.cut(star)
-    first = _verified(star, texts, shingle, similarity)
-    roots = components(first)
-    rest = shared.join(roots, shared["cls"] == roots["vertex"], "left").select("key", "cls", "n", "at", F.coalesce("root", "cls").alias("root"))
-    second = _verified(common.cut(_pairs(rest, similarity, tile).join(star, ["u", "v"], "left_anti")), texts, shingle, similarity)
-    roots = components(first.unionByName(second))
-    return marked.join(roots, marked["cls"] == roots["vertex"], "left").select("doc_id", "cls", F.coalesce("root", "cls").alias("root"))
-
-
-def drop_similar(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", shingle: int = SHINGLE, similarity: Fraction = SIMILARITY) -> DataFrame:
+        def pairs() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for cls, fp in common.groups(batches, ("key", "a", "b"), ("cls", "fp")):
+                if len(cls) > 1:
+                    i, j = forest(fp.to_numpy().view(np.uint64), radius)
+                    own = cls.to_numpy()
+                    yield own[i], own[j]
+
+        yield from common.edges(pairs())
+
+    found = common.in_tiles(keyed.join(sizes.select("key"), "key", "left_semi"), "key", split, "cls").mapInArrow(compare, "u long, v long")
+    return components(found)
+
+
+def similar_forest(fps: np.ndarray, sets: list[np.ndarray], radius: int, similarity: Fraction) -> tuple[np.ndarray, np.ndarray]:
+    """Spanning forest of the true links between texts with these fingerprints and sorted sets of shingles."""
+    a, b = similarity.numerator, similarity.denominator
+    n = np.array([len(s) for s in sets])
+    left = np.arange(len(sets))
+    front: list[int] = []
+    out: list[tuple[np.ndarray, np.ndarray]] = []
+    while len(left):
+        if not front:
+            front, left = [int(left[0])], left[1:]
+        i = front.pop()
+        near = (np.bitwise_count(fps[left] ^ fps[i]) <= radius) & (np.minimum(n[left], n[i]) * b >= np.maximum(n[left], n[i]) * a)
+        some = left[near]
+        linked = some[:0]
+        for at in range(0, len(some), 1024):
+            part = some[at : at + 1024]
+            both = np.zeros(len(part), np.int64)
+            full = np.flatnonzero(n[part])
+            if len(full) and n[i]:
+                flat = np.concatenate([sets[j] for j in part[full]])
+                hit = sets[i][np.minimum(np.searchsorted(sets[i], flat), n[i] - 1)] == flat
+                both[full] = np.add.reduceat(hit, np.cumsum(n[part[full]]) - n[part[full]])
+            linked = np.concatenate((linked, part[both * b >= a * (n[part] + n[i] - both)]))
+        if len(linked):
+            out.append((np.full(len(linked), i), linked))
+            front += linked.tolist()
+            left = left[~np.isin(left, linked)]
+    return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (left, left)
+
+
+def _verified(members: DataFrame, texts: DataFrame, shingle: int, radius: int, similarity: Fraction, cluster: int) -> DataFrame:
+    """Links (u, v) that connect what true links connect; members is (cls, doc_id, n, fp, root), texts (cls, doc_id, text)."""
+    one = members.select(F.col("cls").alias("c"), F.col("doc_id").alias("d"), "n", "fp", "root")
+    held = texts.join(one, (texts["cls"] == one["c"]) & texts["doc_id"].eqNullSafe(one["d"])).select("root", "cls", "fp", "text")
+    held = common.cut(held.dropDuplicates(["cls"]))
+    sizes = members.groupBy("root").agg(F.sum("n").alias("k")).where(F.col("k") > cluster).select("root", F.ceil(F.col("k") / cluster).cast("int").alias("tiles"))
+
+    def check(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def pairs() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for cls, fp, text in common.groups(batches, ("root", "a", "b"), ("cls", "fp", "text")):
+                i, j = similar_forest(fp.to_numpy().view(np.uint64), [shingles(t or "", shingle) for t in text.to_pylist()], radius, similarity)
+                own = cls.to_numpy()
+                yield own[i], own[j]
+
+        yield from common.edges(pairs())
+
+    return common.in_tiles(held, "root", sizes, "cls").mapInArrow(check, "u long, v long")
+
+
+def similar_classes(docs: DataFrame, shingle: int = SHINGLE, similarity: Fraction = SIMILARITY, radius: int = RADIUS, tile: int = TILE, cluster: int = CLUSTER) -> tuple[DataFrame, DataFrame]:
+    """Of docs (doc_id, text): its rows as (doc_id, cls), cls a hash of their words; and every class with its least id and the
+    least class that links of similar texts reach, as (cls, doc_id, root)."""
+    marked = common.cut(_marked(docs, shingle))
+    classes = common.cut(marked.groupBy("cls").agg(F.min("doc_id").alias("doc_id"), *(F.first(c).alias(c) for c in ("n", "fp", *_KEY_NAMES))))
+    trees = _clusters(classes, radius, tile)
+    members = common.cut(classes.join(trees, classes["cls"] == trees["vertex"]).select("cls", "doc_id", "n", "fp", "root"))
+
+    def classed(batch: pa.RecordBatch) -> pa.RecordBatch:
+        return pa.RecordBatch.from_arrays([pa.array(map(text_class, common.strings(batch.column(1))), pa.int64()), batch.column(0).cast(pa.int64()), batch.column(1).cast(pa.string())], names=["cls", "doc_id", "text"])
+
+    texts = common.map_texts(docs, classed, "cls long, doc_id long, text string")
+    roots = components(_verified(members, texts, shingle, radius, similarity, cluster))
+    named = classes.join(roots, classes["cls"] == roots["vertex"], "left").select("cls", "doc_id", F.coalesce("root", "cls").alias("root"))
+    return marked.select("doc_id", "cls"), named
+
+
+def drop_similar(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", **options: object) -> DataFrame:
     """One row of docs of each group of similar texts: that of the least id, then of the least hash of its words.
 
-    Rows are told apart by id and words, and rows without an id come last. Every column passes as it is.
+    Rows are told apart by id and words, and rows without an id come last; of rows that share both, one stays. Every column
+    passes as it is. options are those of similar_classes.
     """
     from pyspark.sql.functions import pandas_udf
 
@@ -240,16 +219,17 @@ def drop_similar(docs: DataFrame, text: str = "text", doc_id: str = "doc_id", sh
 
         return pd.Series([text_class(t or "") for t in s], dtype="int64")
 
-    rows = common.cut(similar_rows(docs, text, doc_id, shingle, similarity))
+    rows, classes = similar_classes(common.plain(docs, doc_id, text).toDF("doc_id", "text"), **options)
     order = F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "cls")
-    kept = rows.groupBy("root").agg(F.min(order).alias("kept"))
+    kept = common.cut(classes.groupBy("root").agg(F.min(order).alias("kept")).select("kept.doc_id", "kept.cls"))
     i, c = (f"_{x}_{uuid.uuid4().hex}" for x in ("id", "cls"))
-    gone = rows.join(kept, "root").where(order != F.col("kept")).select(F.col("doc_id").alias(i), F.col("cls").alias(c)).distinct()
-    twice = rows.groupBy("doc_id", "cls").count().where("count > 1").select(F.col("doc_id").alias(i), F.col("cls").alias(c))
+    some = rows.groupBy("doc_id", "cls").agg(F.count("*").alias("k"))
+    both = common.cut(some.join(kept.toDF(i, c), some["doc_id"].eqNullSafe(F.col(i)) & (some["cls"] == F.col(c)), "left").where(F.col(c).isNull() | (F.col("k") > 1)).select(F.col(c).isNull().alias("gone"), F.col("doc_id").alias(i), F.col("cls").alias(c)))
+    gone, twice = both.where("gone").select(i, c), both.where("NOT gone").select(i, c)
     mark = docs.withColumn(c, hashed(F.col(f"`{text}`")))
     same = lambda other: F.col(f"`{doc_id}`").eqNullSafe(other[i]) & (mark[c] == other[c])
     left = mark.join(gone, same(gone), "left_anti")
-    # Few rows share both, so they are found first and only they are thinned out.
+    # Few kept rows share id and words with others, so they are found first and only they are thinned out.
     if twice.isEmpty():
         return left.drop(c)
     once = left.join(twice, same(twice), "left_anti")

@@ -6,7 +6,9 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, simhash, substrings, token_counts, urls
+from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, similar, simhash, substrings, token_counts, urls
+
+from .test_similar import brute_force
 
 DIR = "/root/testdata/sf0.001"
 ITEMS = "item_id long, text string"
@@ -16,7 +18,7 @@ OPS = {
     "redact": pii.redact_documents,
     "quality": perplexity.judge,
     "simhash": simhash.near_duplicates,
-    "unique": simhash.drop_near_duplicates,
+    "unique": similar.drop_similar,
     "substrings": substrings.remove_repeats,
     "leaks": lambda d: decontaminate.find_leaks(d, d.sparkSession.createDataFrame([(1, "never found anywhere in these few texts")], ITEMS)),
     "clean": lambda d: decontaminate.drop_leaks(d, d.sparkSession.createDataFrame([(1, "never found anywhere in these few texts")], ITEMS)),
@@ -60,16 +62,7 @@ def plain_pipeline(spark):
     model = quality.train(docs, read("labels"))
     text = {r.doc_id: r.text or "" for r in docs.collect()}
     text = {d: t for d, t in text.items() if model.score(quality.features(t)[None].astype(float))[0] >= quality.THRESHOLD}
-    fp = {d: simhash.fingerprint(t) for d, t in text.items()}
-    least = {d: d for d in fp}
-    moved = True
-    while moved:
-        moved = False
-        for a in fp:
-            for b in fp:
-                if least[b] < least[a] and (fp[a] ^ fp[b]).bit_count() <= 4:
-                    least[a], moved = least[b], True
-    text = {d: t for d, t in text.items() if least[d] == d}
+    text = {d: text[d] for d in text if d in {list(text)[k] for k in brute_force(list(text.items()))}}
     items = [decontaminate.shingles(decontaminate.words(r.text or "")) for r in read("benchmark").collect()]
 
     def leaks(t):

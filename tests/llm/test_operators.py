@@ -7,6 +7,8 @@ import xxhash
 
 from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, simhash, substrings, token_counts, trigrams, urls
 
+from .test_similar import Forest
+
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
 
 
@@ -85,7 +87,7 @@ def test_links_connect_as_brute_force(spark, tile):
     signed = [x - (1 << 64) if x >> 63 else x for x in every]
     links = simhash.fingerprint_links(spark.createDataFrame([(x,) for x in signed], "fp long"), tile=tile).collect()
     at = {x: i for i, x in enumerate(signed)}
-    got, want = simhash.Forest(len(every)), simhash.Forest(len(every))
+    got, want = Forest(len(every)), Forest(len(every))
     for r in links:
         assert bin((r.u ^ r.v) & (1 << 64) - 1).count("1") <= 4
         got.join(at[r.u], at[r.v])

@@ -7,6 +7,21 @@ import corpus_pipeline
 from spanlex.llm import similar, simhash
 
 
+
+class Forest:
+    def __init__(self, n):
+        self.up = list(range(n))
+
+    def root(self, x):
+        while self.up[x] != x:
+            x = self.up[x]
+        return x
+
+    def join(self, a, b):
+        a, b = self.root(a), self.root(b)
+        self.up[max(a, b)] = min(a, b)
+
+
 def plain_shingles(text):
     w = text.encode().lower().split()
     return {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set()
@@ -15,10 +30,10 @@ def plain_shingles(text):
 def brute_force(rows):
     """Places of the rows that stay of (id, text)."""
     sets = [plain_shingles(t or "") for _, t in rows]
-    tree = simhash.Forest(len(rows))
+    tree = Forest(len(rows))
     for i, a in enumerate(sets):
         for j in range(i):
-            if 5 * len(a & sets[j]) >= 4 * len(a | sets[j]):
+            if min(len(a), len(sets[j])) * 5 >= max(len(a), len(sets[j])) * 4 and 5 * len(a & sets[j]) >= 4 * len(a | sets[j]):
                 tree.join(i, j)
     best = {}
     for k, (d, t) in enumerate(rows):
@@ -26,8 +41,8 @@ def brute_force(rows):
     return sorted(b[-1] for b in best.values())
 
 
-@pytest.mark.parametrize("tile", [2048, 4])
-def test_stage_drops_what_brute_force_drops(spark, tile):
+@pytest.mark.parametrize("limits", [{}, {"tile": 4, "cluster": 400}])
+def test_stage_drops_what_brute_force_drops(spark, limits):
     rng = np.random.default_rng(11)
     notice = [f"notice{i}" for i in range(60)]
     texts = []
@@ -44,11 +59,7 @@ def test_stage_drops_what_brute_force_drops(spark, tile):
     rows = [(int(i), t) for i, t in rows]
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     want = {rows[k][0] for k in brute_force(rows)}
-    kept, similar.similar_rows.__defaults__ = similar.similar_rows.__defaults__, (*similar.similar_rows.__defaults__[:-1], tile)
-    try:
-        got = [r.doc_id for r in corpus_pipeline.one_of_each(spark, docs, "").collect()]
-    finally:
-        similar.similar_rows.__defaults__ = kept
+    got = [r.doc_id for r in similar.drop_similar(docs, **limits).collect()]
     assert len(got) == len(set(got)) and set(got) == want
 
 
@@ -58,3 +69,28 @@ def test_stage_tells_rows_of_one_id_apart(spark):
     got = corpus_pipeline.one_of_each(spark, docs, "").collect()
     assert sorted(((r.doc_id, r.text) for r in got), key=str) == [(5, "a b c d e f"), (7, "other words stand in this one here"), (9, "one"), (None, "x y")]
     assert corpus_pipeline.one_of_each(spark, docs.limit(0), "").count() == 0
+
+
+@pytest.mark.parametrize("n", [40, 300])
+def test_forest_connects_as_brute_force(n):
+    rng = np.random.default_rng(n)
+    fps = np.repeat(rng.integers(0, 1 << 63, n // 4, np.int64), 4).astype(np.uint64)
+    fps[n // 3 :] ^= np.uint64(1) << rng.integers(0, 64, len(fps) - n // 3).astype(np.uint64)
+    fps[-n // 4 :] = fps[0] ^ (np.uint64(1) << np.arange(n // 4, dtype=np.uint64) % np.uint64(64))
+    got, want = Forest(len(fps)), Forest(len(fps))
+    for i, j in zip(*simhash.forest(fps, 2), strict=True):
+        assert int(fps[i] ^ fps[j]).bit_count() <= 2
+        got.join(int(i), int(j))
+    for i in range(len(fps)):
+        for j in range(i):
+            if int(fps[i] ^ fps[j]).bit_count() <= 2:
+                want.join(i, j)
+    assert [got.root(i) for i in range(len(fps))] == [want.root(i) for i in range(len(fps))]
+
+
+def test_near_copies_of_documents(spark):
+    """Of all pairs of different texts at 0.8 or more in sf0.01, by brute force over shared shingles, none is told apart."""
+    docs = {r.doc_id: r.text or "" for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()}
+    want = {list(docs)[k] for k in brute_force(list(docs.items()))}
+    got = {r.doc_id for r in corpus_pipeline.one_of_each(spark, spark.read.parquet("/root/testdata/sf0.01/documents.parquet"), "").select("doc_id").collect()}
+    assert got == want
