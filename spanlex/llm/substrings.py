@@ -1,25 +1,27 @@
 """Repeated passages by seed and extend.
 
-1. Seeds: every window of `length` words picks the k-gram with the least hash in
-   it (winnowing), so equal windows pick equal seeds at equal places. Runs of
-   windows that pick the same seed become one row of (seed, hashes of its
-   windows, from the leftmost to the rightmost extension of the seed).
-2. Join: rows meet under their seed. Each extension of a seed to both sides that
-   fills a window is looked up among the other rows of the seed; windows found
-   twice are repeats, and runs of them are maximal repeats.
-3. Repeats go back to their documents, whose covered words are removed.
-
-A 64-bit hash of the seed, a 48-bit hash of the window of another family, and the
-seed's place in the window must agree before windows count as equal.
-
-Hot seeds: copies inside a block of rows become one row before the shuffle. A
-seed that a hash sample of the documents shows to be common is sent by seed and
-window instead of by seed, so its rows spread over tasks; that decides only
-where rows meet, never what is found.
+1. Anchors: every window of `length` words picks the k-gram with the least hash in it (winnowing),
+   so equal windows pick equal anchors at equal places. Anchors are counted over all documents, and
+   those that occur once are done with: nothing around them can repeat.
+2. Join: occurrences of anchors that stand in several places meet under the anchor. Each brings
+   the hashes of its extensions, from the leftmost to the rightmost one that fills a window.
+3. Extension: an occurrence is extended to both sides as far as another occurrence goes along; the
+   extensions found twice are merged to maximal repeats of `length` words or more.
+4. Repeats go back to their documents, whose covered words are removed.
+
+A 64-bit hash of the anchor, a 48-bit hash of the window of another family, and the
+anchor's place in the window must agree before windows count as equal.
+
+What every task is told of the anchors is two bit fields of BITS bits, whatever the corpus holds:
+anchors that occur twice, and those that occur more than HOT times. Bits that collide send more
+rows, and decide where rows meet; they never change what is found. Occurrences of a hot anchor are
+sent by anchor and window instead of by anchor, and copies inside a block of rows become one row
+before the shuffle.
 
 Null and empty texts have no words. Rows with equal id and text are two
 documents that repeat each other; rows with equal id and different texts are
-told apart by a hash of the text. Null ids stay. An empty table gives no rows.
+told apart by a hash of the text. Very long texts are read whole. Null ids stay.
+An empty table gives no rows; other columns, whatever their names, aren't looked at.
 """
 
 from __future__ import annotations
@@ -37,8 +39,8 @@ from . import common
 
 #: Words of a seed; a window of `length` words holds length - SEED + 1 of them.
 SEED = 12
-#: One document in SAMPLE is looked at for hot seeds; a seed is hot from HOT sampled runs on.
-SAMPLE, HOT = 32, 64
+#: Occurrences from which an anchor is hot; bits that tell of anchors, and pieces in which they are gathered.
+HOT, BITS, SLOTS = 2048, 1 << 26, 1024
 #: Words that are hashed at once, plus those of one document.
 CHUNK_WORDS = 400_000
 _B1, _B2 = 0x9E3779B97F4A7C15 | 1, 0xC2B2AE3D27D4EB4F | 1
@@ -153,28 +155,86 @@ def _docs(docs: DataFrame, text: str, doc_id: str) -> DataFrame:
     return common.plain(docs, doc_id, text).toDF("doc_id", "text").select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("text_hash"))
 
 
-def hot_seeds(docs: DataFrame, length: int, seed: int, sample: int = SAMPLE, hot: int = HOT) -> np.ndarray:
-    """Sorted hashes of seeds that `hot` runs of the sampled documents pick. Bounded by the runs of the sample over `hot`."""
-    few = docs.where(F.pmod(F.xxhash64("doc_id", F.lit("seeds")), F.lit(sample)) == 0).select("text")
+class Anchors:
+    """Bit fields of the anchors that occur twice, and of the hot ones; two bits each, both in one slot."""
 
-    def pick(batch: pa.RecordBatch) -> pa.RecordBatch | None:
+    SLOT = BITS // SLOTS
+
+    def __init__(self) -> None:
+        self.twice, self.hot = (np.zeros(BITS // 8, np.uint8) for _ in range(2))
+
+    @classmethod
+    def bits(cls, keys: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of the two bits of each anchor."""
+        h = _mix(keys)
+        base = (h >> np.uint64(54)) * np.uint64(cls.SLOT)
+        one, two = (h >> np.uint64(k) & np.uint64(cls.SLOT - 1) for k in (0, 20))
+        return (base + one).astype(np.int64), (base + two).astype(np.int64)
+
+    @staticmethod
+    def holds(field: np.ndarray, keys: np.ndarray) -> np.ndarray:
+        one, two = Anchors.bits(keys)
+        return ((field[one >> 3] >> (one & 7)) & (field[two >> 3] >> (two & 7)) & 1).astype(bool)
+
+
+def anchors(docs: DataFrame, length: int, seed: int, hot: int = HOT) -> Anchors:
+    """Counts every anchor of every document; each slot of the bit fields is put together by one task that holds only the slot."""
+
+    def count(batch: pa.RecordBatch) -> pa.RecordBatch | None:
         found = [s for _, s, *_ in runs(common.strings(batch.column(0)), length, seed)]
-        return pa.RecordBatch.from_arrays([pa.array(np.concatenate(found).view(np.int64))], names=["key"]) if found else None
+        if not found:
+            return None
+        keys, n = np.unique(np.concatenate(found), return_counts=True)
+        return pa.RecordBatch.from_arrays([pa.array(keys.view(np.int64)), pa.array(n)], names=["key", "n"])
 
-    rows = common.map_texts(few, pick, "key long").groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") >= hot).select("key").toArrow()
-    return np.sort(rows.column(0).to_numpy().view(np.uint64))
+    def slots(batch: pa.RecordBatch) -> pa.RecordBatch:
+        keys = batch.column(0).to_numpy().view(np.uint64)
+        return pa.RecordBatch.from_arrays([pa.array((_mix(keys) >> np.uint64(54)).astype(np.int32)), batch.column(0), batch.column(1)], names=["slot", "key", "n"])
 
+    def fill(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last, fields = None, None
 
-def probes(docs: DataFrame, hot: np.ndarray, length: int, seed: int) -> DataFrame:
-    """Rows (seed, offset, document, first window, hashes of the windows). Copies inside a piece become one row with
-    `copies` set; the others go on as rows without hashes, which are repeats already."""
-    sent = docs.sparkSession.sparkContext.broadcast(hot)
+        def done() -> pa.RecordBatch:
+            return pa.RecordBatch.from_arrays([pa.array([last], pa.int32()), *(pa.array([np.packbits(f, bitorder="little").tobytes()], pa.binary()) for f in fields)], names=["slot", "twice", "hot"])
+
+        for batch in batches:
+            slot, key, n = batch.column(0).to_numpy(), batch.column(1).to_numpy().view(np.uint64), batch.column(2).to_numpy()
+            for s in np.unique(slot).tolist():
+                if s != last:
+                    if last is not None:
+                        yield done()
+                    last, fields = s, [np.zeros(Anchors.SLOT, bool) for _ in range(2)]
+                own = slot == s
+                for field, some in zip(fields, (own, own & (n > hot)), strict=True):
+                    for at in Anchors.bits(key[some]):
+                        field[at % Anchors.SLOT] = True
+        if last is not None:
+            yield done()
+
+    counted = common.map_texts(docs.select("text"), count, "key long, n long").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1")
+    slotted = common.map_texts(counted, slots, "slot int, key long, n long", 1 << 16)
+    out, wide = Anchors(), Anchors.SLOT // 8
+    for row in slotted.repartition("slot").sortWithinPartitions("slot").mapInArrow(fill, "slot int, twice binary, hot binary").toLocalIterator():
+        for field, bits in ((out.twice, row["twice"]), (out.hot, row["hot"])):
+            field[row["slot"] * wide : (row["slot"] + 1) * wide] = np.frombuffer(bytes(bits), np.uint8)
+    return out
+
+
+def probes(docs: DataFrame, told: Anchors, length: int, seed: int) -> DataFrame:
+    """Rows (anchor, offset, document, first window, hashes of the windows) of anchors that occur twice. Copies inside a piece become
+    one row with `copies` set; the others go on as rows without hashes, which are repeats already."""
+    sent = docs.sparkSession.sparkContext.broadcast(told)
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch | None:
         ids, texts = batch.column(0), common.strings(batch.column(1))
         text_hash, parts = batch.column(2).to_numpy(zero_copy_only=False), []
         for doc, key, offset, first, n, windows in runs(texts, length, seed):
-            common_seed = np.isin(key, sent.value)
+            twice = Anchors.holds(sent.value.twice, key)
+            if not twice.any():
+                continue
+            windows = windows[np.repeat(twice, n)]
+            doc, key, offset, first, n = (x[twice] for x in (doc, key, offset, first, n))
+            common_seed = Anchors.holds(sent.value.hot, key)
             if common_seed.any():  # one row for each window, sent by seed and window
                 take = np.where(common_seed, n, 1)
                 row = np.repeat(np.arange(len(n)), take)
@@ -259,12 +319,12 @@ def repeats(rows: DataFrame, length: int) -> DataFrame:
     return rows.repartition("key").sortWithinPartitions("key").mapInArrow(run, "doc_id long, text_hash long, start int, stop int")
 
 
-def repeated_spans(docs: DataFrame, length: int = 35, seed: int = SEED, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def repeated_spans(docs: DataFrame, length: int = 35, seed: int = SEED, text: str = "text", doc_id: str = "doc_id", hot: int = HOT) -> DataFrame:
     """length: at most 65,535 words.
 
     (doc_id, text_hash, spans array<struct<start,stop>>): maximal runs of words that repeated windows cover, per text with any."""
     own = _docs(docs, text, doc_id)
-    found = repeats(probes(own, hot_seeds(own, length, seed), length, seed), length)
+    found = repeats(probes(own, anchors(own, length, seed, hot), length, seed), length)
     # A document has at most one span for each of its words, whatever the corpus holds.
     return found.groupBy("doc_id", "text_hash").agg(F.array_sort(F.collect_list(F.struct("start", "stop"))).alias("spans"))
 
@@ -280,10 +340,10 @@ def covered(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
     return out
 
 
-def remove_repeats(docs: DataFrame, length: int = 35, seed: int = SEED, text: str = "text", doc_id: str = "doc_id") -> DataFrame:
+def remove_repeats(docs: DataFrame, length: int = 35, seed: int = SEED, text: str = "text", doc_id: str = "doc_id", hot: int = HOT) -> DataFrame:
     """(doc_id, n_words, n_removed, kept): kept is the remaining words, joined by blanks."""
     own = _docs(docs, text, doc_id)
-    spans = repeated_spans(docs, length, seed, text, doc_id).withColumnsRenamed({"doc_id": "d", "text_hash": "h"})
+    spans = repeated_spans(docs, length, seed, text, doc_id, hot).withColumnsRenamed({"doc_id": "d", "text_hash": "h"})
     both = own.join(spans, own["doc_id"].eqNullSafe(spans["d"]) & (own["text_hash"] == spans["h"]), "left").select("doc_id", "text", "spans")
     schema = pa.schema([("doc_id", pa.int64()), ("n_words", pa.int64()), ("n_removed", pa.int64()), ("kept", pa.string())])
 
