@@ -1,19 +1,21 @@
 """Quality classifier by positive-unlabelled learning.
 
-Trusted positives are labelled rows of quality 1, unlabelled text is a sample of
-all documents, and the class prior is estimated from the labelled rows. A small
-network minimises the non-negative unbiased risk: the positives' part of the
-unlabelled risk is subtracted, and where what is left falls below zero the step
-goes the other way. Platt scaling on labelled rows makes scores probabilities.
-
-Fitting uses at most FIT_ROWS positives, FIT_ROWS labelled rows for the prior
-and the scaling, and 2 * FIT_ROWS unlabelled rows, chosen by the least hashes
+Trusted positives are labelled rows of quality 1, unlabelled text is a sample of all documents. Rows of
+quality 0 are never used. The class prior is estimated from both: a network that tells positives from
+unlabelled text is fitted on one half, and on the other half the share of unlabelled text over a cut,
+divided by that of positives, is taken at the cut whose confidence bound is least. The classifier, a
+small network, minimises the non-negative unbiased risk: the positives' part of the unlabelled risk is
+subtracted, and where what is left falls below zero the step goes the other way. Its outputs become
+probabilities by the same risk under the logistic loss, which is convex in a slope and a shift.
+
+Fitting uses at most FIT_ROWS positives and 2 * FIT_ROWS unlabelled rows, chosen by the least hashes
 of the id; every document is scored. Rows whose crc32(id) mod 4 is HELD_OUT are
 never fitted on. Features come from the text alone.
 
-Null and empty texts have a score (of the features of no text). Repeated rows
-give repeated results; null ids are never fitted on, stay in the result and are
-not held out. Without positives all scores are 0. An empty table gives no rows.
+Null and empty texts have a score (of the features of no text); very long texts are read whole. Repeated
+rows give repeated results; null ids are never fitted on, stay in the result and are
+not held out. Without positives all scores are 0. An empty table gives no rows; other columns pass as
+they are or aren't looked at, whatever their names.
 """
 
 from __future__ import annotations
@@ -29,7 +31,7 @@ from pyspark.sql import functions as F
 from . import common
 
 FIT_ROWS, THRESHOLD, FOLDS, HELD_OUT = 3000, 0.7, 4, 2
-HIDDEN, STEPS, RATE, DECAY = 12, 400, 0.02, 1e-3
+HIDDEN, STEPS, RATE, DECAY = 12, 200, 0.02, 1e-2
 #: Classes of characters whose neighbours are counted.
 LOWER, UPPER, DIGIT, BLANK, LINE, POINT, MARK, OTHER = range(8)
 _CLASS = np.full(0x250, OTHER, np.uint8)
@@ -79,15 +81,13 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.raw(x) + self.shift, -30, 30)))
 
 
-def fit(positive: np.ndarray, unlabelled: np.ndarray, labelled: np.ndarray, labels: np.ndarray) -> Model:
-    """Adam on all rows at once; sigmoid loss, whose positive and negative sides add up to one."""
-    both = np.concatenate((positive, unlabelled)) if len(positive) else unlabelled
-    mean, scale = (both.mean(0), both.std(0) + 1e-3) if len(both) else (np.zeros(N_FEATURES), np.ones(N_FEATURES))
-    rng = np.random.default_rng(5)
+def _network(positive: np.ndarray, unlabelled: np.ndarray, prior: float | None, seed: int = 5) -> Model:
+    """Adam on all rows at once; sigmoid loss, whose positive and negative sides add up to one. Without a prior the network
+    tells positives from unlabelled rows, with one it minimises the non-negative unbiased risk."""
+    both = np.concatenate((positive, unlabelled))
+    mean, scale = both.mean(0), both.std(0) + 1e-3
+    rng = np.random.default_rng(seed)
     m = Model(mean, scale, rng.normal(0, 1 / np.sqrt(N_FEATURES), (N_FEATURES, HIDDEN)), np.zeros(HIDDEN), rng.normal(0, 1 / np.sqrt(HIDDEN), HIDDEN), 0.0)
-    if not len(positive) or not len(unlabelled):
-        return m
-    m.prior = float(np.clip(labels.mean(), 0.02, 0.98)) if len(labels) else 0.5
     norm = lambda x: np.clip((x - mean) / scale, -8, 8)
     xp, xu = norm(positive), norm(unlabelled)
     moment = [[np.zeros_like(p, dtype=float), np.zeros_like(p, dtype=float)] for p in (m.w1, m.b1, m.w2, np.zeros(1))]
@@ -95,12 +95,13 @@ def fit(positive: np.ndarray, unlabelled: np.ndarray, labelled: np.ndarray, labe
         hp, hu = np.tanh(xp @ m.w1 + m.b1), np.tanh(xu @ m.w1 + m.b1)
         sp, su = (1 / (1 + np.exp(-np.clip(h @ m.w2 + m.b2, -30, 30))) for h in (hp, hu))
         # Loss of calling a positive negative is its s, of calling it positive 1 - s.
-        negative = su.mean() - m.prior * sp.mean()
         dp, du = sp * (1 - sp) / len(sp), su * (1 - su) / len(su)
-        if negative >= 0:
-            gp, gu = -2 * m.prior * dp, du
+        if prior is None:
+            gp, gu = -dp, du
+        elif su.mean() - prior * sp.mean() >= 0:
+            gp, gu = -2 * prior * dp, du
         else:
-            gp, gu = m.prior * dp, -du
+            gp, gu = prior * dp, -du
         grads = [np.zeros_like(m.w1), np.zeros(HIDDEN), np.zeros(HIDDEN), np.zeros(1)]
         for x, h, g in ((xp, hp, gp), (xu, hu, gu)):
             back = np.outer(g, m.w2) * (1 - h * h)
@@ -116,22 +117,50 @@ def fit(positive: np.ndarray, unlabelled: np.ndarray, labelled: np.ndarray, labe
             mv[1][...] = 0.999 * mv[1] + 0.001 * g * g
             moves.append(RATE * (mv[0] / (1 - 0.9**step)) / (np.sqrt(mv[1] / (1 - 0.999**step)) + 1e-8))
         m.w1, m.b1, m.w2, m.b2 = m.w1 - moves[0], m.b1 - moves[1], m.w2 - moves[2], m.b2 - float(moves[3][0])
-    if len(set(labels.tolist())) > 1:
-        m.slope, m.shift = _platt(m.raw(labelled), labels)
     return m
 
 
-def _platt(raw: np.ndarray, y: np.ndarray) -> tuple[float, float]:
-    """Newton steps for the logistic fit of y on raw, with Platt's targets and a small ridge."""
-    n1, n0 = y.sum(), len(y) - y.sum()
-    t = np.where(y > 0, (n1 + 1) / (n1 + 2), 1 / (n0 + 2))
-    x = np.stack((raw, np.ones(len(raw))), 1)
+#: Chance that the bound on the prior's error is wrong.
+DOUBT = 0.1
+
+
+def estimate_prior(positive: np.ndarray, unlabelled: np.ndarray) -> float:
+    """Share of positives among the unlabelled rows, from positives and unlabelled rows alone: the mean over both halves."""
+    found = []
+    for k in (0, 1):
+        net = _network(positive[k::2], unlabelled[k::2], None)
+        sp, su = np.sort(net.raw(positive[1 - k :: 2])), np.sort(net.raw(unlabelled[1 - k :: 2]))
+        cuts = np.unique(sp)
+        p, u = (1 - np.searchsorted(s, cuts) / len(s) for s in (sp, su))
+        doubt = sum(np.sqrt(np.log(4 / DOUBT) / (2 * len(s))) for s in (sp, su))
+        at = int(np.argmin((u + doubt) / p))
+        found.append(u[at] / p[at])
+    return float(np.clip(np.mean(found), 0.02, 0.98))
+
+
+def fit(positive: np.ndarray, unlabelled: np.ndarray) -> Model:
+    """The model of trusted positives and unlabelled rows; with fewer than four of either, one that scores all 0."""
+    if min(len(positive), len(unlabelled)) < 4:
+        return Model(np.zeros(N_FEATURES), np.ones(N_FEATURES), np.zeros((N_FEATURES, HIDDEN)), np.zeros(HIDDEN), np.zeros(HIDDEN), 0.0)
+    prior = estimate_prior(positive, unlabelled)
+    m = _network(positive, unlabelled, prior)
+    m.prior = prior
+    m.slope, m.shift = _scaled(m.raw(positive), m.raw(unlabelled), prior)
+    return m
+
+
+def _scaled(positive: np.ndarray, unlabelled: np.ndarray, prior: float) -> tuple[float, float]:
+    """Newton steps for slope and shift under the unbiased logistic risk. The loss of a positive less that of a negative is
+    linear, so the risk is mean(log(1 + exp(z))) of unlabelled less prior * mean(z) of positive outputs; a small ridge."""
+    pull = prior * np.array([positive.mean(), 1.0])
+    x = np.stack((unlabelled, np.ones(len(unlabelled))), 1)
+    ridge = np.array([1e-3, 1e-6])
     w = np.zeros(2)
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ w, -30, 30)))
-        h = (x * (p * (1 - p))[:, None]).T @ x + np.diag([1e-3, 1e-6])
-        move = np.linalg.solve(h, x.T @ (t - p) - np.array([1e-3, 1e-6]) * w)
-        w += move
+        h = (x * (p * (1 - p))[:, None]).T @ x / len(x) + np.diag(ridge)
+        move = np.linalg.solve(h, pull - x.T @ p / len(x) - ridge * w)
+        w += np.clip(move, -1, 1)
         if np.abs(move).max() < 1e-9:
             break
     return float(w[0]), float(w[1])
@@ -142,18 +171,16 @@ def fold(doc_id: Column) -> Column:
 
 
 def train(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str = "doc_id", rows: int = FIT_ROWS) -> Model:
-    """Chosen ids are at most 4 * rows and go to every task; features of chosen texts come back."""
+    """Chosen ids are at most 3 * rows and go to every task; features of chosen texts come back."""
     own = common.plain(docs, doc_id, text).toDF("doc_id", "text")
     rank = F.xxhash64("doc_id", F.lit("fit"))
-    free = lambda df: df.where(F.col("doc_id").isNotNull() & (fold(F.col("doc_id")) != HELD_OUT))
-    known = free(common.plain(labels, "doc_id", "quality").where("quality IS NOT NULL"))
+    free = lambda df: df.where(F.col("doc_id").isNotNull() & (fold(F.col("doc_id")) != HELD_OUT)).select("doc_id").distinct()
     least = lambda df, n: df.orderBy(rank, "doc_id").limit(n)
-    positive = least(known.where("quality = 1").select("doc_id").distinct(), rows).withColumn("role", F.lit("p"))
-    judged = least(known.groupBy("doc_id").agg(F.max("quality").alias("quality")), rows).select("doc_id", F.concat(F.lit("l"), F.col("quality").cast("string")).alias("role"))
-    unlabelled = least(free(own.select("doc_id")).distinct(), 2 * rows).withColumn("role", F.lit("u"))
-    chosen = positive.unionByName(judged).unionByName(unlabelled).groupBy("doc_id").agg(F.concat_ws(",", F.array_sort(F.collect_set("role"))).alias("roles"))
+    positive = least(free(common.plain(labels, "doc_id", "quality").where("quality = 1")), rows).withColumn("role", F.lit("p"))
+    unlabelled = least(free(own), 2 * rows).withColumn("role", F.lit("u"))
+    chosen = positive.unionByName(unlabelled).groupBy("doc_id").agg(F.concat_ws(",", F.array_sort(F.collect_set("role"))).alias("roles"))
     spark = docs.sparkSession
-    picked = spark.createDataFrame(chosen.toArrow().to_pandas(), "doc_id long, roles string")  # at most 4 * rows short rows
+    picked = spark.createDataFrame(chosen.toArrow().to_pandas(), "doc_id long, roles string")  # at most 3 * rows short rows
 
     def run(batch: pa.RecordBatch) -> pa.RecordBatch:
         x = [features(t).tolist() for t in common.strings(batch.column(1))]
@@ -164,9 +191,7 @@ def train(docs: DataFrame, labels: DataFrame, text: str = "text", doc_id: str =
     order = np.lexsort((*x.T[:3], found["doc_id"].to_numpy())) if len(x) else np.zeros(0, int)
     x, roles = x[order].astype(np.float64), found["roles"].to_numpy()[order]
     has = lambda r: np.array([r in s.split(",") for s in roles], bool)
-    good, bad = has("l1"), has("l0")
-    known_rows = good | bad
-    return fit(x[has("p")], x[has("u")], x[known_rows], good[known_rows].astype(float))
+    return fit(x[has("p")], x[has("u")])
 
 
 def score(docs: DataFrame, model: Model, text: str = "text", doc_id: str = "doc_id", threshold: float = THRESHOLD) -> DataFrame:
