@@ -221,6 +221,7 @@ class Shared:
     def __init__(self, spark: SparkSession, path: str, pattern: str) -> None:
         ranks = read_ranks(path)
         self.name = hashlib.sha256(repr((sorted(ranks.items()), pattern)).encode()).hexdigest()
+        self.n_ids = max(ranks.values(), default=-1) + 1
         self.sent, self.pattern = spark.sparkContext.broadcast(ranks), pattern
 
     def codec(self) -> Codec:

@@ -6,7 +6,7 @@ import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, similar, simhash, substrings, token_counts, urls
+from spanlex.llm import bpe, common, decontaminate, perplexity, pii, quality, secrets, similar, simhash, substrings, token_counts, urls
 
 from .test_similar import brute_force
 
@@ -25,6 +25,7 @@ OPS = {
     "classifier": lambda d: quality.score(d, quality.train(d, d.sparkSession.createDataFrame([(1, 1)], "doc_id long, quality int"))),
     "encode": bpe.encode,
     "bpe": bpe.round_trip,
+    "tokens": lambda d: token_counts.document_counts(d, common.new_path(d.sparkSession, "flat")),
 }
 #: Names that operators use inside, as columns of the documents.
 CLASHES = ("fp", "key", "root", "least", "component_id", "spans", "d", "h", "text_hash", "_gone", "_twice", "score", "ids", "roles", "lang", "kept", "n")
@@ -45,7 +46,7 @@ def test_clashing_columns_and_nulls(spark, name):
 
 def test_urls_and_tokens_of_nothing(spark):
     assert urls.judge(spark.createDataFrame([], "page_id long, url string")).count() == 0
-    assert token_counts.count_tokens(spark.createDataFrame([], "file long, block long, data binary"), 9).count() == 0
+    assert token_counts.count_tokens(spark.createDataFrame([], "file string, block long, data binary")).count() == 0
 
 
 def test_ties_and_repeats_in_ids(spark):

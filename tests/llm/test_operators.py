@@ -1,3 +1,4 @@
+import hashlib
 import re
 import zlib
 
@@ -5,7 +6,7 @@ import numpy as np
 import pytest
 import xxhash
 
-from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, simhash, substrings, token_counts, trigrams, urls
+from spanlex.llm import bpe, decontaminate, perplexity, pii, quality, secrets, simhash, substrings, trigrams, urls
 
 from .test_similar import Forest
 
@@ -105,23 +106,18 @@ def test_urls(spark):
     assert rows[2][1:3] == ("", "") and rows[4][3:] == ("org/es/", "block") and [r[4] for r in rows[5:]] == ["block", "allow"]
 
 
-def test_token_files(spark, tmp_path):
-    data = np.array([1, 2, 9, 9, 3, 4, 5, 9, 6], "<u2").tobytes()
-    rows = [(0, k, data[2 * a : 2 * b]) for k, (a, b) in enumerate([(0, 2), (2, 3), (3, 6), (6, 9)])] + [(1, 0, b"")]
-    got = token_counts.count_tokens(spark.createDataFrame(rows, "file long, block long, data binary"), 9).collect()
-    assert sorted((r.ordinal, r.n_tokens) for r in got) == [(0, 2), (1, 0), (2, 3), (3, 1)]
-
-
-@pytest.mark.parametrize("hot", [(32, 64), (1, 2)])
+@pytest.mark.parametrize("hot", [substrings.HOT, 2])
 def test_repeats(spark, odd, hot):
     rows = odd.where("doc_id IS NOT NULL").dropDuplicates(["doc_id"])
     rows = rows.unionByName(spark.createDataFrame([(20 + i, " ".join(f"w{(i * 7 + j) % 90}" for j in range(120)), "en", None, 0, "k") for i in range(9)], DOCS + ", KEY string"))
-    kept, substrings.hot_seeds.__defaults__ = substrings.hot_seeds.__defaults__, hot
-    try:
-        got = {r.doc_id: (r.n_words, r.n_removed) for r in substrings.remove_repeats(rows).collect()}
-    finally:
-        substrings.hot_seeds.__defaults__ = kept
-    assert got == {d: x[:2] for d, x in substrings.brute_force({r.doc_id: r.text for r in rows.collect()}).items()}
+    got = {r.doc_id: (r.n_words, r.n_removed, hashlib.sha256(r.kept.encode()).hexdigest()) for r in substrings.remove_repeats(rows, hot=hot).collect()}
+    assert got == substrings.brute_force({r.doc_id: r.text for r in rows.collect()})
+
+
+def test_substring_query_as_brute_force(spark):
+    d = "/root/testdata/sf0.01"
+    got = {r.doc_id: (r.n_words, r.n_removed, r.kept_sha256) for r in substrings.op7_substrings(spark, d).collect()}
+    assert got == substrings.brute_force({r.doc_id: r.text for r in spark.read.parquet(f"{d}/documents.parquet").collect()})
 
 
 def test_leaks(spark, odd):
@@ -142,6 +138,22 @@ def test_classifier_held_out(spark):
     assert sum(a == b for a, b in held) / len(held) > 0.95
 
 
+def test_prior_without_negatives():
+    rng = np.random.default_rng(2)
+    good = lambda n: np.abs(rng.normal(0, 1, (n, quality.N_FEATURES)))
+    for share in (0.3, 0.6, 0.9):
+        unlabelled = np.concatenate((good(int(4000 * share)), good(4000 - int(4000 * share)) + 1.5))
+        model = quality.fit(good(1500), unlabelled)
+        assert abs(model.prior - share) < 0.06
+        assert abs(model.score(good(1000)).mean() - 1) < 0.1 and model.score(good(1000) + 1.5).mean() < 0.1
+
+
+def test_labels_of_quality_0_are_not_used(spark):
+    docs, labels = (spark.read.parquet(f"/root/testdata/sf0.001/{n}.parquet") for n in ("documents", "labels"))
+    one, two = quality.train(docs, labels), quality.train(docs, labels.where("quality = 1"))
+    assert np.array_equal(one.w1, two.w1) and (one.prior, one.slope, one.shift) == (two.prior, two.slope, two.shift)
+
+
 def test_classifier_edges(spark, odd):
     labels = spark.createDataFrame([(3, 1, 0), (6, 0, 0), (None, 1, 0)], "doc_id long, quality int, toxic int")
     assert quality.score(odd, quality.train(odd, labels)).count() == 9
