@@ -7,9 +7,6 @@ from pyspark.sql import functions as F
 
 from ..functions.bounds import Bounds
 
-NEVER = 1 << 30
-
-
 def enumerate_windows(docs: DataFrame, low: int, high: int) -> DataFrame:
     """(doc_id, tokens, p, l) of every window of low to high tokens."""
     n = F.size("tokens")
@@ -18,51 +15,60 @@ def enumerate_windows(docs: DataFrame, low: int, high: int) -> DataFrame:
 
 
 def ranked(docs: DataFrame, order: DataFrame) -> DataFrame:
-    """(doc_id, tokens, valid): valid holds per place the rank, or 0 for tokens that no form holds."""
-    rows = docs.select("doc_id", F.posexplode("tokens").alias("pos", "token"))
-    marked = rows.join(order.select("token", "rank"), "token", "left")
-    w = marked.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", F.coalesce("rank", F.lit(0)).alias("r")))).alias("v"))
-    return docs.join(w.select("doc_id", F.transform("v", lambda x: x["r"]).alias("valid")), "doc_id")
+    """(doc_id, tokens, valid): valid holds per place the rank, or for tokens that no form holds a number below zero that is their own.
+
+    Distinct tokens meet the order, so its rows go to a document once for each of its different tokens.
+    """
+    own = docs.select("doc_id", F.explode(F.array_distinct("tokens")).alias("token"))
+    known = own.join(order.select("token", "rank"), "token")
+    of = known.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("token", F.col("rank").cast("long")))).alias("m"))
+    unknown = lambda t: -1 - F.shiftrightunsigned(F.xxhash64(t), 2)
+    return docs.join(of, "doc_id").select("doc_id", "tokens", F.transform("tokens", lambda t: F.coalesce(F.col("m")[t], unknown(t))).alias("valid"))
 
 
-def window_prefixes(docs: DataFrame, order: DataFrame, low: int, high: int, bounds: Bounds) -> DataFrame:
-    """(doc_id, p, l, rank) of the distinct valid tokens in the prefix of each window that can be similar to anything."""
-    rank = ranked(docs, order).select("doc_id", "tokens", "valid")
+def window_prefixes(docs: DataFrame, order: DataFrame, low: int, high: int, bounds: Bounds, semantics: str = "bag") -> DataFrame:
+    """(doc_id, p, l, size, rank) of the distinct valid tokens in the prefix of each window that can be similar to anything."""
+    rank = ranked(docs, order).select("doc_id", "valid")
     n = F.size("valid")
     at = rank.where(n >= low).select("doc_id", "valid", F.explode(F.sequence(F.lit(0), n - low)).alias("p"))
     w = at.select("doc_id", "valid", "p", F.explode(F.sequence(F.lit(low), F.least(F.lit(high), n - F.col("p")))).alias("l"))
-    own = F.array_sort(F.filter(F.slice("valid", F.col("p") + 1, F.col("l")), lambda r: r > 0))
-    need = bounds.column("need", F.col("l"), high)
-    front = w.select("doc_id", "p", "l", own.alias("own"), need.alias("need")).where(F.size("own") >= F.col("need"))
-    return front.select("doc_id", "p", "l", F.explode(F.array_distinct(F.slice("own", F.lit(1), F.size("own") - F.col("need") + 1))).alias("rank"))
+    span = F.slice("valid", F.col("p") + 1, F.col("l"))
+    span = F.array_distinct(span) if semantics == "set" else span
+    sized = w.select("doc_id", "p", "l", span.alias("span")).withColumn("size", F.size("span"))
+    own = F.array_sort(F.filter("span", lambda r: r > 0))
+    need = bounds.column("need", F.col("size"), high)
+    front = sized.select("doc_id", "p", "l", "size", own.alias("own"), need.alias("need")).where(F.size("own") >= F.col("need"))
+    return front.select("doc_id", "p", "l", "size", F.explode(F.array_distinct(F.slice("own", F.lit(1), F.size("own") - F.col("need") + 1)).cast("array<int>")).alias("rank"))
 
 
 def reachable(postings: DataFrame, order: DataFrame, low: int, high: int, bounds: Bounds, longest: int, limit: int | None = None) -> DataFrame:
-    """(rank, l, entity_id): clustered postings within their prefix, with the window lengths they fit written out, so that length is a key and not a range."""
+    """(rank, size, entity_id): clustered postings within their prefix, with the window sizes they fit written out, so that size is a key and not a range."""
     n = F.col("n")
     inside = postings.where(F.col("min_pos") <= bounds.column("prefix_len", n, longest))
-    lengths = F.sequence(F.greatest(bounds.column("min_size", n, longest, None), F.lit(low)), F.least(bounds.column("max_size", n, longest, limit), F.lit(high)))
-    fits = F.greatest(bounds.column("min_size", n, longest, None), F.lit(low)) <= F.least(bounds.column("max_size", n, longest, limit), F.lit(high))
-    return inside.where(fits).select("token", "entity_id", F.explode(lengths).alias("l")).join(order.select("token", "rank"), "token").select("rank", "l", "entity_id").distinct()
+    a = F.greatest(bounds.column("min_size", n, longest, None), F.lit(low))
+    b = F.least(bounds.column("max_size", n, longest, limit), F.lit(high))
+    return inside.where(a <= b).select("token", "entity_id", F.explode(F.sequence(a, b)).alias("size")).join(order.select("token", "rank"), "token").select("rank", "size", "entity_id").distinct()
 
 
-def generate(docs: DataFrame, derived: DataFrame, order: DataFrame, postings: DataFrame, bounds: Bounds, low: int, high: int, longest: int, strategy: str = "deferred", limit: int | None = None) -> DataFrame:
+def generate(docs: DataFrame, order: DataFrame, postings: DataFrame, bounds: Bounds, low: int, high: int, longest: int, strategy: str = "deferred", limit: int | None = None, semantics: str = "bag") -> DataFrame:
     """(doc_id, p, l, entity_id) by joins. enumerate reads plain postings and filters after the join; clustered joins on token
-    and length; deferred first gathers each document's windows by token and length, so a list is met once per document."""
-    fronts = window_prefixes(docs, order, low, high, bounds)
+    and size; incremental first gathers the windows of a place, deferred those of a document, by token and size, so that a
+    list is met once for each of them."""
+    fronts = window_prefixes(docs, order, low, high, bounds, semantics)
     if strategy == "enumerate":
         flat = postings.select("token", "n", "entity_id", F.explode("entries").alias("e")).select("token", "n", "entity_id", "e.pos").join(order.select("token", "rank"), "token")
         met = fronts.join(flat, "rank")
         n = F.col("n")
-        kept = met.where((F.col("pos") <= bounds.column("prefix_len", n, longest)) & F.col("l").between(bounds.column("min_size", n, longest, None), bounds.column("max_size", n, longest, limit)))
+        kept = met.where((F.col("pos") <= bounds.column("prefix_len", n, longest)) & F.col("size").between(bounds.column("min_size", n, longest, None), bounds.column("max_size", n, longest, limit)))
         return kept.select("doc_id", "p", "l", "entity_id").distinct()
     lists = reachable(postings, order, low, high, bounds, longest, limit)
     if strategy == "clustered":
-        return fronts.join(lists, ["rank", "l"]).select("doc_id", "p", "l", "entity_id").distinct()
-    if strategy == "deferred":
-        gathered = substring_postings(fronts)
-        return gathered.join(lists, ["rank", "l"]).select("doc_id", F.explode("starts").alias("p"), "l", "entity_id").distinct()
-    raise ValueError(f"no relational form of {strategy}; the kernel has one")
+        return fronts.join(lists, ["rank", "size"]).select("doc_id", "p", "l", "entity_id").distinct()
+    if strategy not in ("incremental", "deferred"):
+        raise ValueError(f"no strategy {strategy}")
+    owner = ["doc_id", "p"] if strategy == "incremental" else ["doc_id"]
+    gathered = fronts.groupBy(*owner, "rank", "size").agg(F.collect_set(F.struct("p", "l")).alias("windows"))  # windows of a document at most
+    return gathered.join(lists, ["rank", "size"]).select("doc_id", F.explode("windows").alias("w"), "entity_id").select("doc_id", "w.p", "w.l", "entity_id").distinct()
 
 
 def substring_postings(fronts: DataFrame) -> DataFrame:

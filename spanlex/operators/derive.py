@@ -5,9 +5,42 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import cut
+
 FORMS = "array<struct<tokens:array<string>,applied:array<bigint>>>"
 
 
+def _numbered(rows: DataFrame, max_derived: int) -> DataFrame:
+    """(entity_id, derived_id, tokens, n, applied) of rows (entity_id, tokens, applied): equal sequences of an entity are one, that of the fewest rules."""
+    one = rows.groupBy("entity_id", "tokens").agg(F.min(F.struct(F.size("applied").alias("k"), "applied")).alias("a"))
+    place = Window.partitionBy("entity_id").orderBy("tokens")
+    return one.select("entity_id", (F.col("entity_id") * max_derived + F.row_number().over(place) - 1).alias("derived_id"), "tokens", F.size("tokens").alias("n"), F.col("a.applied").alias("applied"))
+
+
+def derive_all(entities: DataFrame, sites: DataFrame, max_derived: int = 4096, on_overflow: str = "error") -> DataFrame:
+    """The same as derive_dictionary over every combination of disjoint sites, of which there may be exponentially many.
+
+    A form is built from the left: it carries the end of its last rewritten span, and a site takes on only the forms that end before it.
+    """
+    part = "struct<at:int,tokens:array<string>,applied:array<bigint>>"
+    both = entities.where("size(tokens) > 0").select("entity_id", "tokens").join(sites.groupBy("entity_id").agg(F.array_sort(F.collect_list(F.struct("start", "stop", "alternatives"))).alias("sites")), "entity_id", "left")
+    begin = F.array(F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("tokens"), F.array().cast("array<bigint>").alias("applied"))).cast(f"array<{part}>")
+
+    def step(forms, s):  # noqa: ANN001, ANN202
+        fits = F.filter(forms, lambda f: f["at"] <= s["start"])
+        gap = lambda f: F.slice("tokens", f["at"] + 1, s["start"] - f["at"])
+        more = F.flatten(F.transform(fits, lambda f: F.transform(s["alternatives"], lambda a: F.struct(s["stop"].alias("at"), F.concat(f["tokens"], gap(f), a["replacement"]).alias("tokens"), F.concat(f["applied"], F.array(a["rule_id"])).alias("applied")))))
+        every = F.concat(forms, more.cast(f"array<{part}>"))
+        if on_overflow == "truncate":
+            return F.slice(every, 1, max_derived)
+        return F.when(F.size(every) <= max_derived, every).otherwise(F.raise_error(F.lit(f"an entity has more than {max_derived} derived forms")).cast(f"array<{part}>"))
+
+    empty = F.array().cast("array<struct<start:int,stop:int,alternatives:array<struct<rule_id:bigint,direction:string,replacement:array<string>>>>>")
+    done = F.aggregate(F.coalesce("sites", empty), begin, step)
+    rows = both.select("entity_id", "tokens", F.explode(done).alias("f")).select("entity_id", F.concat("f.tokens", F.slice("tokens", F.col("f.at") + 1, F.size("tokens"))).alias("tokens"), "f.applied")
+    return _numbered(rows, max_derived)
+
+
 def derive_dictionary(entities: DataFrame, chosen: DataFrame, max_derived: int = 4096, on_overflow: str = "error") -> DataFrame:
     """(entity_id, derived_id, tokens, n, applied): per entity the product over its chosen sites of keeping the span and
     each alternative; the original is always among them; equal sequences of an entity are one.
@@ -31,22 +64,21 @@ def derive_dictionary(entities: DataFrame, chosen: DataFrame, max_derived: int =
 
     done = F.aggregate(F.coalesce("sites", F.array().cast(chosen.schema["sites"].dataType.simpleString())), start, step, lambda acc: F.transform(acc["forms"], lambda f: F.struct(F.concat(f["tokens"], F.slice("tokens", acc["at"] + 1, F.size("tokens"))).alias("tokens"), f["applied"].alias("applied"))))
     rows = both.select("entity_id", F.explode(done).alias("f")).select("entity_id", "f.tokens", "f.applied")
-    one = rows.groupBy("entity_id", "tokens").agg(F.min(F.struct(F.size("applied").alias("k"), "applied")).alias("a"))
-    place = Window.partitionBy("entity_id").orderBy("tokens")
-    return one.select("entity_id", (F.col("entity_id") * max_derived + F.row_number().over(place) - 1).alias("derived_id"), "tokens", F.size("tokens").alias("n"), F.col("a.applied").alias("applied"))
+    return _numbered(rows, max_derived)
 
 
 def token_order(derived: DataFrame) -> DataFrame:
     """(token, freq, rank): rank 1 is the rarest token of the derived dictionary, ties by the token.
 
-    Ranks are offsets of (frequency, first characters) groups plus places within a group, so no task sorts the whole vocabulary.
+    Rows are dealt out by ranges of (frequency, token), sampled from the data, and sorted there; the size of each range
+    tells where its ranks start. No task sorts more than its range, however many tokens share a frequency or a prefix.
     """
-    freq = derived.select(F.explode("tokens").alias("token")).groupBy("token").agg(F.count("*").alias("freq")).withColumn("head", F.substring("token", 1, 2))
-    groups = freq.groupBy("freq", "head").agg(F.count("*").alias("k"))
-    before = Window.orderBy("freq", "head").rowsBetween(Window.unboundedPreceding, -1)
-    offsets = groups.select("freq", "head", F.coalesce(F.sum("k").over(before), F.lit(0)).alias("offset"))
-    place = F.row_number().over(Window.partitionBy("freq", "head").orderBy("token"))
-    return freq.join(offsets, ["freq", "head"]).select("token", "freq", (F.col("offset") + place).cast("int").alias("rank"))
+    freq = derived.select(F.explode("tokens").alias("token")).groupBy("token").agg(F.count("*").alias("freq"))
+    ranged = cut(freq.repartitionByRange("freq", "token").withColumn("range", F.spark_partition_id()))
+    before = Window.orderBy("range").rowsBetween(Window.unboundedPreceding, -1)  # a row for each range
+    offsets = ranged.groupBy("range").agg(F.count("*").alias("k")).select("range", F.coalesce(F.sum("k").over(before), F.lit(0)).alias("offset"))
+    place = F.row_number().over(Window.partitionBy("range").orderBy("freq", "token"))
+    return ranged.join(F.broadcast(offsets), "range").select("token", "freq", (F.col("offset") + place).cast("int").alias("rank"))
 
 
 def mark_valid(tokens: DataFrame, order: DataFrame) -> DataFrame:

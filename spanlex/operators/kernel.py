@@ -1,224 +1,487 @@
-"""One pass over documents with the index in memory: candidates and verified mentions per document, in Arrow batches."""
+"""One pass over documents with the index in memory: candidates and verified mentions of a batch of documents, as arrays.
+
+Tokens are known by the 64-bit hash that Spark's xxhash64 gives them; tokens of the dictionary that share a hash are refused
+when the index is made. Index, windows, prefixes, candidates and scores are flat arrays; there is no step per window or token.
+"""
 
 from __future__ import annotations
 
-from bisect import bisect_left, insort
-from collections import defaultdict
-from collections.abc import Iterator
-from dataclasses import dataclass, field
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, fields
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..functions.bounds import Bounds, window_range
-from .prefix import overlap
+from ..session import ship
 
 MENTION = "doc_id long, p int, l int, entity_id long, derived_id long, overlap int, union_size int, score double"
 CANDIDATE = "doc_id long, p int, l int, entity_id long"
 STRATEGIES = ("enumerate", "clustered", "incremental", "deferred")
-#: Bytes of dictionary text that go to every task; above it, extraction joins by shuffle.
+#: Bytes of arrays that go to every task; above them, extraction joins by shuffle.
 BROADCAST_BYTES = 256 << 20
+#: Array bytes of an index for each byte of its text, at most about; what is decided before the index is made goes by this.
+BYTES_PER_TEXT = 5
+#: Tokens of a batch, and rows that a step expands to at once, about.
+BATCH_TOKENS, MOST_ROWS = 1 << 16, 1 << 21
+#: Copies of a token that a form or window tells apart.
+_COPIES = 1 << 16
+_NONE = np.iinfo(np.int32).max
+
+
+def _starts(counts: np.ndarray) -> np.ndarray:
+    return np.concatenate(([0], np.cumsum(counts)))
+
+
+def _spread(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For runs of these lengths: the run of each element and its place in the run."""
+    run = np.repeat(np.arange(len(counts)), counts)
+    return run, np.arange(len(run)) - np.repeat(np.cumsum(counts) - counts, counts)
+
+
+def _parts(counts: np.ndarray) -> Iterator[slice]:
+    """Slices of runs that have about MOST_ROWS elements together."""
+    ends, at = np.cumsum(counts), 0
+    while at < len(counts):
+        stop = max(at + 1, int(np.searchsorted(ends, (ends[at - 1] if at else 0) + MOST_ROWS, "right")))
+        yield slice(at, stop)
+        at = stop
+
+
+def _edges(*sorted_columns: np.ndarray) -> np.ndarray:
+    """Places where a run of equal rows of sorted columns starts."""
+    change = np.ones(len(sorted_columns[0]), bool)
+    if len(change):
+        change[1:] = np.logical_or.reduce([c[1:] != c[:-1] for c in sorted_columns])
+    return np.flatnonzero(change)
+
+
+def _copies(rows: np.ndarray) -> np.ndarray:
+    """rows of ranks with each later copy of a rank told apart from the first."""
+    out = rows.astype(np.int64) * _COPIES
+    for j in range(1, rows.shape[1]):
+        out[:, j] += (rows[:, :j] == rows[:, j, None]).sum(1)
+    return out
 
 
 @dataclass
 class MemoryIndex:
-    """ranks: token to rank; groups: rank to length to [(origin, least place, [(place, form)])]; entries: how many of the latter a
-    group holds; forms: origin to its sorted rank lists."""
+    """Flat arrays. Tokens: sorted hashes with their rank, from 1 for the rarest. Forms stand by origin, `forms_of` says where an
+    origin's begin, `spans` where the tokens of a form begin. Postings stand by rank and length: plain ones (length, place, origin),
+    and clustered ones (length, origin, least place, number of plain ones)."""
 
-    ranks: dict[str, int]
-    groups: dict[int, dict[int, list[tuple[int, int, list[tuple[int, int]]]]]]
-    forms: dict[int, list[tuple[int, int, list[int]]]]
-    lengths: tuple[int, int]
-    entries: dict[int, dict[int, int]] = field(default_factory=dict)
+    hashes: np.ndarray
+    ranks: np.ndarray
+    entities: np.ndarray
+    forms_of: np.ndarray
+    form_ids: np.ndarray
+    spans: np.ndarray
+    tokens: np.ndarray
+    plain_at: np.ndarray
+    plain_n: np.ndarray
+    plain_place: np.ndarray
+    plain_entity: np.ndarray
+    list_at: np.ndarray
+    list_n: np.ndarray
+    list_entity: np.ndarray
+    list_least: np.ndarray
+    list_entries: np.ndarray
+    semantics: str = "bag"
+
+    @property
+    def nbytes(self) -> int:
+        return sum(v.nbytes for f in fields(self) if isinstance(v := getattr(self, f.name), np.ndarray))
+
+    @property
+    def lengths(self) -> tuple[int, int]:
+        n = np.diff(self.spans)
+        return (int(n.min()), int(n.max())) if len(n) else (0, 0)
 
     @classmethod
-    def of(cls, derived: list[tuple[int, int, list[str]]], semantics: str = "bag") -> MemoryIndex:
-        """From rows (entity_id, derived_id, tokens)."""
-        freq: dict[str, int] = defaultdict(int)
-        for *_, tokens in derived:
-            for t in tokens:
-                freq[t] += 1
-        ranks = {t: k for k, t in enumerate(sorted(freq, key=lambda t: (freq[t], t)), 1)}
-        raw: dict = defaultdict(lambda: defaultdict(lambda: defaultdict(list)))
-        forms: dict = defaultdict(list)
-        for entity, form, tokens in sorted(derived, key=lambda r: (r[0], r[1])):
-            own = sorted({ranks[t] for t in tokens} if semantics == "set" else [ranks[t] for t in tokens])
-            forms[entity].append((form, len(own), own))
-            for place, r in enumerate(own, 1):
-                if place == 1 or own[place - 2] != r:
-                    raw[r][len(own)][entity].append((place, form))
-        groups = {r: {n: [(e, min(x)[0], sorted(x)) for e, x in sorted(by.items())] for n, by in sizes.items()} for r, sizes in raw.items()}
-        sizes = [n for f in forms.values() for _, n, _ in f]
-        entries = {r: {n: sum(len(x) for *_, x in origins) for n, origins in by.items()} for r, by in groups.items()}
-        return cls(ranks, groups, dict(forms), (min(sizes, default=0), max(sizes, default=0)), entries)
+    def of(cls, entity_ids: np.ndarray, form_ids: np.ndarray, offsets: np.ndarray, tokens: pa.StringArray, hashes: np.ndarray, semantics: str = "bag") -> MemoryIndex:
+        """From forms: their origins and ids, where the tokens of each begin, and all tokens with their hashes."""
+        order = np.lexsort((form_ids, entity_ids))
+        run, step = _spread(np.diff(offsets)[order])
+        flat = offsets[:-1][order][run] + step
+        coded = tokens.dictionary_encode()
+        code = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64)
+        known = len(coded.dictionary)
+        by_code = np.zeros(known, np.int64)
+        by_code[code] = hashes
+        if len(np.unique(by_code)) < known:
+            raise ValueError("two tokens of the dictionary have the same 64-bit hash")
+        rank_of = np.zeros(known, np.int32)
+        freq = pa.array(np.bincount(code, minlength=known))
+        rank_of[pc.sort_indices(pa.table({"f": freq, "t": coded.dictionary}), [("f", "ascending"), ("t", "ascending")]).to_numpy()] = np.arange(1, known + 1, dtype=np.int32)
+        rank = rank_of[code][flat]
+        by_form = np.lexsort((rank, run))
+        rank, run = rank[by_form], run[by_form]
+        first = np.zeros(len(rank), bool)
+        first[_edges(run, rank)] = True
+        if semantics == "set":
+            rank, run, first = rank[first], run[first], first[first]
+        n = np.bincount(run, minlength=len(order))
+        spans = _starts(n)
+        entities, forms_of = np.unique(entity_ids[order], return_index=True)
+        entity = np.searchsorted(entities, entity_ids[order])[run]
+        place = np.arange(len(run)) - spans[run] + 1
+        size = n[run]
+        rows = np.flatnonzero(first)
+        rows = rows[np.lexsort((place[rows], entity[rows], size[rows], rank[rows]))]
+        r, s, e, q = rank[rows], size[rows], entity[rows], place[rows]
+        at = _edges(r, s, e)
+        by_hash = np.argsort(by_code)
+        where = np.arange(known + 2)
+        small = lambda x: x.astype(np.int32)
+        return cls(
+            by_code[by_hash], rank_of[by_hash], entities, np.append(forms_of, len(order)), form_ids[order], spans, small(rank),
+            np.searchsorted(r, where), s.astype(np.uint16), q.astype(np.uint16), small(e),
+            np.searchsorted(r[at], where), s[at].astype(np.uint16), small(e[at]), q[at].astype(np.uint16), small(np.diff(np.append(at, len(r)))), semantics,
+        )
+
+    def ranked(self, hashes: np.ndarray) -> np.ndarray:
+        """Rank of each token, 0 for those that no form holds."""
+        if not len(self.hashes):
+            return np.zeros(len(hashes), np.int32)
+        at = np.minimum(np.searchsorted(self.hashes, hashes), len(self.hashes) - 1)
+        return np.where(self.hashes[at] == hashes, self.ranks[at], 0).astype(np.int32)
+
+
+@dataclass
+class Windows:
+    """Of the windows that hold enough valid tokens to be similar to anything: place, length, size and, one row for each distinct
+    valid token of a window's prefix, the number of the window and the rank."""
+
+    p: np.ndarray
+    l: np.ndarray
+    size: np.ndarray
+    row: np.ndarray
+    rank: np.ndarray
+
+
+class Batch:
+    """Documents as one sequence of ranks; `end` is where the document of a place ends, `before` where its token stood last."""
+
+    def __init__(self, index: MemoryIndex, hashes: np.ndarray, offsets: np.ndarray) -> None:
+        n = np.diff(offsets)
+        self.offsets, self.rank = offsets, index.ranked(hashes)
+        self.doc, _ = _spread(n)
+        self.end = np.repeat(offsets[1:], n)
+        self.before = np.full(len(hashes), -1, np.int64)
+        if index.semantics == "set":
+            order = np.lexsort((hashes, self.doc))
+            again = np.ones(len(order), bool)
+            again[_edges(self.doc[order], hashes[order])] = False
+            self.before[order[1:][again[1:]]] = order[:-1][again[1:]]
 
 
 class Kernel:
-    def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", semantics: str = "bag", max_window: int | None = None) -> None:
+    """Extraction by one strategy at one threshold."""
+
+    def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None) -> None:
         if strategy not in STRATEGIES:
             raise ValueError(f"no strategy {strategy}")
-        self.index, self.bounds, self.strategy, self.semantics, self.limit = index, bounds, strategy, semantics, max_window
-        self.low, self.high = window_range(bounds, *index.lengths, max_window) if index.forms else (1, 0)
-        top = max(self.high, index.lengths[1]) + 1
-        self.prefix = [0] + [bounds.prefix_len(n) for n in range(1, top + 1)]
-        self.range = [(0, -1)] + [(bounds.min_size(n), bounds.max_size(n, max_window)) for n in range(1, top + 1)]
-        self.need = [1] + [bounds.need(n) for n in range(1, top + 1)]
-        self.accessed = 0
-
-    def _windows(self, ids: list[int]) -> Iterator[tuple[int, int, int, list[int], list[int]]]:
-        """(p, l, size, valid ranks, valid prefix) of windows that hold enough valid tokens to be similar to anything."""
-        need, low = self.need, self.low
-        if self.semantics == "set":
-            for p in range(len(ids) - low + 1):
-                for l in range(low, min(self.high, len(ids) - p) + 1):
-                    own = set(ids[p : p + l])
-                    ranks = sorted(t for t in own if t > 0)
-                    size = len(own)
-                    if len(ranks) >= need[size]:
-                        yield p, l, size, ranks, ranks[: len(ranks) - need[size] + 1]
-            return
-        valid = [0]
-        for t in ids:
-            valid.append(valid[-1] + (t > 0))
-        yield from (self._fresh if self.strategy in ("enumerate", "clustered") else self._shared)(ids, valid)
-
-    def _fresh(self, ids: list[int], valid: list[int]) -> Iterator[tuple[int, int, int, list[int], list[int]]]:
-        """Every window sorted on its own."""
-        need = self.need
-        for p in range(len(ids) - self.low + 1):
-            for l in range(self.low, min(self.high, len(ids) - p) + 1):
-                if valid[p + l] - valid[p] >= need[l]:
-                    ranks = sorted(t for t in ids[p : p + l] if t > 0)
-                    yield p, l, l, ranks, ranks[: len(ranks) - need[l] + 1]
-
-    def _shared(self, ids: list[int], valid: list[int]) -> Iterator[tuple[int, int, int, list[int], list[int]]]:
-        """The first surviving window of a place migrates from that of the place before where that has its length, longer ones
-        extend it; places without a surviving window keep no state, and a step without a known token keeps the list itself."""
-        need, low, last, last_l = self.need, self.low, None, 0
-        for p in range(len(ids) - low + 1):
-            top, base, ranks, at = min(self.high, len(ids) - p), valid[p], None, 0
-            if valid[p + top] - base >= need[low]:
-                for l in range(low, top + 1):
-                    k = valid[p + l] - base
-                    if k < need[l]:
-                        continue
-                    if ranks is not None:
-                        if k > len(ranks):
-                            ranks = ranks.copy()
-                            for t in ids[p + at : p + l]:
-                                if t > 0:
-                                    insort(ranks, t)
-                    else:
-                        if last is None or last_l != l:
-                            ranks = sorted(t for t in ids[p : p + l] if t > 0)
-                        else:
-                            ranks, leaves, comes = last, ids[p - 1], ids[p + l - 1]
-                            if leaves > 0 or comes > 0:
-                                ranks = ranks.copy()
-                                if leaves > 0:
-                                    del ranks[bisect_left(ranks, leaves)]
-                                if comes > 0:
-                                    insort(ranks, comes)
-                        first, first_l = ranks, l
-                    at = l
-                    yield p, l, l, ranks, ranks[: k - need[l] + 1]
-            last, last_l = (None, 0) if ranks is None else (first, first_l)
-
-    def _scan(self, by: dict[int, dict[int, list[set[int]]]]) -> None:
-        """Origins into the sets of the windows, given by prefix token and size; every group of a list is read once."""
-        groups, prefix, span, entries = self.index.groups, self.prefix, self.range, self.index.entries
-        for t, sizes in by.items():
-            for n, origins in groups[t].items():
-                a, b = span[n]
-                fitting = [ws for size, ws in sizes.items() if a <= size <= b]
-                if fitting:
-                    self.accessed += entries[t][n]
-                    few = [entity for entity, least, _ in origins if least <= prefix[n]]
-                    if few:
-                        for ws in fitting:
-                            for w in ws:
-                                w.update(few)
-
-    def _found(self, tokens: list[str]) -> list[tuple[int, int, int, list[int], set[int]]]:
-        """(p, l, size, valid ranks, origins) of windows; `accessed` grows by the entries that were read."""
-        get, unknown = self.index.ranks.get, {}
-        ids = []
-        for t in tokens:  # unknown tokens keep their identity below zero, which only set sizes need
-            ids.append(get(t) or unknown.setdefault(t, -1 - len(unknown)))
-        held: list[tuple[int, int, int, list[int], set[int]]] = []
-        groups, prefix, span, entries = self.index.groups, self.prefix, self.range, self.index.entries
-        if self.strategy in ("incremental", "deferred"):
-            by, place, whole = {}, -1, self.strategy == "deferred"
-            for p, l, size, ranks, front in self._windows(ids):
-                if p != place and not whole:  # lists are read once for all windows of a place
-                    self._scan(by)
-                    by, place = {}, p
-                w: set[int] = set()
-                held.append((p, l, size, ranks, w))
-                before = 0
-                for t in front:
-                    if t != before:
-                        sizes = by.get(t)
-                        if sizes is None:
-                            by[t] = {size: [w]}
-                        elif size in sizes:
-                            sizes[size].append(w)
-                        else:
-                            sizes[size] = [w]
-                        before = t
-            self._scan(by)
-            return held
-        simple = self.strategy == "enumerate"
-        for p, l, size, ranks, front in self._windows(ids):
-            w = set()
-            held.append((p, l, size, ranks, w))
-            for t in front if simple else dict.fromkeys(front):
-                for n, origins in groups[t].items():
-                    fits = span[n][0] <= size <= span[n][1]
-                    if simple:
-                        self.accessed += entries[t][n]
-                        for entity, _, places in origins:
-                            if any(place <= prefix[n] for place, _ in places) and fits:
-                                w.add(entity)
-                    elif fits:
-                        self.accessed += entries[t][n]
-                        for entity, least, _ in origins:
-                            if entity not in w and least <= prefix[n]:
-                                w.add(entity)
-        return held
-
-    def candidates(self, tokens: list[str]) -> list[tuple[int, int, int]]:
-        """(p, l, origin), each once, in order."""
-        return [(p, l, entity) for p, l, *_, w in self._found(tokens) for entity in sorted(w)]
-
-    def mentions(self, tokens: list[str]) -> list[tuple[int, int, int, int, int, int]]:
-        """(p, l, origin, form, overlap, union): per accepted pair the best form, the least id among equals."""
+        if index.semantics == "set" and max_window is None:
+            raise ValueError("a window of any length may have few distinct tokens: sets need max_window")
+        self.index, self.bounds, self.strategy, self.sets = index, bounds, strategy, index.semantics == "set"
+        if not len(index.form_ids):
+            self.low, self.high = 1, 0
+        elif self.sets:
+            self.low, self.high = window_range(bounds, *index.lengths, max_window)[0], max_window
+        else:
+            self.low, self.high = window_range(bounds, *index.lengths, max_window)
+        self.longest = index.lengths[1]
+        top = max(self.high, self.longest)
+        sizes = range(1, top + 1)
+        self.need = np.array([1, *map(bounds.need, sizes)])
+        self.prefix = np.array([0, *map(bounds.prefix_len, sizes)])
+        self.least = np.array([1, *map(bounds.min_size, sizes)])
+        self.most = np.array([0, *(bounds.max_size(n, max_window) for n in sizes)])
+        # Lengths of forms that fit a window of some size.
+        n = np.arange(1, self.longest + 1)
+        self.from_n = 1 + np.searchsorted(self.most[n], np.arange(top + 1), "left")
+        self.to_n = np.searchsorted(self.least[n], np.arange(top + 1), "right")
+        self.list_key = np.repeat(np.arange(len(index.list_at) - 1), np.diff(index.list_at)) * (self.longest + 1) + index.list_n if len(index.list_n) else np.zeros(0, np.int64)
+
+    # Windows and their prefixes.
+
+    def windows(self, batch: Batch) -> Windows:
+        """A window longer by one token keeps the rarest tokens of the shorter one and takes the new token in where it belongs, at
+        all places at once. A prefix never needs more of them than the longest window's. With fresh strategies every window is
+        sorted on its own."""
+        shared = self.strategy in ("incremental", "deferred")
+        n = len(batch.rank)
+        keep = int(self.prefix.max()) if shared else 0
+        rarest = [np.full(n, _NONE, np.int32) for _ in range(keep)]
+        known, size = np.zeros(n, np.int32), np.zeros(n, np.int32)
+        found: list[tuple[np.ndarray, ...]] = []
+        rows: list[tuple[np.ndarray, np.ndarray]] = []
+        count = 0
+        for l in range(1, min(self.high, n) + 1):
+            m = n - l + 1
+            known, size, rarest = known[:m], size[:m], [c[:m] for c in rarest]
+            comes = batch.rank[l - 1 :]
+            new = batch.before[l - 1 :] < np.arange(m) if self.sets else np.True_
+            valid = (comes > 0) & new
+            known += valid
+            size += new
+            carry = np.where(valid, comes, _NONE)
+            for c in rarest:
+                later = np.maximum(c, carry)
+                np.minimum(c, carry, out=c)
+                carry = later
+            if l < self.low:
+                continue
+            p = np.flatnonzero((known >= self.need[size]) & (np.arange(m) + l <= batch.end[:m]))
+            if not len(p):
+                continue
+            front = known[p] - self.need[size[p]] + 1
+            if shared:
+                columns = [c[p] for c in rarest[: int(front.max())]]
+            else:
+                columns = list(np.sort(self._ranks(batch, p, l, _NONE), 1)[:, : int(front.max())].T)
+            last = np.zeros(len(p), np.int32)
+            for c, own in enumerate(columns):
+                some = np.flatnonzero((front > c) & (own != last))
+                rows.append((some + count, own[some]))
+                last = own
+            found.append((p, np.full(len(p), l), size[p]))
+            count += len(p)
+        none = np.zeros(0, np.int64)
+        p, l, size = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (none, none, none)
+        row, rank = (np.concatenate(x) for x in zip(*rows, strict=True)) if rows else (none, none)
+        return Windows(p, l, size.astype(np.int64), row, rank.astype(np.int64))
+
+    def _ranks(self, batch: Batch, p: np.ndarray, l: int | np.ndarray, other: int) -> np.ndarray:
+        """Ranks of windows as rows; `other` stands for unknown tokens, places beyond the window and, for sets, later copies."""
+        wide = int(np.max(l)) if np.size(l) else 0
+        at = p[:, None] + np.arange(wide)
+        inside = np.arange(wide) < np.reshape(l, (-1, 1))
+        at = np.minimum(at, len(batch.rank) - 1)
+        ok = inside & (batch.rank[at] > 0)
+        if self.sets:
+            ok &= batch.before[at] < p[:, None]
+        return np.where(ok, batch.rank[at], other)
+
+    # Candidates.
+
+    def candidates(self, batch: Batch) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """(place, length, size, origin) of windows and origins that share a prefix token, each once, in order."""
+        w = self.windows(batch)
+        number, entity = {"enumerate": self._enumerate, "clustered": self._clustered}.get(self.strategy, self._ranges)(batch, w)
+        if not len(number):
+            return number, number, number, number
+        # Windows stand by length, so their numbers are put in the order of places first.
+        order = np.lexsort((w.l, w.p))
+        place = np.empty(len(order), np.int64)
+        place[order] = np.arange(len(order))
+        both = np.unique(place[number] * len(self.index.entities) + entity)
+        number, entity = np.divmod(both, len(self.index.entities))
+        number = order[number]
+        return w.p[number], w.l[number], w.size[number], entity
+
+    def _gather(self, counts: np.ndarray, step: Callable[[slice, np.ndarray, np.ndarray], tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+        """(window, origin) of all parts; a part is dealt with by `step` with the run and the place of each element, and thinned out."""
         out = []
-        for p, l, size, ranks, w in self._found(tokens):
-            for entity in sorted(w):
-                best = None
-                for form, n, own in self.index.forms[entity]:
-                    if self.range[n][0] <= size <= self.range[n][1]:
-                        o = overlap(own, ranks)
-                        if self.bounds.accepts(o, n, size) and (best is None or self._score(o, n, size) > best[0]):
-                            best = (self._score(o, n, size), form, o, n + size - o)
-                if best:
-                    out.append((p, l, entity, *best[1:]))
-        return out
+        for part in _parts(counts):
+            number, entity = step(part, *_spread(counts[part]))
+            if len(number):
+                out.append(np.unique(number * len(self.index.entities) + entity))
+        both = np.concatenate(out) if out else np.zeros(0, np.int64)
+        return np.divmod(both, max(1, len(self.index.entities)))
+
+    def _enumerate(self, batch: Batch, w: Windows) -> tuple[np.ndarray, np.ndarray]:
+        """Every entry of the list of every prefix token of every window."""
+        ix = self.index
+        counts = np.diff(ix.plain_at)[w.rank]
+
+        def step(part: slice, run: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            entry = ix.plain_at[w.rank[part]][run] + at
+            n, size = ix.plain_n[entry], w.size[w.row[part]][run]
+            ok = (ix.plain_place[entry] <= self.prefix[n]) & (self.least[n] <= size) & (size <= self.most[n])
+            return w.row[part][run[ok]], ix.plain_entity[entry[ok]].astype(np.int64)
+
+        return self._gather(counts, step)
+
+    def _groups(self, rank: np.ndarray, from_n: np.ndarray, to_n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Where the clustered entries of a rank with these lengths start, and how many there are."""
+        key = rank * (self.longest + 1)
+        a, b = np.searchsorted(self.list_key, key + from_n, "left"), np.searchsorted(self.list_key, key + to_n, "right")
+        return a, np.maximum(0, b - a)
+
+    def _clustered(self, batch: Batch, w: Windows) -> tuple[np.ndarray, np.ndarray]:
+        """For every prefix token of every window the groups of fitting lengths, one entry for each origin."""
+        ix, size = self.index, w.size[w.row]
+        start, counts = self._groups(w.rank, self.from_n[size], self.to_n[size])
+
+        def step(part: slice, run: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            entry = start[part][run] + at
+            ok = ix.list_least[entry] <= self.prefix[ix.list_n[entry]]
+            return w.row[part][run[ok]], ix.list_entity[entry[ok]].astype(np.int64)
+
+        return self._gather(counts, step)
+
+    def deltas(self, w: Windows) -> tuple[np.ndarray, ...]:
+        """(place, rank, first, last): runs of lengths at which a token is in the prefix at a place: it comes at the first and is gone
+        after the last. Rows are numbers of windows, which follow each other in a run."""
+        order = np.lexsort((w.l[w.row], w.rank, w.p[w.row]))
+        row, rank = w.row[order], w.rank[order]
+        p, l = w.p[row], w.l[row]
+        start = _edges(p, rank, l - np.arange(len(l)))
+        stop = np.append(start[1:], len(row)) - 1
+        return p[start], rank[start], row[start], row[stop]
+
+    def _ranges(self, batch: Batch, w: Windows) -> tuple[np.ndarray, np.ndarray]:
+        """Lists meet runs of lengths instead of windows: incremental reads a list for each run of a place, deferred once for each
+        token of a document, for all places at which it is in a prefix."""
+        if not len(w.row):
+            return w.row, w.row
+        ix = self.index
+        p, rank, first, last = self.deltas(w)
+        small, large = w.size[first], w.size[last]
+        if self.strategy == "incremental":
+            start, counts = self._groups(rank, self.from_n[small], self.to_n[large])
+            entry_n, entry_entity, entry_least = ix.list_n, ix.list_entity, ix.list_least
+        else:
+            # What the lists of a document hold within their prefixes, by (document, token), read once.
+            order = np.lexsort((rank, batch.doc[p]))
+            p, rank, first, last, small, large = (x[order] for x in (p, rank, first, last, small, large))
+            edge = _edges(batch.doc[p], rank)
+            lo, hi = np.minimum.reduceat(small, edge), np.maximum.reduceat(large, edge)
+            at, n_of = self._groups(rank[edge], self.from_n[lo], self.to_n[hi])
+            run, step = _spread(n_of)
+            entry = at[run] + step
+            ok = ix.list_least[entry] <= self.prefix[ix.list_n[entry]]
+            run, entry = run[ok], entry[ok]
+            entry_n, entry_entity, entry_least = ix.list_n[entry], ix.list_entity[entry], None
+            key = run * (self.longest + 1) + entry_n
+            own = np.repeat(np.arange(len(edge)), np.diff(np.append(edge, len(p)))) * (self.longest + 1)
+            start = np.searchsorted(key, own + self.from_n[small], "left")
+            counts = np.maximum(0, np.searchsorted(key, own + self.to_n[large], "right") - start)
+        # The number of the window at a place and length.
+        where = np.full((len(batch.rank), self.high - self.low + 1), -1, np.int32)
+        where[w.p, w.l - self.low] = np.arange(len(w.p))
+        l1, l2 = w.l[first], w.l[last]
+
+        def step(part: slice, run: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            entry = start[part][run] + at
+            n = entry_n[entry].astype(np.int64)
+            a, b = l1[part][run], l2[part][run]
+            if not self.sets:
+                a, b = np.maximum(a, self.least[n]), np.minimum(b, self.most[n])
+            ok = a <= b
+            if entry_least is not None:
+                ok &= entry_least[entry] <= self.prefix[n]
+            a, b, run, entry, n = a[ok], b[ok], run[ok], entry[ok], n[ok]
+            each, more = _spread(b - a + 1)
+            number = where[p[part][run[each]], a[each] + more - self.low].astype(np.int64)
+            entity = entry_entity[entry[each]].astype(np.int64)
+            if self.sets:
+                size = w.size[number]
+                ok = (self.least[n[each]] <= size) & (size <= self.most[n[each]])
+                number, entity = number[ok], entity[ok]
+            return number, entity
+
+        return self._gather(counts, step)
 
-    def _score(self, o: int, n: int, m: int) -> float:
+    # Verification.
+
+    def mentions(self, batch: Batch) -> tuple[np.ndarray, ...]:
+        """(place, length, origin, form, overlap, union, score) of accepted pairs, each with its best form, the least id among equals."""
+        p, l, size, entity = self.candidates(batch)
+        ix, out = self.index, []
+        counts = np.diff(ix.forms_of)[entity] if len(entity) else np.zeros(0, np.int64)
+        for part in _parts(counts * (8 * max(1, self.high))):
+            run, step = _spread(counts[part])
+            run += part.start
+            form = ix.forms_of[entity[run]] + step
+            n = ix.spans[form + 1] - ix.spans[form]
+            ok = (self.least[n] <= size[run]) & (size[run] <= self.most[n])
+            run, form, n = run[ok], form[ok], n[ok]
+            o = self._overlap(batch, p[run], l[run], form, n)
+            ok = self._accepts(o, n, size[run])
+            run, form, n, o = run[ok], form[ok], n[ok], o[ok]
+            score = self._score(o, n, size[run])
+            best = np.lexsort((form, -score, run))
+            best = best[_edges(run[best])]
+            run = run[best]
+            out.append((p[run], l[run], ix.entities[entity[run]], ix.form_ids[form[best]], o[best], n[best] + size[run] - o[best], score[best]))
+        none = np.zeros(0, np.int64)
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
+
+    def _overlap(self, batch: Batch, p: np.ndarray, l: np.ndarray, form: np.ndarray, n: np.ndarray) -> np.ndarray:
+        """Common tokens of windows and forms; copies count as often as both hold them."""
+        if not len(p):
+            return np.zeros(0, np.int64)
+        wide = int(n.max())
+        at = np.minimum(self.index.spans[form][:, None] + np.arange(wide), len(self.index.tokens) - 1)
+        forms = np.where(np.arange(wide) < n[:, None], self.index.tokens[at], -1)
+        spans = self._ranks(batch, p, l, 0)
+        both = np.zeros(len(p), np.int64)
+        if not self.sets:
+            forms, spans = _copies(forms), _copies(spans)
+        for j in range(wide):
+            both += ((spans == forms[:, j, None]) & (forms[:, j, None] > 0)).any(1)
+        return both
+
+    def _accepts(self, o: np.ndarray, n: np.ndarray, m: np.ndarray) -> np.ndarray:
+        a, b = self.bounds.tau.num, self.bounds.tau.den
+        if self.bounds.measure == "jaccard":
+            return (o > 0) & (b * o >= a * (n + m - o))
+        if self.bounds.measure == "dice":
+            return (o > 0) & (2 * b * o >= a * (n + m))
+        if self.bounds.measure == "cosine":
+            return (o > 0) & ((b * o) ** 2 >= a * a * n * m)
+        return b * o >= a
+
+    def _score(self, o: np.ndarray, n: np.ndarray, m: np.ndarray) -> np.ndarray:
         if self.bounds.measure == "dice":
             return 2 * o / (n + m)
         if self.bounds.measure == "cosine":
-            return o / (n * m) ** 0.5
-        return o / (n + m - o) if self.bounds.measure == "jaccard" else float(o)
+            return o / np.sqrt(n * m)
+        return o / (n + m - o) if self.bounds.measure == "jaccard" else o.astype(np.float64)
+
+    # Cost.
+
+    def accessed(self, batch: Batch) -> np.ndarray:
+        """Index entries that the strategy reads for each document: enumerate whole lists for each window, clustered groups of fitting
+        lengths, incremental such a group once for each place, deferred once for each document."""
+        ix, w = self.index, self.windows(batch)
+        n_docs = len(batch.offsets) - 1
+        if not len(w.row):
+            return np.zeros(n_docs, np.int64)
+        at = _edges(self.list_key)
+        entries = np.add.reduceat(ix.list_entries.astype(np.int64), at)
+        group_rank, group_n = np.divmod(self.list_key[at], self.longest + 1)
+        group_at = np.searchsorted(group_rank, np.arange(len(ix.list_at)))
+        out = np.zeros(n_docs, np.int64)
+        seen: list[np.ndarray] = []
+        counts = np.diff(group_at)[w.rank]
+        for part in _parts(counts):
+            run, step = _spread(counts[part])
+            group = group_at[w.rank[part]][run] + step
+            row = w.row[part][run]
+            n, size, doc = group_n[group], w.size[row], batch.doc[w.p[row]]
+            fits = np.ones(len(n), bool) if self.strategy == "enumerate" else (self.least[n] <= size) & (size <= self.most[n])
+            if self.strategy in ("enumerate", "clustered"):
+                out += np.bincount(doc[fits], entries[group[fits]], n_docs).astype(np.int64)
+            else:
+                owner = w.p[row] if self.strategy == "incremental" else doc
+                seen.append(np.unique(owner[fits] * len(at) + group[fits]))
+        if seen:
+            owner, group = np.divmod(np.unique(np.concatenate(seen)), len(at))
+            out += np.bincount(batch.doc[owner] if self.strategy == "incremental" else owner, entries[group], n_docs).astype(np.int64)
+        return out
 
 
 #: Bytes that a task reads of a large table, about; tables of fewer than these for each core are dealt out anew.
 TASK_BYTES = 128 << 20
 
 
-def _spread(docs: DataFrame) -> DataFrame:
+def _spread_out(docs: DataFrame) -> DataFrame:
     """A small table may stand in one row group, which is one task however many cores there are: it is dealt out by document.
     Larger tables have row groups enough and are not shuffled, nor are streams."""
     if docs.isStreaming:
@@ -228,31 +491,51 @@ def _spread(docs: DataFrame) -> DataFrame:
     return docs.repartition(4 * cores, "doc_id") if size < cores * TASK_BYTES else docs
 
 
-def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", semantics: str = "bag", max_window: int | None = None, output: str = "mentions") -> DataFrame:
+def hashed(tokens: str = "tokens"):  # noqa: ANN201
+    """The tokens as the kernel knows them."""
+    return F.transform(F.coalesce(tokens, F.array().cast("array<string>")), lambda t: F.xxhash64(t))
+
+
+def documents_of(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(rows, hashes, offsets) of some documents of a batch (doc_id, hashes) at a time, BATCH_TOKENS tokens or one document."""
+    column = batch.column(1)
+    offsets = column.offsets.to_numpy().astype(np.int64)
+    values = column.values.to_numpy(zero_copy_only=False)
+    at = 0
+    while at < batch.num_rows:
+        stop = max(at + 1, int(np.searchsorted(offsets, offsets[at] + BATCH_TOKENS, "right")) - 1)
+        yield np.arange(at, stop), values[offsets[at] : offsets[stop]], offsets[at : stop + 1] - offsets[at]
+        at = stop
+
+
+def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None, output: str = "mentions") -> DataFrame:
     """Narrow pass over (doc_id, tokens); also for streams. output: mentions, candidates, or accessed (entries read per document)."""
+    if index.nbytes > BROADCAST_BYTES:
+        raise ValueError(f"{index.nbytes} bytes of index exceed what every task may hold ({BROADCAST_BYTES}); use execution='relational'")
+    ship(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(index)
-    fields = {
-        "mentions": [("doc_id", pa.int64()), ("p", pa.int32()), ("l", pa.int32()), ("entity_id", pa.int64()), ("derived_id", pa.int64()), ("overlap", pa.int32()), ("union_size", pa.int32()), ("score", pa.float64())],
-        "candidates": [("doc_id", pa.int64()), ("p", pa.int32()), ("l", pa.int32()), ("entity_id", pa.int64())],
-        "accessed": [("doc_id", pa.int64()), ("entries", pa.int64())],
-    }[output]
-    schema = pa.schema(fields)
+    Kernel(index, bounds, strategy, max_window)  # an option that doesn't fit is an error here, not in a task
+    schema = {"mentions": MENTION, "candidates": CANDIDATE, "accessed": "doc_id long, entries long"}[output]
+    kinds = {"long": pa.int64(), "int": pa.int32(), "double": pa.float64()}
+    names, types = zip(*(x.split() for x in schema.split(", ")), strict=True)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kernel = Kernel(sent.value, bounds, strategy, semantics, max_window)
-        for batch in batches:
-            for at in range(0, batch.num_rows, 512):
-                part, rows = batch.slice(at, 512), []
-                for doc, tokens in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
+        kernel = Kernel(sent.value, bounds, strategy, max_window)
+        for part in batches:
+            for rows, hashes, offsets in documents_of(part):
+                batch = Batch(kernel.index, hashes, offsets)
+                if output == "accessed":
+                    doc, columns = np.arange(len(rows)), [kernel.accessed(batch)]
+                else:
                     if output == "mentions":
-                        rows += [(doc, *m, kernel._score(m[4], m[5] + m[4] - m[1], m[1]) if semantics == "bag" else m[4] / m[5]) for m in kernel.mentions(tokens or [])]
-                    elif output == "candidates":
-                        rows += [(doc, *c) for c in kernel.candidates(tokens or [])]
+                        p, *rest = kernel.mentions(batch)
                     else:
-                        before = kernel.accessed
-                        kernel._found(tokens or [])
-                        rows.append((doc, kernel.accessed - before))
-                if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows, strict=True), schema, strict=True)], schema=schema)
+                        p, l, _, entity = kernel.candidates(batch)
+                        rest = [l, kernel.index.entities[entity] if len(entity) else entity]
+                    doc = batch.doc[p]
+                    columns = [p - offsets[doc], *rest]
+                if len(doc):
+                    ids = part.column(0).take(pa.array(rows[doc]))
+                    yield pa.RecordBatch.from_arrays([ids.cast(pa.int64()), *(pa.array(c).cast(kinds[t]) for c, t in zip(columns, types[1:], strict=True))], names=names)
 
-    return _spread(docs.select("doc_id", "tokens")).mapInArrow(work, {"mentions": MENTION, "candidates": CANDIDATE, "accessed": "doc_id long, entries long"}[output])
+    return _spread_out(docs.select("doc_id", "tokens")).select("doc_id", hashed().alias("hashes")).mapInArrow(work, schema)

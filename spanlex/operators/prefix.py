@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 from bisect import bisect_left, insort
-from collections import Counter
 from collections.abc import Iterator, Sequence
 
 from ..functions.bounds import Bounds
@@ -82,7 +81,3 @@ def overlap(a: Sequence[int], b: Sequence[int]) -> int:
         else:
             j += 1
     return out
-
-
-def bag(tokens: Sequence[int]) -> Counter:
-    return Counter(tokens)

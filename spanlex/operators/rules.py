@@ -8,6 +8,8 @@ import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import ship
+
 ALTERNATIVE = "array<struct<rule_id:bigint,direction:string,replacement:array<string>>>"
 SITES = f"entity_id long, start int, stop int, weight int, alternatives {ALTERNATIVE}"
 
@@ -47,10 +49,11 @@ def select_sites(sites: DataFrame, policy: str = "greedy") -> DataFrame:
     """(entity_id, sites): sites that are used together, by start.
 
     greedy takes the heaviest (then leftmost, then shortest) that fits what it has;
-    exact takes the heaviest set of disjoint spans; all keeps every site for
-    derivations that choose among overlapping ones.
+    exact takes the heaviest set of disjoint spans; all keeps every site, also
+    overlapping ones, among which derive.derive_all chooses.
     """
     if policy == "exact":
+        ship(sites.sparkSession)
         return sites.groupBy("entity_id").applyInPandas(_exact, f"entity_id long, sites array<struct<start:int,stop:int,weight:int,alternatives:{ALTERNATIVE}>>")
     gathered = sites.groupBy("entity_id").agg(F.collect_list(F.struct((-F.col("weight")).alias("w"), "start", "stop", "weight", "alternatives")).alias("s"))
     short = lambda s: F.struct(s["start"].alias("start"), s["stop"].alias("stop"), s["weight"].alias("weight"), s["alternatives"].alias("alternatives"))

@@ -138,12 +138,9 @@ def q_windows(s, d):
 
 def q_candidates(strategy: str) -> Query:
     def q(s, d):
-        ship(s)
         ix, b, low, high = _setup(s, d)
         docs = W.documents(s, d)
-        if strategy == "incremental":
-            return kernel.run(docs, ix.in_memory(), b, strategy, output="candidates")
-        return candidates.generate(docs, ix.derived, ix.order, ix.postings, b, low, high, ix.longest, strategy)
+        return candidates.generate(docs, ix.order, ix.postings, b, low, high, ix.longest, strategy)
 
     return q
 
@@ -323,16 +320,14 @@ def q_hours(s, d):
 
 
 def q_case(s, d):
-    """Plain, fuzzy and rule-expanded Jaccard of three pairs, one of which differs by a spelling."""
-    rows = [
-        (1, "vitamin c", ["ascorbic acid"], "ascorbic acid"),
-        (2, "university of auckland nz data school", ["university of auckland new zealand data school"], "university of aukland new zealand data"),
-        (3, "amazon web services dev", ["amazon web services developer"], "amzn web services developer usa"),
-    ]
+    """Plain, fuzzy and rule-expanded Jaccard of the three pairs of the case study: nothing in common but by a rule, a spelling and
+    an abbreviation, and two other words for the same."""
     out = []
-    for i, e, forms, span in rows:
-        e, span, forms = e.split(), span.split(), [e.split(), *(f.split() for f in forms)]
-        out.append((i, float(round(measures.jaccard(e, span), 6)), float(round(measures.fuzzy_jaccard(e, span), 6)), float(round(measures.rule_jaccard(forms, span), 6))))
+    for i, entity, rules, span in W.CASES:
+        rules = [(a.split(), b.split()) for a, b in rules]
+        e, span = entity.split(), span.split()
+        scores = measures.jaccard(e, span), measures.fuzzy_jaccard(e, span), measures.rule_jaccard(sorted(measures.rewrites(e, rules)), span)
+        out.append((i, *(round(float(x), 6) for x in scores)))
     return s.createDataFrame(out, "pair int, plain double, fuzzy double, rule double")
 
 
@@ -368,7 +363,7 @@ def q_udtf(s, d):
     """The same mentions through the table function of SQL."""
     ship(s)
     register_extract(s, _index(s, d).in_memory())
-    return s.sql("SELECT doc_id, m.p, m.l, m.entity_id, round(m.score, 6) AS score FROM {docs}, LATERAL extract_mentions(tokens, '0.8') m", docs=W.documents(s, d))
+    return s.sql("SELECT doc_id, m.p, m.l, m.entity_id, round(m.score, 6) AS score FROM {docs}, LATERAL extract_mentions(tokens, transform(tokens, t -> xxhash64(t)), '0.8') m", docs=W.documents(s, d))
 
 
 def q_weighted(s, d):

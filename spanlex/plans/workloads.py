@@ -70,6 +70,14 @@ EXAMPLE_RULES = [(1, "au", "australia"), (2, "univ", "university"), (3, "uq", "u
 EXAMPLE_TEXT = "Ann Alpha (Univ. of Washington USA), Bob Beta (Univ. of Chicago USA), Cy Gamma (Google USA), Di Delta (University of Queensland Australia)"
 
 
+# Entity, synonyms and span of the three pairs of the case study.
+CASES = [
+    (1, "moschcowitz disease", [("moschcowitz disease", "familial thrombotic thrombocytopenia purpura"), ("moschcowitz disease", "thrombotic thrombocytopenic purpura")], "thrombotic thrombocytopenic purpura"),
+    (2, "the university of auckland nz", [("nz", "new zealand"), ("university", "univ")], "the university of aukland new zealand"),
+    (3, "amazon database administrator", [("amazon", "amzn"), ("database", "databases")], "databases administrator in amzn"),
+]
+
+
 def example(spark: SparkSession) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(entities, rules, documents) of the worked example."""
     e = spark.createDataFrame([(i, t.split()) for i, t in EXAMPLE_ENTITIES], "entity_id long, tokens array<string>")

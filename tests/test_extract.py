@@ -1,8 +1,13 @@
+import itertools
+import random
+
 import pytest
 
+from spanlex.functions import measures
 from spanlex.functions.bounds import Bounds, Tau
 from spanlex.functions.text import segment, tokenize
 from spanlex.operators import baselines, candidates, kernel
+from spanlex.operators.rules import combinations
 from spanlex.plans import workloads as W
 from spanlex.plans.extract import derive, extract_mentions, extract_with_index, index_of
 
@@ -39,6 +44,46 @@ def test_relational_and_positions(example):
     assert key(baselines.extract_by_positions(docs, ix.derived, b)) == want
 
 
+@pytest.mark.parametrize("strategy", kernel.STRATEGIES)
+@pytest.mark.parametrize("semantics", ["bag", "set"])
+def test_joins_are_the_kernel(spark, strategy, semantics):
+    """Repeated tokens in entities and documents, where bags and sets differ."""
+    rng = random.Random(4)
+    e = spark.createDataFrame([(i, [rng.choice("abcdef") for _ in range(rng.randint(1, 4))]) for i in range(20)], "entity_id long, tokens array<string>")
+    docs = spark.createDataFrame([(i, [rng.choice("abcdefxy") for _ in range(rng.randint(0, 20))]) for i in range(15)], "doc_id long, tokens array<string>")
+    ix = index_of(derive(e, None))
+    limit = 7 if semantics == "set" else None
+    got, want = (key(extract_with_index(docs, ix, "0.7", strategy=strategy, semantics=semantics, max_window=limit, execution=x)) for x in ("relational", "kernel"))
+    assert got == want and got
+
+
+def test_every_combination(spark):
+    """policy="all" against every way to rewrite, on overlapping and nested sites."""
+    rules = [(1, ["a", "b"], ["x"]), (2, ["b", "c"], ["y", "z"]), (3, ["c"], ["u"]), (4, ["a"], ["v", "w"]), (5, ["a", "b", "c"], ["q"])]
+    entities = [(1, list("abc")), (2, list("abcab")), (3, list("d")), (4, list("cc"))]
+    e = spark.createDataFrame(entities, "entity_id long, tokens array<string>")
+    r = spark.createDataFrame(rules, "rule_id long, lhs array<string>, rhs array<string>")
+    got = {i: set() for i, _ in entities}
+    for x in derive(e, r, policy="all").collect():
+        got[x.entity_id].add(tuple(x.tokens))
+    assert got == {i: measures.rewrites(t, [(a, b) for _, a, b in rules]) for i, t in entities}
+    spans = [(0, 2), (1, 3), (2, 3), (0, 1), (0, 3)]
+    assert len(list(combinations(3, spans))) == sum(all(p[1] <= q[0] or q[1] <= p[0] for p, q in itertools.combinations(c, 2)) for k in range(6) for c in itertools.combinations(spans, k))
+    with pytest.raises(Exception, match="more than 2 derived"):
+        derive(e, r, policy="all", max_derived=2).collect()
+    assert derive(e, r, policy="all", max_derived=2, on_overflow="truncate").groupBy("entity_id").count().where("count > 2").count() == 0
+
+
+def test_index_of_nothing_and_numbers(spark, example, tmp_path):
+    from spanlex.plans.extract import load_index, write_index
+
+    ix, docs = example
+    write_index(ix, f"file://{tmp_path}/index")
+    again = load_index(spark, f"file://{tmp_path}/index")
+    assert (again.shortest, again.longest, again.text_bytes, again.n_forms) == (ix.shortest, ix.longest, ix.text_bytes, ix.n_forms)
+    assert key(extract_with_index(docs, again, "0.7")) == key(extract_with_index(docs, ix, "0.7", execution="relational")) == key(extract_with_index(docs, again, "0.7", execution="relational"))
+
+
 def test_university_postings(example):
     ix, _ = example
     rows = ix.postings.where("token = 'university'").collect()
@@ -71,9 +116,9 @@ def test_table_function(spark, example):
 
     ix, docs = example
     register_extract(spark, ix.in_memory(), "mentions_of")
-    got = spark.sql("SELECT doc_id, m.* FROM {docs}, LATERAL mentions_of(tokens, '0.7') m", docs=docs)
+    got = spark.sql("SELECT doc_id, m.* FROM {docs}, LATERAL mentions_of(tokens, transform(tokens, t -> xxhash64(t)), '0.7') m", docs=docs)
     assert key(got) == key(extract_with_index(docs, ix, "0.7"))
-    assert spark.sql("SELECT * FROM mentions_of(CAST(NULL AS array<string>), '0.7')").count() == 0
+    assert spark.sql("SELECT * FROM mentions_of(CAST(NULL AS array<string>), CAST(NULL AS array<bigint>), '0.7')").count() == 0
 
 
 def test_weights(spark, example):
