@@ -87,8 +87,11 @@ def deltas(fronts: DataFrame) -> DataFrame:
 
 
 def replay(changes: DataFrame, lengths: DataFrame) -> DataFrame:
-    """The prefixes again from their changes: running sums of op per token over all lengths (doc_id, p, l) of a place."""
+    """The prefixes again from their changes: running sums of op per token over all lengths (doc_id, p, l) of a place. A token may leave
+    at a length whose window holds too few valid tokens to be listed, so lengths of changes are run over, too."""
+    keys = ["doc_id", "p", "l"]
+    every = lengths.select(*keys, F.lit(1).alias("listed")).unionByName(changes.select(*keys, F.lit(0).alias("listed"))).groupBy(*keys).agg(F.max("listed").alias("listed"))
     tokens = changes.select("doc_id", "p", "rank").distinct()
-    grid = tokens.join(lengths, ["doc_id", "p"]).join(changes, ["doc_id", "p", "l", "rank"], "left")
+    grid = tokens.join(every, ["doc_id", "p"]).join(changes, [*keys, "rank"], "left")
     run = F.sum(F.coalesce("op", F.lit(0))).over(Window.partitionBy("doc_id", "p", "rank").orderBy("l").rowsBetween(Window.unboundedPreceding, 0))
-    return grid.select("doc_id", "p", "l", "rank", run.alias("held")).where("held > 0").drop("held")
+    return grid.select(*keys, "rank", "listed", run.alias("held")).where("held > 0 AND listed = 1").select(*keys, "rank")

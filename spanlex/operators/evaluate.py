@@ -39,7 +39,7 @@ def accessed_entries(docs: DataFrame, order: DataFrame, postings: DataFrame, bou
     enumerate charges whole lists per window; clustered only groups of fitting lengths; incremental each group once per place
     and token; deferred once per document and token. Every one counts a part of what the one before counts.
     """
-    fronts = candidates.window_prefixes(docs, order, low, high, bounds)
+    fronts = candidates.window_prefixes(docs, order, low, high, bounds).select("doc_id", "p", "l", "rank")
     n = F.col("n")
     sizes = postings.groupBy("token", "n").agg(F.sum(F.size("entries")).alias("size")).join(order.select("token", "rank"), "token").select("rank", "n", "size")
     fits = F.col("l").between(bounds.column("min_size", n, longest, None), bounds.column("max_size", n, longest, None))

@@ -15,7 +15,7 @@ from ..streaming import state
 from ..streaming.extract import extract_stream, mention_counts, run_once
 from . import workloads as W
 from .extract import derive, extract_with_index, index_of, load_index, write_index
-from .queries import Query, _b, _index, _m, _mentions, _rows, _setup
+from .queries import Query, _b, _index, _m, _mentions, _p, _rows, _setup, corpus_index
 
 LANGUAGES = ("en", "fr", "de", "es")
 #: Bins of the overlap join; at least as wide as most windows.
@@ -34,7 +34,6 @@ def q_scan(s, d):
 
 def q_index_roundtrip(s, d):
     """Mentions from an index that was written and read again."""
-    ship(s)
     path = shared_path(s, "index")
     write_index(_index(s, d), path)
     return _rows(extract_with_index(W.documents(s, d), load_index(s, path), "0.8"))
@@ -76,14 +75,12 @@ def q_as_of(s, d):
 
 def q_sales_of_mentions(s, d):
     """Mentions of part names and the revenue of the part that gave the name, by customer's region."""
-    ship(s)
-    e, r, docs = W.part(s, d)
-    m = extract_with_index(docs, index_of(derive(e, r)), "0.9").groupBy("entity_id").agg(F.count("*").alias("mentions"))
-    line = table(s, d, "lineitem").select("l_orderkey", "l_partkey", (F.col("l_extendedprice") * (1 - F.col("l_discount"))).alias("money"))
+    m = extract_with_index(W.part(s, d)[2], corpus_index(s, d, "part"), "0.9").groupBy("entity_id").agg(F.count("*").alias("mentions"))
+    line = table(s, d, "lineitem").select("l_orderkey", "l_partkey", F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")) * 100).cast("long").alias("cents"))
     sold = line.join(m, F.col("l_partkey") == F.col("entity_id")).join(table(s, d, "orders").select("o_orderkey", "o_custkey"), F.col("l_orderkey") == F.col("o_orderkey"))
     nation = table(s, d, "nation").join(table(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey")).select("n_nationkey", "r_name")
     placed = sold.join(table(s, d, "customer").select("c_custkey", "c_nationkey"), F.col("o_custkey") == F.col("c_custkey")).join(nation, F.col("c_nationkey") == F.col("n_nationkey"))
-    return placed.groupBy("r_name", "entity_id", "mentions").agg(F.round(F.sum("money"), 2).alias("revenue"))
+    return placed.groupBy("r_name", "entity_id", "mentions").agg(F.sum("cents").alias("revenue_cents"))
 
 
 def q_rank(s, d):
@@ -150,10 +147,9 @@ def q_to_json(s, d):
 
 
 def q_verify(s, d):
-    ship(s)
-    ix, b, _, _ = _setup(s, d)
+    ix, b, _, high = _setup(s, d)
     docs = W.documents(s, d)
-    return _rows(verify.verify(kernel.run(docs, ix.in_memory(), b, output="candidates"), docs, ix.derived, b, ix.longest))
+    return _rows(verify.verify(kernel.run(docs, ix.in_memory(), b, output="candidates"), docs, ix.derived, b, max(ix.longest, high)))
 
 
 def q_rule_jaccard(s, d):
@@ -189,14 +185,12 @@ def q_density(s, d):
 
 def q_many(s, d):
     """Seven-word entities to which many rules apply."""
-    ship(s)
     e, r = W.bench(s, d, 7, many=True)
     return _rows(extract_with_index(W.documents(s, d), index_of(derive(e, r)), "0.8"))
 
 
 def q_many_cut(s, d):
     """The same with at most 64 forms an entity."""
-    ship(s)
     e, r = W.bench(s, d, 7, many=True)
     return _rows(extract_with_index(W.documents(s, d), index_of(derive(e, r, max_derived=64, on_overflow="truncate")), "0.8"))
 
@@ -223,7 +217,6 @@ def _stream(s, d, copies: int = 1) -> DataFrame:  # noqa: ANN001
 
 def q_redelivered(s, d):
     """Mentions of a stream in which every document comes twice."""
-    ship(s)
     sink = shared_path(s, "out")
     run_once(extract_stream(state.drop_redelivered(_stream(s, d, 2)).drop("ts"), _index(s, d), "0.8"), sink, shared_path(s, "state"))
     return _rows(s.read.schema(kernel.MENTION).parquet(sink))
@@ -231,7 +224,6 @@ def q_redelivered(s, d):
 
 def q_first_last(s, d):
     """Per entity the first and last time and the number of mentions, from a stream of mentions with state; its files are in no order of time, so the watermark is wide."""
-    ship(s)
     path, sink = shared_path(s, "in"), shared_path(s, "out")
     _timed(s, d).select("entity_id", "ts").repartition(4).write.parquet(path)
     stream = s.readStream.schema("entity_id long, ts timestamp").option("maxFilesPerTrigger", 2).parquet(path)
@@ -259,8 +251,6 @@ def oracle_sql() -> dict[str, str]:
     rows = "SELECT doc_id, p, l, entity_id, round(score, 6) AS score FROM mentions"
     at8 = f"{_m()} {rows}"
     langs = ", ".join(f"count(*) FILTER (lang = '{x}') AS {x}" for x in LANGUAGES)
-    decode = "replace(replace(replace(replace(replace({}, '&lt;', '<'), '&gt;', '>'), '&quot;', '\"'), '&nbsp;', ' '), '&amp;', '&')"
-    stripped = r"regexp_replace(regexp_replace(html, '<script\b.*?</script\s*>|<style\b.*?</style\s*>|<!--.*?-->', ' ', 'gis'), '<[^>]*>', ' ', 'g')"
     return {
         "scan_documents": "SELECT doc_id, lang, source, n_chars FROM documents WHERE n_chars BETWEEN 100 AND 5000 AND lang IS NOT NULL AND source LIKE '%'",
         "index_roundtrip": at8, "verify": at8, "udf_rule_jaccard": at8,
@@ -270,12 +260,12 @@ def oracle_sql() -> dict[str, str]:
         "join_full_strategy_diff": f"{_m()} SELECT 'both' AS side, count(*) AS n FROM mentions",
         "join_overlapping_mentions": f"{_m(7, 10)} SELECT a.doc_id, a.p, a.l, a.entity_id, b.p AS other_p, b.l AS other_l, b.entity_id AS other_id FROM mentions a JOIN mentions b ON a.doc_id = b.doc_id AND a.entity_id <> b.entity_id AND b.p < a.p + a.l AND (b.p > a.p OR b.p = a.p AND b.entity_id > a.entity_id)",
         "join_asof_events": f"{_m()}{_TIMED}, v AS (SELECT user_id, ts, max(event_id) AS view_id FROM events WHERE event_type = 'view' GROUP BY ALL) SELECT doc_id, p, l, entity_id, view_id FROM tm ASOF LEFT JOIN v ON tm.user_id = v.user_id AND tm.ts >= v.ts",
-        "join_mentions_sales": f"{_m(9, 10, base=W.part_sql())}, n AS (SELECT entity_id, count(*) AS mentions FROM mentions GROUP BY ALL) SELECT r_name, entity_id, mentions, round(sum(l_extendedprice * (1 - l_discount)), 2) AS revenue FROM n JOIN lineitem ON l_partkey = entity_id JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ALL",
+        "join_mentions_sales": f"{_p('0.9', W.part_sql())}, n AS (SELECT entity_id, count(*) AS mentions FROM mentions GROUP BY ALL) SELECT r_name, entity_id, mentions, CAST(sum(CAST(round(l_extendedprice * (1 - l_discount) * 100) AS BIGINT)) AS BIGINT) AS revenue_cents FROM n JOIN lineitem ON l_partkey = entity_id JOIN orders ON o_orderkey = l_orderkey JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey GROUP BY ALL",
         "win_rank_entities": f"{_m()}, n AS (SELECT lang, entity_id, count(*) AS n FROM mentions JOIN documents USING (doc_id) GROUP BY ALL) SELECT lang, entity_id, n, CAST(rank() OVER (PARTITION BY lang ORDER BY n DESC) AS INT) AS rank, CAST(dense_rank() OVER (PARTITION BY lang ORDER BY n DESC) AS INT) AS dense, CAST(ntile(4) OVER (PARTITION BY lang ORDER BY n DESC, entity_id) AS INT) AS quarter FROM n",
         "win_running_mentions": f"{_m()} SELECT doc_id, p, l, entity_id, count(*) OVER (PARTITION BY doc_id ORDER BY p, l, entity_id ROWS UNBOUNDED PRECEDING) AS so_far FROM mentions",
         "win_range_frame": f"{_m()} SELECT doc_id, p, l, entity_id, count(*) OVER (PARTITION BY doc_id ORDER BY p RANGE BETWEEN 20 PRECEDING AND CURRENT ROW) AS near FROM mentions",
         "fn_string": f"{_b()} SELECT entity_id, array_to_string(list_transform(tokens, lambda x: left(x, 1)), '') AS initials, levenshtein(regexp_replace(tokens[1], '[^a-z0-9]', '_', 'g'), regexp_replace(tokens[2], '[^a-z0-9]', '_', 'g')) AS distance, translate(array_to_string(tokens, ' '), 'aeiou', '*****') AS masked, length(array_to_string(tokens, ' ')) AS length FROM entities",
-        "strip_markup": f"SELECT page_id, length(t) AS length, md5(t) AS digest FROM (SELECT page_id, {decode.format(stripped)} AS t FROM pages)",
+        "strip_markup": f"SELECT page_id, length(t) AS length, md5(t) AS digest FROM (SELECT page_id, {W.VISIBLE_SQL} AS t FROM pages)",
         "fn_date": "SELECT CAST(ts AS DATE) AS day, CAST(hour(ts) AS INT) AS hour, count(*) AS n, CAST(max(date_diff('day', DATE '2020-01-01', CAST(ts AS DATE))) AS INT) AS age FROM events GROUP BY 1, 2",
         "fn_bounds": "SELECT tau, n, greatest(1, n * tau // 100) AS min_size, (n * 100 + tau - 1) // tau AS max_size, (n * tau + 99) // 100 AS need, n - (n * tau + 99) // 100 + 1 AS prefix_len FROM (SELECT unnest([60, 70, 75, 80, 85, 90, 100]) AS tau), (SELECT CAST(unnest(range(1, 41)) AS INT) AS n)",
         "fn_arrays": f"{_b()} SELECT doc_id, len(list_distinct(tokens)) AS distinct, len(list_intersect(h, t)) AS common, len(list_distinct(list_filter(h, lambda x: NOT list_contains(t, x)))) AS only_head, len(list_distinct(h || t)) AS either, array_to_string(list_sort(list_distinct(h))[1:3], ' ') AS first, list_contains(tokens, 'the') AS has_the FROM (SELECT doc_id, tokens, tokens[1:50] AS h, tokens[51:100] AS t FROM docs)",
@@ -283,6 +273,7 @@ def oracle_sql() -> dict[str, str]:
         "fn_to_json": f"{_m()} SELECT doc_id, '{{\"p\":' || p || ',\"l\":' || l || ',\"entity_id\":' || entity_id || '}}' AS mention FROM mentions",
         "rule_jaccard": f"{_b()} SELECT entity_id, round(max(o / (len(ft) + len(ct) - o)), 6) AS score FROM (SELECT entity_id, f.tokens AS ft, c.tokens AS ct, {_COMMON_SQL} AS o FROM chunks c JOIN forms f USING (entity_id)) GROUP BY entity_id",
         "udaf_mention_density": f"{_m()} SELECT doc_id, round(sum(l) / max(len(tokens)), 6) AS density FROM mentions JOIN docs USING (doc_id) GROUP BY doc_id",
+        "extract_many_rules": f"{_p(base=W.bench_sql(7, many=True))} {rows}",
         "extract_overlap": f"{_m(COMMON, LONGEST, measure='overlap')} {rows}",
         "stream_sliding_counts": f"{_m()}{_TIMED} SELECT time_bucket(INTERVAL 15 MINUTES, ts) - INTERVAL 15 MINUTES * k AS start, entity_id, count(*) AS n FROM tm, (SELECT unnest(range(4)) AS k) GROUP BY ALL",
         "stream_session_counts": f"{_m()}{_TIMED}, g AS (SELECT entity_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS new FROM tm WINDOW w AS (PARTITION BY entity_id ORDER BY ts)), i AS (SELECT *, sum(new) OVER (PARTITION BY entity_id ORDER BY ts) AS k FROM g) SELECT min(ts) AS start, entity_id, count(*) AS n FROM i GROUP BY entity_id, k",

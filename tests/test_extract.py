@@ -1,5 +1,6 @@
 import itertools
 import random
+from fractions import Fraction
 
 import pytest
 
@@ -97,6 +98,31 @@ def test_deltas_replay(example):
     assert sorted(map(tuple, again.collect())) == sorted(map(tuple, fronts.select("doc_id", "p", "l", "rank").collect()))
 
 
+def test_replay_over_gaps(spark):
+    """Tokens leave at lengths whose windows are not listed."""
+    rows = [(1, 0, 2, 5), (1, 0, 4, 6), (1, 0, 4, 5), (1, 1, 3, 7)]
+    fronts = spark.createDataFrame(rows, "doc_id long, p int, l int, rank int")
+    again = candidates.replay(candidates.deltas(fronts), fronts.select("doc_id", "p", "l").distinct())
+    assert sorted(map(tuple, again.collect())) == sorted(rows)
+
+
+def test_fuzzy_extraction_is_the_definition(spark):
+    e = spark.createDataFrame([(1, ["auckland", "nz", "data"]), (2, ["university", "press"]), (3, ["amazon"])], "entity_id long, tokens array<string>")
+    texts = ["the aukland nz data school", "universty press of amazn", "press university", "amazon nz auckland data", "", "datas nz"]
+    docs = spark.createDataFrame([(i, t.split()) for i, t in enumerate(texts)], "doc_id long, tokens array<string>")
+    for tau in ("0.6", "0.8"):
+        want = []
+        for i, t in enumerate(texts):
+            t = t.split()
+            for p in range(len(t)):
+                for l in range(1, len(t) - p + 1):
+                    for r in e.collect():
+                        score = measures.fuzzy_jaccard(r.tokens, t[p : p + l])
+                        if score >= Fraction(tau):
+                            want.append((i, p, l, r.entity_id, round(float(score), 6)))
+        assert want and key(baselines.fuzzy_extract(docs, e, tau)) == sorted(want)
+
+
 def test_empty_inputs(spark):
     e = spark.createDataFrame([], "entity_id long, tokens array<string>")
     docs = spark.createDataFrame([(1, None), (2, "")], "doc_id long, text string")
