@@ -1,6 +1,7 @@
 import hashlib
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
 import pytest
@@ -49,13 +50,79 @@ def test_pii(odd):
     assert [r.text for r in pii.redact_documents(odd).where("doc_id = 1").collect()] == [None]
 
 
-def test_perplexity_model_sums_to_one():
-    text = "the cat sat on the mat and the rat ran at the hat. " * 20
-    n = np.bincount(perplexity.codes(text), minlength=perplexity.CLASSES**4)
-    at = np.flatnonzero(n)
-    m = perplexity.KneserNey(at, n[at])
-    for context in (0, int(at[3]) >> 5, 9999):
-        assert abs(np.exp(m.log_p((context << 5) + np.arange(32))).sum() - 1) < 1e-9
+def plain_kneser_ney(texts):
+    """Probability of the last of any symbols after the others, from the definition, by a function of a tuple."""
+    order = perplexity.ORDER
+    counts = {order: Counter()}
+    for t in texts:
+        own = perplexity.symbols(t).tolist()
+        counts[order].update(tuple(own[i : i + order]) for i in range(len(own) - order + 1))
+    for k in range(order - 1, 0, -1):
+        counts[k] = Counter(g[1:] for g in counts[k + 1])
+    cut = {k: [0.0, *perplexity.discounts(Counter(c.values()))] for k, c in counts.items()}
+    after = {k: {} for k in counts}
+    for k, c in counts.items():
+        for g, n in c.items():
+            after[k].setdefault(g[:-1], []).append(n)
+
+    def p(g):
+        k = len(g)
+        if not k:
+            return 1 / (len(counts[1]) + 1)
+        own = after[k].get(g[:-1])
+        if not own:
+            return p(g[1:])
+        n, d = counts[k][g], cut[k]
+        left = sum(d[min(x, 3)] for x in own)
+        return (n - d[min(n, 3)] + left * p(g[1:])) / sum(own)
+
+    return p, counts
+
+
+def test_model_is_kneser_ney(spark):
+    texts = ["the cat sat on the mat and the rat ran at the hat. " * 8, "\u0436\u0443\u043a \u0436\u0443\u0436\u0436\u0438\u0442 12", "The HAT!", "x", "a cat on a hat and a rat on the mat"]
+    docs = spark.createDataFrame([(t, "en") for t in texts] + [("le chat", "fr"), (None, "en"), ("", "de")], "text string, lang string")
+    p, counts = plain_kneser_ney(texts)
+    rows = perplexity.probabilities(perplexity.count_ngrams(docs)).where("lang = 0").collect()
+    assert len(rows) == len(counts[perplexity.ORDER])
+    back = lambda c: ord(c) - 0x21 if ord(c) < 0x250 + 0x21 else ord(c)
+    for r in rows:
+        g = tuple(map(back, r.g))
+        assert r.p == pytest.approx(p(g), rel=1e-9)
+        assert np.uint64(r.h % (1 << 64)) == perplexity.grams(np.array(g, np.uint32))[0]
+    every = [(*g, x) for g in list({g[:-1] for g in counts[5]})[:5] for x in [y[0] for y in counts[1]]]
+    sums = Counter()
+    for g in every:
+        sums[g[:-1]] += p(g)
+    assert all(abs(v + p((*c, -1)) - 1) < 1e-9 for c, v in sums.items())
+
+
+@pytest.mark.parametrize("part", [perplexity.PART, 50])
+def test_perplexity_as_plain_python(spark, part):
+    texts = ["the cat sat on the mat and the rat ran at the hat. " * 3, "a cat on a hat and a rat on the mat", "12 !! ##"]
+    docs = spark.createDataFrame([(i, t, "en") for i, t in enumerate(texts)] + [(7, None, "en"), (8, "", "xx")], "doc_id long, text string, lang string")
+    p, _ = plain_kneser_ney(texts)
+    got = {r.doc_id: r.perplexity for r in perplexity.judge(docs, part=part).collect()}
+    assert got[7] is None and got[8] is None
+    for i, t in enumerate(texts):
+        own = perplexity.symbols(t).tolist()
+        want = -sum(np.log(p(tuple(own[k : k + 5]))) for k in range(len(t))) / len(t)
+        assert np.log(got[i]) == pytest.approx(want, rel=1e-5)
+
+
+def test_whole_query_has_the_base_counts(spark):
+    d = "/root/testdata/sf0.001"
+    texts = {r.doc_id: r.text or "" for r in spark.read.parquet(f"{d}/documents.parquet").collect()}
+    rows = perplexity.op3_quality(spark, d).collect()
+    assert len(rows) == len(texts)
+    for r in rows:
+        t = texts[r.doc_id]
+        w = re.findall("[^\\x20\\x09-\\x0D]+", t)
+        three = Counter(zip(w, w[1:], w[2:], strict=False))
+        covered = {k for i in range(len(w) - 2) if three[tuple(w[i : i + 3])] > 1 for k in range(i, i + 3)}
+        lines = [x for x in t.split("\n") if re.search("[^\\x20\\x09-\\x0D]", x)]
+        assert (r.n_words, r.word_chars, r.n_symbols, r.n_dup_lines, r.n_repeat_words) == (len(w), sum(map(len, w)), len(re.findall("[#*$%&|<>]", t)), len(lines) - len(set(lines)), len(covered))
+        assert r.base_failed == (len(w) < 50 or 100 * len(covered) > 50 * len(w)) and not (r.base_failed and r.kept)
 
 
 def test_base_rules():
