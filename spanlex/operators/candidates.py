@@ -15,15 +15,15 @@ def enumerate_windows(docs: DataFrame, low: int, high: int) -> DataFrame:
 
 
 def ranked(docs: DataFrame, order: DataFrame) -> DataFrame:
-    """(doc_id, tokens, valid): valid holds per place the rank, or for tokens that no form holds a number below zero that is their own.
+    """(doc_id, valid): valid holds per place the rank, or for tokens that no form holds a number below zero that is their own.
 
-    Distinct tokens meet the order, so its rows go to a document once for each of its different tokens.
+    One row a token meets the order, by its hash or, while the order is small, where it is; then a document's numbers come
+    together in one shuffle, without its text.
     """
-    own = docs.select("doc_id", F.explode(F.array_distinct("tokens")).alias("token"))
-    known = own.join(order.select("token", "rank"), "token")
-    of = known.groupBy("doc_id").agg(F.map_from_entries(F.collect_list(F.struct("token", F.col("rank").cast("long")))).alias("m"))
-    unknown = lambda t: -1 - F.shiftrightunsigned(F.xxhash64(t), 2)
-    return docs.join(of, "doc_id").select("doc_id", "tokens", F.transform("tokens", lambda t: F.coalesce(F.col("m")[t], unknown(t))).alias("valid"))
+    rows = docs.select("doc_id", F.posexplode("tokens").alias("pos", "token")).join(order.select("token", "rank"), "token", "left")
+    number = F.coalesce(F.col("rank").cast("long"), -1 - F.shiftrightunsigned(F.xxhash64("token"), 2))
+    own = rows.select("doc_id", "pos", number.alias("r")).groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "r"))).alias("v"))
+    return own.select("doc_id", F.transform("v", lambda x: x["r"]).alias("valid"))
 
 
 def window_prefixes(docs: DataFrame, order: DataFrame, low: int, high: int, bounds: Bounds, semantics: str = "bag") -> DataFrame:

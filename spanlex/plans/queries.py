@@ -15,7 +15,7 @@ from ..operators import baselines, candidates, derive, evaluate, kernel, verify
 from ..operators import rules as R
 from ..session import cut, shared_path
 from ..sources.tables import table, visible_text
-from ..streaming.extract import extract_stream, mention_counts, run_once
+from ..streaming.extract import extract_stream, run_once
 from . import workloads as W
 from .extract import Index, extract_with_index, index_of, write_index
 from .extract import derive as derive_forms
@@ -310,8 +310,13 @@ def q_brute(s, d):
 
 
 def q_accessed(s, d):
-    ix, b, low, high = _setup(s, d)
-    return evaluate.accessed_entries(W.documents(s, d), ix.order, ix.postings, b, low, high, ix.longest)
+    """Index entries that each strategy reads, for every document with a window that may be similar to anything."""
+    docs, ix, b = cut(W.documents(s, d)), _index(s, d), B.Bounds(B.Tau.parse("0.8"))
+    each = [kernel.run(docs, ix.in_memory(), b, x, output="accessed").withColumnRenamed("entries", x) for x in kernel.STRATEGIES]
+    out = each[0].where("enumerate > 0")
+    for e in each[1:]:
+        out = out.join(e, "doc_id")
+    return out
 
 
 def q_prefix_operations(s, d):
@@ -454,12 +459,6 @@ def q_stream(s, d):
     return _rows(s.read.schema(kernel.MENTION).parquet(sink))
 
 
-def q_tumbling(s, d):
-    """Mentions per entity and hour of event time; the same plan runs on streams."""
-    m = _mentions(s, d).join(table(s, d, "events").select(F.col("event_id").alias("doc_id"), "ts"), "doc_id")
-    return mention_counts(m).select("start", "entity_id", "n")
-
-
 def q_udtf(s, d):
     """The same mentions through the table function of SQL."""
     register_extract(s, _index(s, d).in_memory())
@@ -549,7 +548,7 @@ def queries() -> dict[str, Query]:
         "agg_mentions_by_entity": q_by_entity, "agg_rollup_lang_source": q_rollup, "agg_cube": q_cube, "join_semi_docs_with_mentions": q_semi,
         "join_anti_docs_without": q_anti, "set_missed_truth": q_missed, "topk_entities": q_topk, "topk_per_document": q_best_per_document,
         "win_gap_between_mentions": q_gaps, "mentions_by_label": q_quality_labels, "sales_by_brand_word": q_sales, "extract_pages": q_pages,
-        "fn_json": q_json, "mentions_by_hour": q_hours, "case_study": q_case, "stream_equals_batch": q_stream, "stream_tumbling_counts": q_tumbling,
+        "fn_json": q_json, "mentions_by_hour": q_hours, "case_study": q_case, "stream_equals_batch": q_stream,
     }
     out |= {f"extract_mentions_{t}": _extract((t, 100)) for t in TAUS}
     out |= {f"candidates_{x}": q_candidates(x) for x in ("enumerate", "clustered", "incremental", "deferred")}
@@ -656,7 +655,6 @@ def oracle_sql() -> dict[str, str]:
         "win_gap_between_mentions": f"{_m()} SELECT doc_id, p, l, entity_id, p - lag(p) OVER (PARTITION BY doc_id ORDER BY p, l, entity_id) AS gap FROM mentions",
         "mentions_by_label": f"{_m()} SELECT quality, toxic, count(*) AS mentions FROM mentions JOIN labels USING (doc_id) GROUP BY ALL",
         "mentions_by_hour": f"{_m()} SELECT date_trunc('hour', ts) AS hour, count(*) AS mentions FROM mentions JOIN events ON event_id = doc_id GROUP BY ALL",
-        "stream_tumbling_counts": f"{_m()} SELECT date_trunc('hour', ts) AS start, entity_id, count(*) AS n FROM mentions JOIN events ON event_id = doc_id GROUP BY ALL",
         "fn_json": "SELECT event_type, count(*) AS n, CAST(sum(CAST(json_extract(props, '$.k') AS INT)) AS BIGINT) AS sum_k, max(CAST(json_extract(props, '$.k') AS INT)) AS max_k FROM events GROUP BY ALL",
         "sales_by_brand_word": f"{_p('0.9', W.part_sql())}, found AS (SELECT DISTINCT entity_id FROM mentions), sold AS (SELECT l_partkey, sum(CAST(round(l_extendedprice * (1 - l_discount) * 100) AS BIGINT)) AS cents FROM lineitem GROUP BY l_partkey), called AS (SELECT p_partkey, p_brand, regexp_extract_all(lower(p_name), '[\\p{{L}}\\p{{N}}]+') AS t FROM part) SELECT p_brand, t[1] AS word, count(*) AS parts, CAST(sum(cents) AS BIGINT) AS revenue_cents FROM called JOIN found ON p_partkey = entity_id JOIN sold ON p_partkey = l_partkey WHERE len(t) > 0 GROUP BY ALL",
         "set_missed_truth": _m() + _TRUTH + " SELECT class, count(*) AS missed FROM truth ANTI JOIN mentions USING (doc_id, p, l, entity_id) GROUP BY class",

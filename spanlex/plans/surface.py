@@ -9,10 +9,10 @@ from pyspark.sql import functions as F
 from ..functions import bounds as B
 from ..functions import measures
 from ..operators import joins, kernel, verify
-from ..session import shared_path, ship
+from ..session import cut, shared_path, ship
 from ..sources.tables import table, visible_text
 from ..streaming import state
-from ..streaming.extract import extract_stream, mention_counts, run_once
+from ..streaming.extract import extract_stream, mention_counts, run_complete, run_once, run_version
 from . import workloads as W
 from .extract import derive, extract_with_index, index_of, load_index, write_index
 from .queries import Query, _b, _index, _m, _mentions, _p, _rows, _setup, corpus_index
@@ -131,7 +131,8 @@ def q_bounds(s, d):
 
 def q_arrays(s, d):
     t = F.col("tokens")
-    head, tail = F.slice(t, 1, 50), F.slice(t, 51, 50)
+    half = F.ceil(F.size(t) / 2).cast("int")
+    head, tail = F.slice(t, F.lit(1), half), F.slice(t, half + 1, F.size(t))
     return W.documents(s, d).select("doc_id", F.size(F.array_distinct(t)).alias("distinct"), F.size(F.array_intersect(head, tail)).alias("common"), F.size(F.array_except(head, tail)).alias("only_head"), F.size(F.array_union(head, tail)).alias("either"), F.array_join(F.slice(F.array_sort(F.array_distinct(head)), 1, 3), " ").alias("first"), F.exists(t, lambda x: x == "the").alias("has_the"))
 
 
@@ -199,29 +200,76 @@ def q_overlap(s, d):
     return _rows(_mentions(s, d, str(COMMON), measure="overlap", max_window=LONGEST))
 
 
-def q_sliding(s, d):
-    return mention_counts(_timed(s, d), slide="15 minutes").select("start", "entity_id", "n")
+def _counts(**window: str) -> Query:
+    """Mentions per entity and window of event time, from a stream of mentions that comes file by file."""
 
+    def q(s, d):
+        path, sink = shared_path(s, "in"), shared_path(s, "out")
+        _timed(s, d).select("entity_id", "ts").repartition(4).write.parquet(path)
+        stream = s.readStream.schema("entity_id long, ts timestamp").option("maxFilesPerTrigger", 2).parquet(path)
+        run_complete(mention_counts(stream, watermark="400 days", **window), sink, shared_path(s, "state"))
+        return s.read.schema("start timestamp, end timestamp, entity_id long, n long").parquet(sink).select("start", "entity_id", "n")
 
-def q_sessions(s, d):
-    return mention_counts(_timed(s, d), gap="30 minutes").select("start", "entity_id", "n")
+    return q
+
+
+def q_late(s, d):
+    """Mentions per entity and hour where some come after the watermark has passed their hour: those are dropped, all others counted once."""
+    path, sink, state_path = shared_path(s, "in"), shared_path(s, "out"), shared_path(s, "state")
+    m = cut(_timed(s, d).select("doc_id", "entity_id", "ts"))
+    on_time = m.where(f"doc_id % {LATE} <> 0")
+    limit = on_time.agg(F.max("ts") - F.expr("INTERVAL 2 HOURS")).first()[0]
+    end = on_time.agg((F.max("ts") + F.expr("INTERVAL 10 DAYS")).alias("ts")).select(F.lit(-1).cast("long").alias("entity_id"), "ts")
+    for rows in (on_time.select("entity_id", "ts"), m.where(f"doc_id % {LATE} = 0").where(F.col("ts") < F.lit(limit)).select("entity_id", "ts"), end):
+        rows.coalesce(1).write.mode("append").parquet(path)
+        run_once(mention_counts(s.readStream.schema("entity_id long, ts timestamp").parquet(path)), sink, state_path)
+    return s.read.schema("start timestamp, end timestamp, entity_id long, n long").parquet(sink).select("start", "entity_id", "n")
+
+
+#: One document in so many comes late.
+LATE = 5
 
 
 def _stream(s, d, copies: int = 1) -> DataFrame:  # noqa: ANN001
-    """documents with the time of the event of the same number as a stream of files; each row `copies` times."""
+    """documents with the time of the event of the same number as a stream of files, one at a time; each row in `copies` files."""
     path = shared_path(s, "in")
     docs = table(s, d, "documents").select("doc_id", "text").join(table(s, d, "events").select(F.col("event_id").alias("doc_id"), "ts"), "doc_id")
-    docs.withColumn("copy", F.explode(F.sequence(F.lit(1), F.lit(copies)))).drop("copy").repartition(4).write.parquet(path)
-    return s.readStream.schema("doc_id long, text string, ts timestamp").parquet(path)
+    for _ in range(copies):
+        docs.coalesce(2).write.mode("append").parquet(path)
+    return s.readStream.schema("doc_id long, text string, ts timestamp").option("maxFilesPerTrigger", 1).parquet(path)
 
 
 def q_redelivered(s, d):
-    """Mentions of a stream in which every document comes twice."""
+    """Mentions of a stream in which every document comes again in a later file."""
     sink = shared_path(s, "out")
-    run_once(extract_stream(state.drop_redelivered(_stream(s, d, 2)).drop("ts"), _index(s, d), "0.8"), sink, shared_path(s, "state"))
+    once = state.drop_redelivered(_stream(s, d, 2), watermark="400 days")
+    run_once(extract_stream(once.drop("ts"), _index(s, d), "0.8"), sink, shared_path(s, "state"))
     return _rows(s.read.schema(kernel.MENTION).parquet(sink))
 
 
+def q_versions(s, d):
+    """Mentions of a stream whose dictionary gets its rules after the first half of the documents has come."""
+    path, sink, state_path = shared_path(s, "in"), shared_path(s, "out"), shared_path(s, "state")
+    docs = table(s, d, "documents").select("doc_id", "text")
+    for version, half in ((1, "doc_id % 2 = 0"), (2, "doc_id % 2 <> 0")):
+        docs.where(half).coalesce(2).write.mode("append").parquet(path)
+        run_version(s.readStream.schema("doc_id long, text string").parquet(path), _index(s, d, 4, version == 2), "0.8", version, sink, state_path)
+    return s.read.schema(kernel.MENTION + ", version int").parquet(sink).select("version", "doc_id", "p", "l", "entity_id", F.round("score", 6).alias("score"))
+
+
+def q_listagg(s, d):
+    """The documents of each entity as one string."""
+    m = _mentions(s, d).select("entity_id", "doc_id").distinct()
+    return s.sql("SELECT entity_id, listagg(CAST(doc_id AS string), ',') WITHIN GROUP (ORDER BY doc_id) AS docs FROM {m} GROUP BY entity_id", m=m)
+
+
+def q_approximate(s, d):
+    """Different tokens of documents by language: exact, by HyperLogLog++, and by sketches of sources that are merged."""
+    t = W.documents(s, d).join(table(s, d, "documents").select("doc_id", "lang", "source"), "doc_id").select("lang", "source", F.explode("tokens").alias("token"))
+    sketches = t.groupBy("lang", "source").agg(F.hll_sketch_agg("token", 14).alias("k")).groupBy("lang").agg(F.hll_sketch_estimate(F.hll_union_agg("k")).alias("by_sketch"))
+    return t.groupBy("lang").agg(F.countDistinct("token").alias("exact"), F.approx_count_distinct("token", 0.02).alias("approximate")).join(sketches, "lang")
+
+
 def q_first_last(s, d):
     """Per entity the first and last time and the number of mentions, from a stream of mentions with state; its files are in no order of time, so the watermark is wide."""
     path, sink = shared_path(s, "in"), shared_path(s, "out")
@@ -239,7 +287,8 @@ def queries() -> dict[str, Query]:
         "win_rank_entities": q_rank, "win_running_mentions": q_running, "win_range_frame": q_range_frame, "fn_string": q_string, "strip_markup": q_markup,
         "fn_date": q_date, "fn_bounds": q_bounds, "fn_arrays": q_arrays, "fn_maps": q_maps, "fn_to_json": q_to_json, "verify": q_verify, "rule_jaccard": q_rule_jaccard,
         "udf_rule_jaccard": q_udf, "udaf_mention_density": q_density, "extract_many_rules": q_many, "extract_many_rules_64": q_many_cut, "extract_overlap": q_overlap,
-        "stream_sliding_counts": q_sliding, "stream_session_counts": q_sessions, "stream_redelivered": q_redelivered, "stream_first_last": q_first_last,
+        "stream_tumbling_counts": _counts(), "stream_sliding_counts": _counts(slide="15 minutes"), "stream_session_counts": _counts(gap="30 minutes"), "stream_late_rows": q_late, "stream_dictionary_change": q_versions,
+        "stream_redelivered": q_redelivered, "stream_first_last": q_first_last, "agg_listagg": q_listagg, "agg_approximate": q_approximate,
     }
 
 
@@ -268,7 +317,7 @@ def oracle_sql() -> dict[str, str]:
         "strip_markup": f"SELECT page_id, length(t) AS length, md5(t) AS digest FROM (SELECT page_id, {W.VISIBLE_SQL} AS t FROM pages)",
         "fn_date": "SELECT CAST(ts AS DATE) AS day, CAST(hour(ts) AS INT) AS hour, count(*) AS n, CAST(max(date_diff('day', DATE '2020-01-01', CAST(ts AS DATE))) AS INT) AS age FROM events GROUP BY 1, 2",
         "fn_bounds": "SELECT tau, n, greatest(1, n * tau // 100) AS min_size, (n * 100 + tau - 1) // tau AS max_size, (n * tau + 99) // 100 AS need, n - (n * tau + 99) // 100 + 1 AS prefix_len FROM (SELECT unnest([60, 70, 75, 80, 85, 90, 100]) AS tau), (SELECT CAST(unnest(range(1, 41)) AS INT) AS n)",
-        "fn_arrays": f"{_b()} SELECT doc_id, len(list_distinct(tokens)) AS distinct, len(list_intersect(h, t)) AS common, len(list_distinct(list_filter(h, lambda x: NOT list_contains(t, x)))) AS only_head, len(list_distinct(h || t)) AS either, array_to_string(list_sort(list_distinct(h))[1:3], ' ') AS first, list_contains(tokens, 'the') AS has_the FROM (SELECT doc_id, tokens, tokens[1:50] AS h, tokens[51:100] AS t FROM docs)",
+        "fn_arrays": f"{_b()} SELECT doc_id, len(list_distinct(tokens)) AS distinct, len(list_intersect(h, t)) AS common, len(list_distinct(list_filter(h, lambda x: NOT list_contains(t, x)))) AS only_head, len(list_distinct(h || t)) AS either, array_to_string(list_sort(list_distinct(h))[1:3], ' ') AS first, list_contains(tokens, 'the') AS has_the FROM (SELECT doc_id, tokens, tokens[1 : (len(tokens) + 1) // 2] AS h, tokens[(len(tokens) + 1) // 2 + 1 :] AS t FROM docs)",
         "fn_maps": f"{_b()} SELECT doc_id, count(*) AS keys, max(n) AS most, coalesce(max(n) FILTER (tok = 'the'), 0) AS n_the FROM (SELECT doc_id, tok, count(*) AS n FROM (SELECT doc_id, unnest(tokens) AS tok FROM docs) GROUP BY ALL) GROUP BY doc_id",
         "fn_to_json": f"{_m()} SELECT doc_id, '{{\"p\":' || p || ',\"l\":' || l || ',\"entity_id\":' || entity_id || '}}' AS mention FROM mentions",
         "rule_jaccard": f"{_b()} SELECT entity_id, round(max(o / (len(ft) + len(ct) - o)), 6) AS score FROM (SELECT entity_id, f.tokens AS ft, c.tokens AS ct, {_COMMON_SQL} AS o FROM chunks c JOIN forms f USING (entity_id)) GROUP BY entity_id",
@@ -277,6 +326,10 @@ def oracle_sql() -> dict[str, str]:
         "extract_overlap": f"{_m(COMMON, LONGEST, measure='overlap')} {rows}",
         "stream_sliding_counts": f"{_m()}{_TIMED} SELECT time_bucket(INTERVAL 15 MINUTES, ts) - INTERVAL 15 MINUTES * k AS start, entity_id, count(*) AS n FROM tm, (SELECT unnest(range(4)) AS k) GROUP BY ALL",
         "stream_session_counts": f"{_m()}{_TIMED}, g AS (SELECT entity_id, ts, CASE WHEN ts < lag(ts) OVER w + INTERVAL 30 MINUTES THEN 0 ELSE 1 END AS new FROM tm WINDOW w AS (PARTITION BY entity_id ORDER BY ts)), i AS (SELECT *, sum(new) OVER (PARTITION BY entity_id ORDER BY ts) AS k FROM g) SELECT min(ts) AS start, entity_id, count(*) AS n FROM i GROUP BY entity_id, k",
+        "stream_tumbling_counts": f"{_m()}{_TIMED} SELECT date_trunc('hour', ts) AS start, entity_id, count(*) AS n FROM tm GROUP BY ALL",
+        "stream_late_rows": f"{_m()}{_TIMED} SELECT date_trunc('hour', ts) AS start, entity_id, count(*) AS n FROM tm WHERE doc_id % {LATE} <> 0 GROUP BY ALL",
+        "stream_dictionary_change": f"SELECT 1 AS version, * FROM ({_m(rules=False)} {rows} WHERE doc_id % 2 = 0) UNION ALL SELECT 2, * FROM ({_m()} {rows} WHERE doc_id % 2 <> 0)",
+        "agg_listagg": f"{_m()} SELECT entity_id, string_agg(CAST(doc_id AS VARCHAR), ',' ORDER BY doc_id) AS docs FROM (SELECT DISTINCT entity_id, doc_id FROM mentions) GROUP BY entity_id",
         "stream_redelivered": f"{_m()} {rows} WHERE doc_id IN (SELECT event_id FROM events)",
         "stream_first_last": f"{_m()}{_TIMED} SELECT entity_id, min(ts) AS first_ts, max(ts) AS last_ts, count(*) AS n FROM tm GROUP BY entity_id",
     }

@@ -11,13 +11,16 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def read_rules(spark: SparkSession, path: str, format: str = "tsv") -> DataFrame:  # noqa: A002
-    """Rules as (rule_id, lhs, rhs, weight): tsv or csv lines `left<sep>right[<sep>weight]`, json lines, or parquet. Ids follow the sorted pairs."""
+    """Rules as (rule_id, lhs, rhs, weight): tsv or csv lines `left<sep>right[<sep>weight]`, json lines, text lines `left <=> right`, or parquet. Ids follow the sorted pairs."""
     from ..functions.text import tokens
 
     if format in ("tsv", "csv"):
         raw = spark.read.schema("lhs string, rhs string, weight double").option("sep", "\t" if format == "tsv" else ",").csv(path)
     elif format == "json":
         raw = spark.read.schema("lhs string, rhs string, weight double").json(path)
+    elif format == "text":
+        sides = F.split("value", r"\s*<=>\s*")
+        raw = spark.read.text(path).where(F.size(sides) == 2).select(sides[0].alias("lhs"), sides[1].alias("rhs"), F.lit(None).cast("double").alias("weight"))
     elif format == "parquet":
         return spark.read.schema("rule_id long, lhs array<string>, rhs array<string>, weight double").parquet(path)
     else:

@@ -25,3 +25,20 @@ def mention_counts(mentions: DataFrame, ts: str = "ts", watermark: str = "10 min
 def run_once(stream: DataFrame, path: str, checkpoint: str) -> None:
     """Everything that is there now into Parquet under path."""
     stream.writeStream.format("parquet").option("path", path).option("checkpointLocation", checkpoint).trigger(availableNow=True).outputMode("append").start().awaitTermination()
+
+
+def run_complete(stream: DataFrame, path: str, checkpoint: str) -> None:
+    """All counts so far after each batch; the last batch's stay under path."""
+
+    def keep(batch: DataFrame, _: int) -> None:
+        batch.write.mode("overwrite").parquet(path)
+
+    stream.writeStream.outputMode("complete").option("checkpointLocation", checkpoint).trigger(availableNow=True).foreachBatch(keep).start().awaitTermination()
+
+
+def run_version(docs: DataFrame, index: Index, tau: object, version: int, path: str, checkpoint: str, **options: object) -> None:
+    """Mentions of what has come since the last run under this checkpoint, by one version of the dictionary, which they carry along.
+
+    Extraction has no state, so a new version of the dictionary takes over between two runs and no document is read twice.
+    """
+    run_once(extract_stream(docs, index, tau, **options).withColumn("version", F.lit(version)), path, checkpoint)

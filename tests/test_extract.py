@@ -5,12 +5,13 @@ from fractions import Fraction
 import pytest
 
 from spanlex.functions import measures
-from spanlex.functions.bounds import Bounds, Tau
+from spanlex.functions.bounds import Bounds, Tau, window_range
 from spanlex.functions.text import segment, tokenize
-from spanlex.operators import baselines, candidates, kernel
+from spanlex.operators import baselines, candidates, evaluate, kernel
 from spanlex.operators.rules import combinations
 from spanlex.plans import workloads as W
-from spanlex.plans.extract import derive, extract_mentions, extract_with_index, index_of
+from spanlex.plans.extract import derive, extract_mentions, extract_with_index, index_of, save_postings
+from spanlex.sources.tables import read_rules
 
 
 @pytest.fixture(scope="module")
@@ -98,6 +99,45 @@ def test_deltas_replay(example):
     assert sorted(map(tuple, again.collect())) == sorted(map(tuple, fronts.select("doc_id", "p", "l", "rank").collect()))
 
 
+def test_cost_by_joins_is_that_of_the_kernel(spark, example):
+    """The count of entries by its definition over joins, and that of the kernel."""
+    ix, docs = example
+    b = Bounds(Tau.parse("0.7"))
+    low, high = window_range(b, ix.shortest, ix.longest)
+    row = evaluate.accessed_entries(docs, ix.order, ix.postings, b, low, high, ix.longest).first().asDict()
+    assert {x: kernel.run(docs, ix.in_memory(), b, x, output="accessed").first().entries for x in kernel.STRATEGIES} == {x: row[x] for x in kernel.STRATEGIES}
+
+
+def test_bucketed_postings_are_joined_where_they_are(spark, example):
+    ix, _ = example
+    spark.sql("DROP TABLE IF EXISTS postings_by_token")
+    save_postings(ix, "postings_by_token", 4)
+    try:
+        t = spark.table("postings_by_token")
+        both = t.join(t.select("token", "entity_id").withColumnRenamed("entity_id", "other").hint("merge"), "token")
+        assert "Exchange" not in both._jdf.queryExecution().executedPlan().toString() and t.count() == ix.postings.count()
+    finally:
+        spark.sql("DROP TABLE postings_by_token")
+
+
+def test_rule_files(spark, tmp_path):
+    (tmp_path / "r.tsv").write_text("New York\tNY\t0.5\nUniv.\tUniversity\n\tx\n")
+    (tmp_path / "r.csv").write_text("New York,NY,0.5\nUniv.,University\n")
+    (tmp_path / "r.json").write_text('{"lhs": "New York", "rhs": "NY", "weight": 0.5}\n{"lhs": "Univ.", "rhs": "University"}\n')
+    (tmp_path / "r.txt").write_text("New York <=> NY\nnothing\nUniv. <=> University\n")
+    want = [(["new", "york"], ["ny"], 0.5), (["univ"], ["university"], 1.0)]
+    for f in ("tsv", "csv", "json"):
+        assert sorted((r.lhs, r.rhs, r.weight) for r in read_rules(spark, f"file://{tmp_path}/r.{f}", f).collect()) == want
+    assert sorted((r.lhs, r.rhs) for r in read_rules(spark, f"file://{tmp_path}/r.txt", "text").collect()) == [x[:2] for x in want]
+
+
+def test_approximate_counts(spark):
+    from spanlex.plans.surface import q_approximate
+
+    for r in q_approximate(spark, "/root/testdata/sf0.001").collect():
+        assert abs(r.approximate - r.exact) <= 0.1 * r.exact and abs(r.by_sketch - r.exact) <= 0.1 * r.exact
+
+
 def test_replay_over_gaps(spark):
     """Tokens leave at lengths whose windows are not listed."""
     rows = [(1, 0, 2, 5), (1, 0, 4, 6), (1, 0, 4, 5), (1, 1, 3, 7)]
