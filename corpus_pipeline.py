@@ -1,4 +1,9 @@
-"""A corpus pipeline from five of the operators: quality, near duplicates, benchmark leaks, personal data, tokens."""
+"""A corpus pipeline from five of the operators: quality, near duplicates, benchmark leaks, personal data, tokens.
+
+Rows of documents are told apart by id and words; of rows that share both one stays. Null texts are empty to every stage and stay
+null in the column; null ids stay null, and a row without an id stays only if no other row of its group has one. An empty table gives no rows, very
+long texts are read whole, and further columns, whatever their names, pass through all stages but the last.
+"""
 
 from __future__ import annotations
 
@@ -13,7 +18,7 @@ def good_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each group of texts linked by a Jaccard similarity of 0.8 on five-word shingles."""
+    """The document with the least id of each group of texts whose fingerprints are near and whose five-word shingles have a similarity of 0.8."""
     return similar.drop_similar(docs)
 
 
