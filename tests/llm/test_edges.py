@@ -84,3 +84,36 @@ def plain_pipeline(spark):
 def test_pipeline_as_plain_python(spark):
     got = {r.doc_id: (r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in corpus_pipeline.run(spark, DIR).collect()}
     assert got and got == plain_pipeline(spark)
+
+
+def pipeline_of(spark, docs, tmp_path):
+    """run() over these documents, beside the small labels and test items."""
+    out = f"{tmp_path}/sf"
+    docs.write.parquet(f"{out}/documents.parquet")
+    for name in ("labels", "benchmark"):
+        spark.read.parquet(f"{DIR}/{name}.parquet").write.parquet(f"{out}/{name}.parquet")
+    return corpus_pipeline.run(spark, out)
+
+
+COLUMNS = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_pipeline_of_nothing(spark, tmp_path):
+    assert pipeline_of(spark, spark.createDataFrame([], COLUMNS), tmp_path).count() == 0
+
+
+def test_pipeline_of_odd_rows(spark, tmp_path):
+    """Nulls, empty and very long texts, repeated rows and ids, and clashing columns; without enough positives nothing is good."""
+    good = spark.read.parquet(f"{DIR}/documents.parquet").select("doc_id", "text", "lang", "source", "n_chars")
+    long = " ".join(r.text for r in good.where("text IS NOT NULL").limit(40).collect()) * 3
+    odd = spark.createDataFrame([(900001, None, "en", None, 0), (900002, "", "en", None, 0), (None, long, "en", None, 0), (None, long, "en", None, 0), (900003, long, None, None, 0)], COLUMNS)
+    docs = good.unionByName(good.limit(50)).unionByName(odd).withColumns({c: F.lit("k") for c in ("cls", "root", "fp", "spans", "key")})
+    rows = pipeline_of(spark, docs, tmp_path).collect()
+    ids = [r.doc_id for r in rows if r.doc_id is not None]
+    assert rows and len(ids) == len(set(ids)) and sum(r.doc_id is None for r in rows) <= 1
+
+
+def test_stages_keep_columns(spark):
+    docs = spark.read.parquet(f"{DIR}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        assert stage(spark, docs, DIR).schema.names == docs.schema.names
