@@ -8,8 +8,9 @@ remembered per process, up to MEMO of them.
 The vocabulary file is read on the driver, its path is a parameter, and its
 ranks go to every task: as many as the file has, whatever the corpus holds.
 One narrow pass, no shuffle. Null and empty texts have no ids. Repeated rows
-give repeated results; null ids stay. Ids outside the vocabulary can't be
-decoded and raise KeyError.
+give repeated results; null ids stay; very long texts are read whole; an empty
+table gives no rows; other columns, whatever their names, aren't looked at. Ids
+outside the vocabulary can't be decoded and raise KeyError.
 """
 
 from __future__ import annotations

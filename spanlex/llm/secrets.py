@@ -5,7 +5,8 @@ Rules without a mandatory trigram scan every text. Blocks are independent, so
 the scan is one narrow pass: no shuffle, and a lost task is redone alone.
 
 Null and empty texts have no spans. Repeated rows give repeated results. Rows
-with a null id keep it. Columns other than the two named ones are not read.
+with a null id keep it. Very long texts are read whole, an empty table gives no
+rows, and columns other than the two named ones, whatever their names, are not read.
 """
 
 from __future__ import annotations
