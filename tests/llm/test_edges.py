@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 import corpus_pipeline
 from spanlex.llm import bpe, common, decontaminate, perplexity, pii, quality, secrets, similar, simhash, substrings, token_counts, urls
 
+from .test_decontaminate import plain as plain_leaks
 from .test_similar import brute_force
 
 DIR = "/root/testdata/sf0.001"
@@ -41,7 +42,8 @@ def test_clashing_columns_and_nulls(spark, name):
     docs = spark.createDataFrame([(1, "some words of a text"), (1, "some words of a text"), (2, None), (None, None), (None, "x"), (3, ""), (4, "ü" * 30000 + " \U0001f600")], "doc_id long, text string")
     docs = docs.withColumns({c: F.lit("en") for c in CLASHES})
     rows = OPS[name](docs).count()
-    assert rows == {"leaks": 0, "unique": 5}.get(name, 7)
+    # One of the two equal rows, one of the three empty texts (that with the least id), "x" and the long text stay.
+    assert rows == {"leaks": 0, "unique": 4}.get(name, 7)
 
 
 def test_urls_and_tokens_of_nothing(spark):
@@ -63,14 +65,10 @@ def plain_pipeline(spark):
     model = quality.train(docs, read("labels"))
     text = {r.doc_id: r.text or "" for r in docs.collect()}
     text = {d: t for d, t in text.items() if model.score(quality.features(t)[None].astype(float))[0] >= quality.THRESHOLD}
-    text = {d: text[d] for d in text if d in {list(text)[k] for k in brute_force(list(text.items()))}}
-    items = [decontaminate.shingles(decontaminate.words(r.text or "")) for r in read("benchmark").collect()]
-
-    def leaks(t):
-        here = decontaminate.shingles(decontaminate.words(t))
-        return any(x and len(x & here) >= 0.8 * len(x) for x in items)
-
-    text = {d: t for d, t in text.items() if not leaks(t)}
+    ids = list(text)
+    text = {ids[k]: text[ids[k]] for k in brute_force(list(text.items()))}
+    leaking = {d for d, _ in plain_leaks([(r.item_id, r.text) for r in read("benchmark").collect()], text.items())}
+    text = {d: t for d, t in text.items() if d not in leaking}
     path, pattern = bpe.default_vocabulary()
     enc = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=bpe.read_ranks(path), special_tokens={})
     sha = lambda b: hashlib.sha256(b).hexdigest()
