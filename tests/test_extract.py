@@ -9,6 +9,7 @@ from spanlex.functions.bounds import Bounds, Tau, window_range
 from spanlex.functions.text import segment, tokenize
 from spanlex.operators import baselines, candidates, evaluate, kernel
 from spanlex.operators.rules import combinations
+from spanlex.plans import queries
 from spanlex.plans import workloads as W
 from spanlex.plans.extract import derive, extract_mentions, extract_with_index, index_of, save_postings
 from spanlex.sources.tables import read_rules
@@ -197,3 +198,15 @@ def test_weights(spark, example):
     weigh = lambda w: spark.createDataFrame([(i, w) for i in range(1, 6)], "rule_id long, weight double")
     assert key(verify_weighted(found, docs, ix.derived, weigh(1.0), b)) == want
     assert {m[3] for m in key(verify_weighted(found, docs, ix.derived, weigh(0.1), b))} == {1}
+
+
+@pytest.mark.parametrize("strategy", kernel.STRATEGIES)
+def test_candidate_queries_shuffle_no_windows(spark, strategy):
+    """While the index fits in memory, windows never leave their task, and the rows are those of the joins."""
+    d = "/root/testdata/sf0.001"
+    got = queries.queries()[f"candidates_{strategy}"](spark, d)
+    assert "Generate" not in got._jdf.queryExecution().executedPlan().toString()
+    ix, b, low, high = queries._setup(spark, d)
+    want = candidates.generate(W.documents(spark, d), ix.order, ix.postings, b, low, high, ix.longest, strategy)
+    rows = lambda x: sorted(tuple(r) for r in x.collect())
+    assert rows(got) == rows(want)
