@@ -21,14 +21,20 @@ from ..session import ship
 MENTION = "doc_id long, p int, l int, entity_id long, derived_id long, overlap int, union_size int, score double"
 CANDIDATE = "doc_id long, p int, l int, entity_id long"
 STRATEGIES = ("enumerate", "clustered", "incremental", "deferred")
+#: For dictionaries of common words: windows meet forms by two of their rarest tokens instead of one. It gives mentions only.
+PAIRS = "pairs"
 #: Bytes of arrays that go to every task; above them, extraction joins by shuffle.
 BROADCAST_BYTES = 256 << 20
+#: Bytes of arrays of a slice of a dictionary, about; the driver makes and a task holds one slice at a time.
+SLICE_BYTES = 32 << 20
 #: Array bytes of an index for each byte of its text, at most about; what is decided before the index is made goes by this.
 BYTES_PER_TEXT = 5
 #: Tokens of a batch, and rows that a step expands to at once, about.
 BATCH_TOKENS, MOST_ROWS = 1 << 16, 1 << 21
 #: Copies of a token that a form or window tells apart.
 _COPIES = 1 << 16
+#: Copies that pairs of tokens tell apart, and ranks that they can hold; further copies of a token count as the last of these.
+_PAIR_COPIES, _PAIR_RANKS = 8, 1 << 28
 _NONE = np.iinfo(np.int32).max
 
 
@@ -182,7 +188,7 @@ class Kernel:
     """Extraction by one strategy at one threshold."""
 
     def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None) -> None:
-        if strategy not in STRATEGIES:
+        if strategy not in (*STRATEGIES, PAIRS):
             raise ValueError(f"no strategy {strategy}")
         if index.semantics == "set" and max_window is None:
             raise ValueError("a window of any length may have few distinct tokens: sets need max_window")
@@ -204,6 +210,8 @@ class Kernel:
         n = np.arange(1, self.longest + 1)
         self.from_n = 1 + np.searchsorted(self.most[n], np.arange(top + 1), "left")
         self.to_n = np.searchsorted(self.least[n], np.arange(top + 1), "right")
+        if strategy == PAIRS:
+            self._index_pairs()
         self.list_key = np.repeat(np.arange(len(index.list_at) - 1), np.diff(index.list_at)) * (self.longest + 1) + index.list_n if len(index.list_n) else np.zeros(0, np.int64)
 
     # Windows and their prefixes.
@@ -213,13 +221,33 @@ class Kernel:
         all places at once. A prefix never needs more of them than the longest window's. With fresh strategies every window is
         sorted on its own."""
         shared = self.strategy in ("incremental", "deferred")
-        n = len(batch.rank)
-        keep = int(self.prefix.max()) if shared else 0
-        rarest = [np.full(n, _NONE, np.int32) for _ in range(keep)]
-        known, size = np.zeros(n, np.int32), np.zeros(n, np.int32)
         found: list[tuple[np.ndarray, ...]] = []
         rows: list[tuple[np.ndarray, np.ndarray]] = []
         count = 0
+        for l, p, known, size, rarest in self._places(batch, int(self.prefix.max()) if shared else 0):
+            front = known - self.need[size] + 1
+            if shared:
+                columns = [c[p] for c in rarest[: int(front.max())]]
+            else:
+                columns = list(np.sort(self._ranks(batch, p, l, _NONE), 1)[:, : int(front.max())].T)
+            last = np.zeros(len(p), np.int32)
+            for c, own in enumerate(columns):
+                some = np.flatnonzero((front > c) & (own != last))
+                rows.append((some + count, own[some]))
+                last = own
+            found.append((p, np.full(len(p), l), size))
+            count += len(p)
+        none = np.zeros(0, np.int64)
+        p, l, size = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (none, none, none)
+        row, rank = (np.concatenate(x) for x in zip(*rows, strict=True)) if rows else (none, none)
+        return Windows(p, l, size.astype(np.int64), row, rank.astype(np.int64))
+
+    def _places(self, batch: Batch, keep: int) -> Iterator[tuple[int, np.ndarray, np.ndarray, np.ndarray, list[np.ndarray]]]:
+        """For each length the places of windows that hold enough valid tokens, their numbers of valid tokens and sizes, and for all
+        places the `keep` rarest tokens in order, until the next length."""
+        n = len(batch.rank)
+        rarest = [np.full(n, _NONE, np.int32) for _ in range(keep)]
+        known, size = np.zeros(n, np.int32), np.zeros(n, np.int32)
         for l in range(1, min(self.high, n) + 1):
             m = n - l + 1
             known, size, rarest = known[:m], size[:m], [c[:m] for c in rarest]
@@ -236,24 +264,8 @@ class Kernel:
             if l < self.low:
                 continue
             p = np.flatnonzero((known >= self.need[size]) & (np.arange(m) + l <= batch.end[:m]))
-            if not len(p):
-                continue
-            front = known[p] - self.need[size[p]] + 1
-            if shared:
-                columns = [c[p] for c in rarest[: int(front.max())]]
-            else:
-                columns = list(np.sort(self._ranks(batch, p, l, _NONE), 1)[:, : int(front.max())].T)
-            last = np.zeros(len(p), np.int32)
-            for c, own in enumerate(columns):
-                some = np.flatnonzero((front > c) & (own != last))
-                rows.append((some + count, own[some]))
-                last = own
-            found.append((p, np.full(len(p), l), size[p]))
-            count += len(p)
-        none = np.zeros(0, np.int64)
-        p, l, size = (np.concatenate(x) for x in zip(*found, strict=True)) if found else (none, none, none)
-        row, rank = (np.concatenate(x) for x in zip(*rows, strict=True)) if rows else (none, none)
-        return Windows(p, l, size.astype(np.int64), row, rank.astype(np.int64))
+            if len(p):
+                yield l, p, known[p], size[p], rarest
 
     def _ranks(self, batch: Batch, p: np.ndarray, l: int | np.ndarray, other: int) -> np.ndarray:
         """Ranks of windows as rows; `other` stands for unknown tokens, places beyond the window and, for sets, later copies."""
@@ -391,6 +403,8 @@ class Kernel:
 
     def mentions(self, batch: Batch) -> tuple[np.ndarray, ...]:
         """(place, length, origin, form, overlap, union, score) of accepted pairs, each with its best form, the least id among equals."""
+        if self.strategy == PAIRS:
+            return self._mentions_by_pairs(batch)
         p, l, size, entity = self.candidates(batch)
         ix, out = self.index, []
         counts = np.diff(ix.forms_of)[entity] if len(entity) else np.zeros(0, np.int64)
@@ -412,6 +426,75 @@ class Kernel:
         none = np.zeros(0, np.int64)
         return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
 
+    # Pairs. A window and a form with t >= 2 common tokens have two of them, the rarest, among all but the t - 2 most frequent tokens
+    # of either; so one more token than the prefix holds, taken in pairs, misses nothing and meets far fewer forms than single tokens do.
+
+    def _index_pairs(self) -> None:
+        """Forms by pairs of tokens, copies told apart; forms of which one token may do by single tokens, as a pair with itself."""
+        ix = self.index
+        if len(ix.hashes) >= _PAIR_RANKS:
+            raise ValueError(f"pairs of tokens hold at most {_PAIR_RANKS} different ones")
+        n = np.diff(ix.spans)
+        edge = _edges(np.repeat(np.arange(len(n)), n), ix.tokens)
+        copy = np.arange(len(ix.tokens)) - np.repeat(edge, np.diff(np.append(edge, len(ix.tokens))))
+        element = ix.tokens.astype(np.int64) * _PAIR_COPIES + np.minimum(copy, _PAIR_COPIES - 1)
+        single, reach = self.need[n] < 2, np.where(self.prefix[n] > 0, np.minimum(n, self.prefix[n] + 1), 0)
+        self.singles = bool(single.any())
+        keys, forms = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        for b in range(int(reach.max()) if len(n) else 0):
+            for a in range(b + 1):
+                form = np.flatnonzero((reach > b) & (single if a == b else ~single))
+                keys.append(element[ix.spans[form] + a] << 32 | element[ix.spans[form] + b])
+                forms.append(form)
+        key = np.concatenate(keys)
+        order = np.argsort(key, kind="stable")
+        self.pair_key, self.pair_form = key[order], np.concatenate(forms)[order].astype(np.int32)
+
+    def _mentions_by_pairs(self, batch: Batch) -> tuple[np.ndarray, ...]:
+        ix, out = self.index, []
+        none = np.zeros(0, np.int64)
+        for l, p, known, size, rarest in self._places(batch, int(self.prefix.max()) + 1) if len(self.pair_key) else ():
+            front = np.minimum(known, known - self.need[size] + 2)
+            columns: list[np.ndarray] = []
+            rows, keys = [none], [none]
+            last, copy = np.zeros(len(p), np.int64), np.zeros(len(p), np.int64)
+            for b in range(int(front.max())):
+                own = rarest[b][p].astype(np.int64)
+                copy = np.where(own == last, np.minimum(copy + 1, _PAIR_COPIES - 1), 0)
+                columns.append(own * _PAIR_COPIES + copy)
+                last = own
+                some = np.flatnonzero(front > b)
+                for a in range(b + self.singles):
+                    rows.append(some)
+                    keys.append(columns[a][some] << 32 | columns[b][some])
+            row, key = np.concatenate(rows), np.concatenate(keys)
+            start = np.searchsorted(self.pair_key, key)
+            met = np.flatnonzero(self.pair_key[np.minimum(start, len(self.pair_key) - 1)] == key)
+            row, start, key = row[met], start[met], key[met]
+            counts = np.searchsorted(self.pair_key, key, "right") - start
+            found = []
+            for part in _parts(counts):
+                run, step = _spread(counts[part])
+                window, form = row[part][run], self.pair_form[start[part][run] + step].astype(np.int64)
+                n = ix.spans[form + 1] - ix.spans[form]
+                ok = (self.least[n] <= size[window]) & (size[window] <= self.most[n])
+                both = np.unique(window[ok] * len(ix.form_ids) + form[ok])
+                few = max(1, MOST_ROWS // (8 * max(1, self.high)))
+                for at in range(0, len(both), few):
+                    window, form = np.divmod(both[at : at + few], len(ix.form_ids))
+                    n = ix.spans[form + 1] - ix.spans[form]
+                    o = self._overlap(batch, p[window], l, form, n)
+                    ok = self._accepts(o, n, size[window])
+                    found.append((window[ok], form[ok], o[ok]))
+            if found:
+                window, form, o = (np.concatenate(x) for x in zip(*found, strict=True))
+                n, m = ix.spans[form + 1] - ix.spans[form], size[window].astype(np.int64)
+                score, entity = self._score(o, n, m), np.searchsorted(ix.forms_of, form, "right") - 1
+                best = np.lexsort((form, -score, entity, window))
+                best = best[_edges(window[best], entity[best])]
+                out.append((p[window[best]], np.full(len(best), l), ix.entities[entity[best]], ix.form_ids[form[best]], o[best], (n + m - o)[best], score[best]))
+        return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
+
     def _overlap(self, batch: Batch, p: np.ndarray, l: np.ndarray, form: np.ndarray, n: np.ndarray) -> np.ndarray:
         """Common tokens of windows and forms; copies count as often as both hold them."""
         if not len(p):
@@ -512,6 +595,8 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
     """Narrow pass over (doc_id, tokens); also for streams. output: mentions, candidates, or accessed (entries read per document)."""
     if index.nbytes > BROADCAST_BYTES:
         raise ValueError(f"{index.nbytes} bytes of index exceed what every task may hold ({BROADCAST_BYTES}); use execution='relational'")
+    if strategy == PAIRS and output != "mentions":
+        raise ValueError("pairs give mentions only")
     ship(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(index)
     Kernel(index, bounds, strategy, max_window)  # an option that doesn't fit is an error here, not in a task
