@@ -8,6 +8,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass, fields
+from itertools import combinations
 
 import numpy as np
 import pyarrow as pa
@@ -21,8 +22,8 @@ from ..session import ship
 MENTION = "doc_id long, p int, l int, entity_id long, derived_id long, overlap int, union_size int, score double"
 CANDIDATE = "doc_id long, p int, l int, entity_id long"
 STRATEGIES = ("enumerate", "clustered", "incremental", "deferred")
-#: For dictionaries of common words: windows meet forms by two of their rarest tokens instead of one. It gives mentions only.
-PAIRS = "pairs"
+#: For dictionaries of common words: windows meet forms by three of their rarest tokens instead of one. It gives mentions only.
+GROUPS = "groups"
 #: Bytes of arrays that go to every task; above them, extraction joins by shuffle.
 BROADCAST_BYTES = 256 << 20
 #: Bytes of arrays of a slice of a dictionary, about; the driver makes and a task holds one slice at a time.
@@ -33,8 +34,8 @@ BYTES_PER_TEXT = 5
 BATCH_TOKENS, MOST_ROWS = 1 << 16, 1 << 21
 #: Copies of a token that a form or window tells apart.
 _COPIES = 1 << 16
-#: Copies that pairs of tokens tell apart, and ranks that they can hold; further copies of a token count as the last of these.
-_PAIR_COPIES, _PAIR_RANKS = 8, 1 << 28
+#: Tokens of a group, and copies that groups tell apart; further copies of a token count as the last of these.
+_GROUP, _GROUP_COPIES = 3, 8
 _NONE = np.iinfo(np.int32).max
 
 
@@ -188,7 +189,7 @@ class Kernel:
     """Extraction by one strategy at one threshold."""
 
     def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None) -> None:
-        if strategy not in (*STRATEGIES, PAIRS):
+        if strategy not in (*STRATEGIES, GROUPS):
             raise ValueError(f"no strategy {strategy}")
         if index.semantics == "set" and max_window is None:
             raise ValueError("a window of any length may have few distinct tokens: sets need max_window")
@@ -210,8 +211,8 @@ class Kernel:
         n = np.arange(1, self.longest + 1)
         self.from_n = 1 + np.searchsorted(self.most[n], np.arange(top + 1), "left")
         self.to_n = np.searchsorted(self.least[n], np.arange(top + 1), "right")
-        if strategy == PAIRS:
-            self._index_pairs()
+        if strategy == GROUPS:
+            self._index_groups()
         self.list_key = np.repeat(np.arange(len(index.list_at) - 1), np.diff(index.list_at)) * (self.longest + 1) + index.list_n if len(index.list_n) else np.zeros(0, np.int64)
 
     # Windows and their prefixes.
@@ -403,8 +404,8 @@ class Kernel:
 
     def mentions(self, batch: Batch) -> tuple[np.ndarray, ...]:
         """(place, length, origin, form, overlap, union, score) of accepted pairs, each with its best form, the least id among equals."""
-        if self.strategy == PAIRS:
-            return self._mentions_by_pairs(batch)
+        if self.strategy == GROUPS:
+            return self._mentions_by_groups(batch)
         p, l, size, entity = self.candidates(batch)
         ix, out = self.index, []
         counts = np.diff(ix.forms_of)[entity] if len(entity) else np.zeros(0, np.int64)
@@ -426,59 +427,71 @@ class Kernel:
         none = np.zeros(0, np.int64)
         return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
 
-    # Pairs. A window and a form with t >= 2 common tokens have two of them, the rarest, among all but the t - 2 most frequent tokens
-    # of either; so one more token than the prefix holds, taken in pairs, misses nothing and meets far fewer forms than single tokens do.
+    # Groups. A window and a form with t or more common tokens, t >= g, have g of them, the rarest, among all but the t - g most
+    # frequent tokens of either; so g - 1 more tokens than a prefix holds, in groups of g, miss nothing and meet far fewer forms
+    # than single tokens do. A form that may do with fewer common tokens stands under smaller groups.
+
+    @staticmethod
+    def _mixed(group: list[np.ndarray]) -> np.ndarray:
+        """A number for a group of elements; groups that share one only bring forms that verification refuses."""
+        out = np.zeros(len(group[0]), np.int64)
+        for x in group:
+            out = (out + x) * np.int64(-7046029254386353131)
+            out ^= out >> 29
+        return out
 
-    def _index_pairs(self) -> None:
-        """Forms by pairs of tokens, copies told apart; forms of which one token may do by single tokens, as a pair with itself."""
+    def _index_groups(self) -> None:
+        """Forms by groups of tokens, copies told apart."""
         ix = self.index
-        if len(ix.hashes) >= _PAIR_RANKS:
-            raise ValueError(f"pairs of tokens hold at most {_PAIR_RANKS} different ones")
         n = np.diff(ix.spans)
         edge = _edges(np.repeat(np.arange(len(n)), n), ix.tokens)
         copy = np.arange(len(ix.tokens)) - np.repeat(edge, np.diff(np.append(edge, len(ix.tokens))))
-        element = ix.tokens.astype(np.int64) * _PAIR_COPIES + np.minimum(copy, _PAIR_COPIES - 1)
-        single, reach = self.need[n] < 2, np.where(self.prefix[n] > 0, np.minimum(n, self.prefix[n] + 1), 0)
-        self.singles = bool(single.any())
+        element = ix.tokens.astype(np.int64) * _GROUP_COPIES + np.minimum(copy, _GROUP_COPIES - 1)
+        of = np.minimum(self.need[n], _GROUP)
+        reach = np.where(self.prefix[n] > 0, self.prefix[n] + of - 1, 0)
+        self.group_sizes = [int(g) for g in np.unique(of)]
         keys, forms = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-        for b in range(int(reach.max()) if len(n) else 0):
-            for a in range(b + 1):
-                form = np.flatnonzero((reach > b) & (single if a == b else ~single))
-                keys.append(element[ix.spans[form] + a] << 32 | element[ix.spans[form] + b])
+        for g in self.group_sizes:
+            for places in combinations(range(int(reach[of == g].max())), g):
+                form = np.flatnonzero((of == g) & (reach > places[-1]))
+                keys.append(self._mixed([element[ix.spans[form] + a] for a in places]))
                 forms.append(form)
         key = np.concatenate(keys)
         order = np.argsort(key, kind="stable")
-        self.pair_key, self.pair_form = key[order], np.concatenate(forms)[order].astype(np.int32)
+        self.group_key, self.group_form = key[order], np.concatenate(forms)[order].astype(np.int32)
 
-    def _mentions_by_pairs(self, batch: Batch) -> tuple[np.ndarray, ...]:
+    def _mentions_by_groups(self, batch: Batch) -> tuple[np.ndarray, ...]:
         ix, out = self.index, []
         none = np.zeros(0, np.int64)
-        for l, p, known, size, rarest in self._places(batch, int(self.prefix.max()) + 1) if len(self.pair_key) else ():
-            front = np.minimum(known, known - self.need[size] + 2)
+        for l, p, known, size, rarest in self._places(batch, int(self.prefix.max()) + _GROUP - 1) if len(self.group_key) else ():
+            least = known - self.need[size]
             columns: list[np.ndarray] = []
-            rows, keys = [none], [none]
             last, copy = np.zeros(len(p), np.int64), np.zeros(len(p), np.int64)
-            for b in range(int(front.max())):
-                own = rarest[b][p].astype(np.int64)
-                copy = np.where(own == last, np.minimum(copy + 1, _PAIR_COPIES - 1), 0)
-                columns.append(own * _PAIR_COPIES + copy)
+            for c in range(min(int(known.max()), int(least.max()) + self.group_sizes[-1])):
+                own = rarest[c][p].astype(np.int64)
+                copy = np.where(own == last, np.minimum(copy + 1, _GROUP_COPIES - 1), 0)
+                columns.append(own * _GROUP_COPIES + copy)
                 last = own
-                some = np.flatnonzero(front > b)
-                for a in range(b + self.singles):
+            rows, keys = [none], [none]
+            for g in self.group_sizes:
+                front = np.minimum(known, least + g)
+                for places in combinations(range(int(front.max())), g):
+                    some = np.flatnonzero(front > places[-1])
                     rows.append(some)
-                    keys.append(columns[a][some] << 32 | columns[b][some])
+                    keys.append(self._mixed([columns[a][some] for a in places]))
             row, key = np.concatenate(rows), np.concatenate(keys)
-            start = np.searchsorted(self.pair_key, key)
-            met = np.flatnonzero(self.pair_key[np.minimum(start, len(self.pair_key) - 1)] == key)
+            start = np.searchsorted(self.group_key, key)
+            met = np.flatnonzero(self.group_key[np.minimum(start, len(self.group_key) - 1)] == key)
             row, start, key = row[met], start[met], key[met]
-            counts = np.searchsorted(self.pair_key, key, "right") - start
+            counts = np.searchsorted(self.group_key, key, "right") - start
             found = []
             for part in _parts(counts):
                 run, step = _spread(counts[part])
-                window, form = row[part][run], self.pair_form[start[part][run] + step].astype(np.int64)
+                window, form = row[part][run], self.group_form[start[part][run] + step].astype(np.int64)
                 n = ix.spans[form + 1] - ix.spans[form]
                 ok = (self.least[n] <= size[window]) & (size[window] <= self.most[n])
-                both = np.unique(window[ok] * len(ix.form_ids) + form[ok])
+                both = np.sort(window[ok] * len(ix.form_ids) + form[ok])
+                both = both[_edges(both)]
                 few = max(1, MOST_ROWS // (8 * max(1, self.high)))
                 for at in range(0, len(both), few):
                     window, form = np.divmod(both[at : at + few], len(ix.form_ids))
@@ -595,8 +608,8 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
     """Narrow pass over (doc_id, tokens); also for streams. output: mentions, candidates, or accessed (entries read per document)."""
     if index.nbytes > BROADCAST_BYTES:
         raise ValueError(f"{index.nbytes} bytes of index exceed what every task may hold ({BROADCAST_BYTES}); use execution='relational'")
-    if strategy == PAIRS and output != "mentions":
-        raise ValueError("pairs give mentions only")
+    if strategy == GROUPS and output != "mentions":
+        raise ValueError("groups give mentions only")
     ship(docs.sparkSession)
     sent = docs.sparkSession.sparkContext.broadcast(index)
     Kernel(index, bounds, strategy, max_window)  # an option that doesn't fit is an error here, not in a task

@@ -214,9 +214,9 @@ def test_candidate_queries_shuffle_no_windows(spark, strategy):
 
 @pytest.mark.parametrize("semantics", ["bag", "set"])
 @pytest.mark.parametrize(("tau", "measure"), [("0.4", "jaccard"), ("0.7", "jaccard"), ("0.8", "dice"), ("0.9", "cosine"), ("2", "overlap")])
-def test_pairs_are_the_joins(spark, monkeypatch, semantics, tau, measure):
-    """Pairs of tokens lose nothing: repeated tokens, forms of one token, more copies than pairs tell apart, and many slices."""
-    monkeypatch.setattr(kernel, "SLICE_BYTES", 600)
+def test_groups_are_the_joins(spark, monkeypatch, semantics, tau, measure):
+    """Groups of tokens lose nothing: repeated tokens, forms of one token, more copies than groups tell apart, and many slices."""
+    monkeypatch.setattr(kernel, "SLICE_BYTES", 300)
     rng = random.Random(5)
     e = [(i, [rng.choice("abcdef") for _ in range(rng.randint(1, 6))]) for i in range(25)] + [(50, ["a"] * 11), (51, ["a"] * 9 + ["b"])]
     docs = [(i, [rng.choice("abcdefxy") for _ in range(rng.randint(0, 25))]) for i in range(12)] + [(20, ["a"] * 14 + ["b"] * 3), (21, [])]
@@ -224,5 +224,5 @@ def test_pairs_are_the_joins(spark, monkeypatch, semantics, tau, measure):
     assert len(list(ix.slices())) > 2
     d = spark.createDataFrame(docs, "doc_id long, tokens array<string>")
     limit = 12 if semantics == "set" or measure == "overlap" else None
-    got, want = (sorted(tuple(r) for r in extract_with_index(d, ix, tau, measure=measure, semantics=semantics, max_window=limit, **o).collect()) for o in ({"strategy": "pairs"}, {"execution": "kernel"}))
+    got, want = (sorted(tuple(r) for r in extract_with_index(d, ix, tau, measure=measure, semantics=semantics, max_window=limit, **o).collect()) for o in ({"strategy": "groups"}, {"execution": "kernel"}))
     assert got == want and got
