@@ -226,3 +226,19 @@ def test_groups_are_the_joins(spark, monkeypatch, semantics, tau, measure):
     limit = 12 if semantics == "set" or measure == "overlap" else None
     got, want = (sorted(tuple(r) for r in extract_with_index(d, ix, tau, measure=measure, semantics=semantics, max_window=limit, **o).collect()) for o in ({"strategy": "groups"}, {"execution": "kernel"}))
     assert got == want and got
+
+
+@pytest.mark.parametrize("truth", [W.truth, W.conversations_truth])
+def test_truth_sends_pieces_not_documents(spark, truth):
+    """The join of places and chunks has the tokens of the chunk as its key; no place carries its document."""
+    plan = truth(spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+    joins = [x for x in plan.splitlines() if "Join Inner" in x]
+    assert joins and all("chunk#" in x for x in joins)
+
+
+def test_quality_extracts_once(spark, monkeypatch):
+    """Three thresholds and all counts come from one extraction."""
+    calls, real = [], queries.extract_with_index
+    monkeypatch.setattr(queries, "extract_with_index", lambda *a, **o: calls.append(a) or real(*a, **o))
+    rows = queries.queries()["quality_conversations_rule"](spark, "/root/testdata/sf0.001").collect()
+    assert len(rows) == 3 and len(calls) == 1
