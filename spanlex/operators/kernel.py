@@ -157,6 +157,13 @@ class MemoryIndex:
         return np.where(self.hashes[at] == hashes, self.ranks[at], 0).astype(np.int32)
 
 
+def array_bytes(known: int, origins: int, forms: int, tokens: int, plain: int, lists: int) -> dict[str, int]:
+    """Bytes of the arrays of a MemoryIndex over bags with so many different tokens, origins, forms, tokens of forms, plain and clustered postings."""
+    at = 8 * (known + 2)
+    out = {"plain": at + plain * (2 + 2 + 4), "clustered": at + lists * (2 + 4 + 2 + 4)}
+    return out | {"all": out["plain"] + out["clustered"] + known * (8 + 4) + 8 * origins + 8 * (origins + 1) + 8 * forms + 8 * (forms + 1) + 4 * tokens}
+
+
 @dataclass
 class Windows:
     """Of the windows that hold enough valid tokens to be similar to anything: place, length, size and, one row for each distinct

@@ -242,3 +242,19 @@ def test_quality_extracts_once(spark, monkeypatch):
     monkeypatch.setattr(queries, "extract_with_index", lambda *a, **o: calls.append(a) or real(*a, **o))
     rows = queries.queries()["quality_conversations_rule"](spark, "/root/testdata/sf0.001").collect()
     assert len(rows) == 3 and len(calls) == 1
+
+
+def test_bytes_of_an_index_follow_from_counts(spark, monkeypatch):
+    from spanlex.operators import kernel
+
+    e = spark.createDataFrame([(1, ["a", "b", "a"]), (2, ["b", "c"]), (7, ["d"])], "entity_id long, tokens array<string>")
+    r = spark.createDataFrame([(1, ["b"], ["x", "y"]), (2, ["d"], ["a"])], "rule_id long, lhs array<string>, rhs array<string>")
+    for entities in (e, e.limit(0)):
+        ix = index_of(derive(entities, r))
+        m, size = ix.in_memory(), ix.array_bytes()
+        assert size["all"] == m.nbytes
+        assert size["plain"] == sum(getattr(m, x).nbytes for x in ("plain_at", "plain_n", "plain_place", "plain_entity"))
+        assert size["clustered"] == sum(getattr(m, x).nbytes for x in ("list_at", "list_n", "list_entity", "list_least", "list_entries"))
+    # An index beyond what a task may hold is measured, too.
+    monkeypatch.setattr(kernel, "BROADCAST_BYTES", 0)
+    assert not index_of(derive(e, r)).fits_in_memory and index_of(derive(e, r)).array_bytes()["all"] > 0
