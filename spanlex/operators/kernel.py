@@ -584,7 +584,7 @@ class Kernel:
 TASK_BYTES = 128 << 20
 
 
-def _spread_out(docs: DataFrame) -> DataFrame:
+def spread_out(docs: DataFrame) -> DataFrame:
     """A small table may stand in one row group, which is one task however many cores there are: it is dealt out by document.
     Larger tables have row groups enough and are not shuffled, nor are streams."""
     if docs.isStreaming:
@@ -643,4 +643,4 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
                     ids = part.column(0).take(pa.array(rows[doc]))
                     yield pa.RecordBatch.from_arrays([ids.cast(pa.int64()), *(pa.array(c).cast(kinds[t]) for c, t in zip(columns, types[1:], strict=True))], names=names)
 
-    return _spread_out(docs.select("doc_id", "tokens")).select("doc_id", hashed().alias("hashes")).mapInArrow(work, schema)
+    return spread_out(docs.select("doc_id", "tokens")).select("doc_id", hashed().alias("hashes")).mapInArrow(work, schema)

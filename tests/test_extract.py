@@ -258,3 +258,20 @@ def test_bytes_of_an_index_follow_from_counts(spark, monkeypatch):
     # An index beyond what a task may hold is measured, too.
     monkeypatch.setattr(kernel, "BROADCAST_BYTES", 0)
     assert not index_of(derive(e, r)).fits_in_memory and index_of(derive(e, r)).array_bytes()["all"] > 0
+
+
+def test_fuzzy_extraction_of_repeats_and_many_likenesses(spark, monkeypatch):
+    """Tokens that resemble several others, stand more than once on either side and come in slices."""
+    rng = random.Random(5)
+    words = ["abcde", "abcdx", "abcdef", "bcdef", "d1001", "d1002", "d1012", "s1", "zz", "é̂abcd"]
+    e = [(i, [rng.choice(words) for _ in range(rng.randint(1, 6))]) for i in range(25)]
+    docs = [(i, [rng.choice([*words, "other"]) for _ in range(rng.randint(0, 14))]) for i in range(12)]
+    frames = spark.createDataFrame(docs, "doc_id long, tokens array<string>"), spark.createDataFrame([*e, (99, [])], "entity_id long, tokens array<string>")
+    for tau in ("0.7", "0.8"):
+        want = [(i, p, l, k, round(float(x), 6)) for i, t in docs for p in range(len(t)) for l in range(1, len(t) - p + 1) for k, form in e if (x := measures.fuzzy_jaccard(form, t[p : p + l])) >= Fraction(tau)]
+        for most in (kernel.SLICE_BYTES, 2000):
+            monkeypatch.setattr(kernel, "SLICE_BYTES", most)
+            found = baselines.fuzzy_extract(*frames, tau)
+            assert key(found) == sorted(want) and want
+            # Places and entities aren't joined as rows.
+            assert "Join" not in found._jdf.queryExecution().toString()
