@@ -275,3 +275,20 @@ def test_fuzzy_extraction_of_repeats_and_many_likenesses(spark, monkeypatch):
             assert key(found) == sorted(want) and want
             # Places and entities aren't joined as rows.
             assert "Join" not in found._jdf.queryExecution().toString()
+
+
+def test_windows_of_long_documents_come_in_pieces(spark):
+    """Windows over the edges of pieces are those of whole documents, and no row of a window holds a document."""
+    from pyspark.sql import functions as F
+
+    rng = random.Random(6)
+    e = spark.createDataFrame([(i, [rng.choice("abcdefgh") for _ in range(3)]) for i in range(9)], "entity_id long, tokens array<string>")
+    sizes = (0, 1, 2, 63, 64, 65, 66, 128, 131, 300)
+    docs = spark.createDataFrame([(n, [rng.choice("abcdefghxyz") for _ in range(n)]) for n in sizes], "doc_id long, tokens array<string>")
+    ix, b = index_of(derive(e, None)), Bounds(Tau.parse("0.8"))
+    got, want = (key(extract_with_index(docs, ix, "0.8", execution=x)) for x in ("relational", "kernel"))
+    assert got == want and got
+    pieces = candidates.window_prefixes(docs, ix.order, *window_range(b, 3, 3), b)
+    plan = pieces._jdf.queryExecution().optimizedPlan().toString()
+    assert not any("explode(sequence(0, (size(valid" in line for line in plan.splitlines()), plan
+    assert pieces.agg(F.max("p")).first()[0] > 2 * candidates.PIECE
