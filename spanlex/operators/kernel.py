@@ -108,8 +108,9 @@ class MemoryIndex:
         return (int(n.min()), int(n.max())) if len(n) else (0, 0)
 
     @classmethod
-    def of(cls, entity_ids: np.ndarray, form_ids: np.ndarray, offsets: np.ndarray, tokens: pa.StringArray, hashes: np.ndarray, semantics: str = "bag") -> MemoryIndex:
-        """From forms: their origins and ids, where the tokens of each begin, and all tokens with their hashes."""
+    def of(cls, entity_ids: np.ndarray, form_ids: np.ndarray, offsets: np.ndarray, tokens: pa.StringArray, hashes: np.ndarray, semantics: str = "bag", rarest: int | None = None) -> MemoryIndex:
+        """From forms: their origins and ids, where the tokens of each begin, and all tokens with their hashes. `rarest` is a hash that
+        counts as the rarest whatever its frequency."""
         order = np.lexsort((form_ids, entity_ids))
         run, step = _spread(np.diff(offsets)[order])
         flat = offsets[:-1][order][run] + step
@@ -121,8 +122,10 @@ class MemoryIndex:
         if len(np.unique(by_code)) < known:
             raise ValueError("two tokens of the dictionary have the same 64-bit hash")
         rank_of = np.zeros(known, np.int32)
-        freq = pa.array(np.bincount(code, minlength=known))
-        rank_of[pc.sort_indices(pa.table({"f": freq, "t": coded.dictionary}), [("f", "ascending"), ("t", "ascending")]).to_numpy()] = np.arange(1, known + 1, dtype=np.int32)
+        freq = np.bincount(code, minlength=known)
+        if rarest is not None:
+            freq[by_code == rarest] = 0
+        rank_of[pc.sort_indices(pa.table({"f": pa.array(freq), "t": coded.dictionary}), [("f", "ascending"), ("t", "ascending")]).to_numpy()] = np.arange(1, known + 1, dtype=np.int32)
         rank = rank_of[code][flat]
         by_form = np.lexsort((rank, run))
         rank, run = rank[by_form], run[by_form]
@@ -195,7 +198,8 @@ class Batch:
 class Kernel:
     """Extraction by one strategy at one threshold."""
 
-    def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None) -> None:
+    def __init__(self, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None, home: np.ndarray | None = None) -> None:
+        """home: for groups, the number in the batch of the one document in which an origin is looked for."""
         if strategy not in (*STRATEGIES, GROUPS):
             raise ValueError(f"no strategy {strategy}")
         if index.semantics == "set" and max_window is None:
@@ -218,6 +222,7 @@ class Kernel:
         n = np.arange(1, self.longest + 1)
         self.from_n = 1 + np.searchsorted(self.most[n], np.arange(top + 1), "left")
         self.to_n = np.searchsorted(self.least[n], np.arange(top + 1), "right")
+        self.home = home
         if strategy == GROUPS:
             self._index_groups()
         self.list_key = np.repeat(np.arange(len(index.list_at) - 1), np.diff(index.list_at)) * (self.longest + 1) + index.list_n if len(index.list_n) else np.zeros(0, np.int64)
@@ -458,10 +463,11 @@ class Kernel:
         reach = np.where(self.prefix[n] > 0, self.prefix[n] + of - 1, 0)
         self.group_sizes = [int(g) for g in np.unique(of)]
         keys, forms = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
+        home = [] if self.home is None else [np.repeat(self.home, np.diff(ix.forms_of))]
         for g in self.group_sizes:
             for places in combinations(range(int(reach[of == g].max())), g):
                 form = np.flatnonzero((of == g) & (reach > places[-1]))
-                keys.append(self._mixed([element[ix.spans[form] + a] for a in places]))
+                keys.append(self._mixed([element[ix.spans[form] + a] for a in places] + [h[form] for h in home]))
                 forms.append(form)
         key = np.concatenate(keys)
         order = np.argsort(key, kind="stable")
@@ -480,12 +486,13 @@ class Kernel:
                 columns.append(own * _GROUP_COPIES + copy)
                 last = own
             rows, keys = [none], [none]
+            home = [] if self.home is None else [batch.doc[p]]
             for g in self.group_sizes:
                 front = np.minimum(known, least + g)
                 for places in combinations(range(int(front.max())), g):
                     some = np.flatnonzero(front > places[-1])
                     rows.append(some)
-                    keys.append(self._mixed([columns[a][some] for a in places]))
+                    keys.append(self._mixed([columns[a][some] for a in places] + [h[some] for h in home]))
             row, key = np.concatenate(rows), np.concatenate(keys)
             start = np.searchsorted(self.group_key, key)
             met = np.flatnonzero(self.group_key[np.minimum(start, len(self.group_key) - 1)] == key)
@@ -497,6 +504,8 @@ class Kernel:
                 window, form = row[part][run], self.group_form[start[part][run] + step].astype(np.int64)
                 n = ix.spans[form + 1] - ix.spans[form]
                 ok = (self.least[n] <= size[window]) & (size[window] <= self.most[n])
+                if home:
+                    ok &= self.home[np.searchsorted(ix.forms_of, form, "right") - 1] == home[0][window]
                 both = np.sort(window[ok] * len(ix.form_ids) + form[ok])
                 both = both[_edges(both)]
                 few = max(1, MOST_ROWS // (8 * max(1, self.high)))
