@@ -34,8 +34,11 @@ BYTES_PER_TEXT = 5
 BATCH_TOKENS, MOST_ROWS = 1 << 16, 1 << 21
 #: Copies of a token that a form or window tells apart.
 _COPIES = 1 << 16
-#: Tokens of a group, and copies that groups tell apart; further copies of a token count as the last of these.
-_GROUP, _GROUP_COPIES = 3, 8
+#: Tokens of a group at most, one less where strings have over _SPARE tokens that need not be common; copies that groups tell apart,
+#: further copies of a token count as the last of these; entries of a sieve as a power of two, at most.
+_GROUP, _SPARE, _GROUP_COPIES, _SIEVE = 4, 4, 8, 24
+#: Pairs that are verified at once, so that their columns stay in a processor's cache.
+_PAIRS = 1 << 15
 _NONE = np.iinfo(np.int32).max
 
 
@@ -108,9 +111,9 @@ class MemoryIndex:
         return (int(n.min()), int(n.max())) if len(n) else (0, 0)
 
     @classmethod
-    def of(cls, entity_ids: np.ndarray, form_ids: np.ndarray, offsets: np.ndarray, tokens: pa.StringArray, hashes: np.ndarray, semantics: str = "bag", rarest: int | None = None) -> MemoryIndex:
+    def of(cls, entity_ids: np.ndarray, form_ids: np.ndarray, offsets: np.ndarray, tokens: pa.StringArray, hashes: np.ndarray, semantics: str = "bag", rarest: int | None = None, postings: bool = True) -> MemoryIndex:
         """From forms: their origins and ids, where the tokens of each begin, and all tokens with their hashes. `rarest` is a hash that
-        counts as the rarest whatever its frequency."""
+        counts as the rarest whatever its frequency. Groups do without postings."""
         order = np.lexsort((form_ids, entity_ids))
         run, step = _spread(np.diff(offsets)[order])
         flat = offsets[:-1][order][run] + step
@@ -139,7 +142,7 @@ class MemoryIndex:
         entity = np.searchsorted(entities, entity_ids[order])[run]
         place = np.arange(len(run)) - spans[run] + 1
         size = n[run]
-        rows = np.flatnonzero(first)
+        rows = np.flatnonzero(first if postings else np.zeros(0, bool))
         rows = rows[np.lexsort((place[rows], entity[rows], size[rows], rank[rows]))]
         r, s, e, q = rank[rows], size[rows], entity[rows], place[rows]
         at = _edges(r, s, e)
@@ -195,6 +198,57 @@ class Batch:
             self.before[order[1:][again[1:]]] = order[:-1][again[1:]]
 
 
+@dataclass
+class Groups:
+    """Forms by groups of `size` tokens: the keys in order, where the forms of each begin, the forms, and a sieve in front of the keys.
+    A window never needs more than its `front` rarest tokens."""
+
+    size: int
+    front: int
+    key: np.ndarray
+    at: np.ndarray
+    form: np.ndarray
+    sieve: np.ndarray
+    shift: np.uint64
+
+    @classmethod
+    def make(cls, size: int, front: int, key: np.ndarray, form: np.ndarray) -> Groups:
+        order = np.argsort(key, kind="stable")
+        key = key[order]
+        edge = _edges(key)
+        bits = max(8, min(_SIEVE, len(edge).bit_length() + 3))
+        shift, sieve = np.uint64(64 - bits), np.zeros(1 << bits, bool)
+        sieve[key >> shift] = True
+        return cls(size, front, key[edge], np.append(edge, len(key)).astype(np.int32), form[order], sieve, shift)
+
+    def meet(self, codes: list[np.ndarray], front: np.ndarray, more: np.ndarray | None) -> tuple[np.ndarray, np.ndarray]:
+        """(row, number of the key) for all groups of the first `front` columns of each row that are keys; `more` is added to each group."""
+        rows, keys = [np.zeros(0, np.int64)], [np.zeros(0, np.uint64)]
+        every = len(front)
+
+        def step(sums: np.ndarray | None, first: int, left: int) -> None:
+            for c in range(first, most - left + 1):
+                if left > 1:
+                    step(codes[c] if sums is None else sums + codes[c], c + 1, left - 1)
+                    continue
+                some = reach[c]
+                key = codes[c] if sums is None else sums + codes[c]
+                key = key if more is None else key + more
+                key = key if some is None else key[some]
+                hit = np.flatnonzero(self.sieve[key >> self.shift])
+                rows.append(hit if some is None else some[hit])
+                keys.append(key[hit])
+
+        most = min(int(front.max()) if every else 0, len(codes))
+        reach = [None if len(some := np.flatnonzero(front > c)) == every else some for c in range(most)]
+        if most >= self.size:
+            step(None, 0, self.size)
+        row, key = np.concatenate(rows), np.concatenate(keys)
+        at = np.minimum(np.searchsorted(self.key, key), len(self.key) - 1)
+        met = np.flatnonzero(self.key[at] == key)
+        return row[met], at[met]
+
+
 class Kernel:
     """Extraction by one strategy at one threshold."""
 
@@ -223,6 +277,9 @@ class Kernel:
         self.from_n = 1 + np.searchsorted(self.most[n], np.arange(top + 1), "left")
         self.to_n = np.searchsorted(self.least[n], np.arange(top + 1), "right")
         self.home = home
+        form = np.repeat(np.arange(len(index.form_ids)), np.diff(index.spans))
+        #: Whether a form holds a token more than once.
+        self.repeats = np.bincount(form, minlength=len(index.form_ids)) > np.bincount(form[_edges(form, index.tokens)], minlength=len(index.form_ids))
         if strategy == GROUPS:
             self._index_groups()
         self.list_key = np.repeat(np.arange(len(index.list_at) - 1), np.diff(index.list_at)) * (self.longest + 1) + index.list_n if len(index.list_n) else np.zeros(0, np.int64)
@@ -439,102 +496,121 @@ class Kernel:
         none = np.zeros(0, np.int64)
         return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
 
-    # Groups. A window and a form with t or more common tokens, t >= g, have g of them, the rarest, among all but the t - g most
-    # frequent tokens of either; so g - 1 more tokens than a prefix holds, in groups of g, miss nothing and meet far fewer forms
-    # than single tokens do. A form that may do with fewer common tokens stands under smaller groups.
+    # Groups. A window of m tokens and a form of n are similar from some number t of common tokens on. The g rarest of these, g <= t, are
+    # among all but the t - g most frequent tokens of either, so groups of g of those miss nothing and meet far fewer forms than
+    # single tokens do. Forms stand by t, and a window of m tokens looks for the forms of each length under the t of both.
 
     @staticmethod
-    def _mixed(group: list[np.ndarray]) -> np.ndarray:
-        """A number for a group of elements; groups that share one only bring forms that verification refuses."""
-        out = np.zeros(len(group[0]), np.int64)
-        for x in group:
-            out = (out + x) * np.int64(-7046029254386353131)
-            out ^= out >> 29
-        return out
+    def _coded(element: np.ndarray) -> np.ndarray:
+        """A random number for each element; that of a group is their sum. Groups that share one only bring forms that verification refuses."""
+        out = (element.astype(np.uint64) + np.uint64(1)) * np.uint64(0x9E3779B97F4A7C15)
+        out = (out ^ (out >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        out = (out ^ (out >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        return out ^ (out >> np.uint64(31))
+
+    def _at_home(self, home: np.ndarray) -> np.ndarray:
+        return self._coded(home.astype(np.int64) - (1 << 62))
 
     def _index_groups(self) -> None:
         """Forms by groups of tokens, copies told apart."""
         ix = self.index
         n = np.diff(ix.spans)
+        self.n_of, self.origin = n.astype(np.int32), np.repeat(np.arange(len(ix.entities), dtype=np.int32), np.diff(ix.forms_of))
         edge = _edges(np.repeat(np.arange(len(n)), n), ix.tokens)
         copy = np.arange(len(ix.tokens)) - np.repeat(edge, np.diff(np.append(edge, len(ix.tokens))))
-        element = ix.tokens.astype(np.int64) * _GROUP_COPIES + np.minimum(copy, _GROUP_COPIES - 1)
-        of = np.minimum(self.need[n], _GROUP)
-        reach = np.where(self.prefix[n] > 0, self.prefix[n] + of - 1, 0)
-        self.group_sizes = [int(g) for g in np.unique(of)]
-        keys, forms = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)]
-        home = [] if self.home is None else [np.repeat(self.home, np.diff(ix.forms_of))]
-        for g in self.group_sizes:
-            for places in combinations(range(int(reach[of == g].max())), g):
-                form = np.flatnonzero((of == g) & (reach > places[-1]))
-                keys.append(self._mixed([element[ix.spans[form] + a] for a in places] + [h[form] for h in home]))
-                forms.append(form)
-        key = np.concatenate(keys)
-        order = np.argsort(key, kind="stable")
-        self.group_key, self.group_form = key[order], np.concatenate(forms)[order].astype(np.int32)
+        code = self._coded(ix.tokens.astype(np.int64) * _GROUP_COPIES + np.minimum(copy, _GROUP_COPIES - 1))
+        #: By sizes of windows and forms: common tokens that make them similar, 0 where no number does.
+        self.common = np.zeros((self.high + 1, self.longest + 1), np.int64)
+        for k in np.unique(n):
+            for m in range(int(self.least[k]), min(int(self.most[k]), self.high) + 1):
+                t = max(1, self.bounds.required_overlap(int(k), m))
+                self.common[m, k] = t if t <= min(m, k) else 0
+        self.groups: dict[int, Groups] = {}
+        for t in map(int, np.unique(self.common[self.common > 0])):
+            sizes, lengths = np.nonzero(self.common == t)
+            spare = int(max(sizes.max(), lengths.max())) - t
+            g = min(t, _GROUP if spare <= _SPARE else _GROUP - 1)
+            keys, forms = [np.zeros(0, np.uint64)], [np.zeros(0, np.int32)]
+            for k in np.unique(lengths):
+                form = np.flatnonzero(n == k).astype(np.int32)
+                home = np.uint64(0) if self.home is None else self._at_home(self.home[self.origin[form]])
+                for places in combinations(range(int(k) - t + g), g):
+                    keys.append(sum(code[ix.spans[form] + a] for a in places) + home)
+                    forms.append(form)
+            self.groups[t] = Groups.make(g, int(sizes.max()) - t + g, np.concatenate(keys), np.concatenate(forms))
 
     def _mentions_by_groups(self, batch: Batch) -> tuple[np.ndarray, ...]:
         ix, out = self.index, []
         none = np.zeros(0, np.int64)
-        for l, p, known, size, rarest in self._places(batch, int(self.prefix.max()) + _GROUP - 1) if len(self.group_key) else ():
-            least = known - self.need[size]
-            columns: list[np.ndarray] = []
+        keep = max((x.front for x in self.groups.values()), default=0)
+        for l, p, known, size, rarest in self._places(batch, keep) if keep else ():
+            codes: list[np.ndarray] = []
             last, copy = np.zeros(len(p), np.int64), np.zeros(len(p), np.int64)
-            for c in range(min(int(known.max()), int(least.max()) + self.group_sizes[-1])):
+            for c in range(min(int(known.max()), keep)):
                 own = rarest[c][p].astype(np.int64)
                 copy = np.where(own == last, np.minimum(copy + 1, _GROUP_COPIES - 1), 0)
-                columns.append(own * _GROUP_COPIES + copy)
+                codes.append(self._coded(own * _GROUP_COPIES + copy))
                 last = own
-            rows, keys = [none], [none]
-            home = [] if self.home is None else [batch.doc[p]]
-            for g in self.group_sizes:
-                front = np.minimum(known, least + g)
-                for places in combinations(range(int(front.max())), g):
-                    some = np.flatnonzero(front > places[-1])
-                    rows.append(some)
-                    keys.append(self._mixed([columns[a][some] for a in places] + [h[some] for h in home]))
-            row, key = np.concatenate(rows), np.concatenate(keys)
-            start = np.searchsorted(self.group_key, key)
-            met = np.flatnonzero(self.group_key[np.minimum(start, len(self.group_key) - 1)] == key)
-            row, start, key = row[met], start[met], key[met]
-            counts = np.searchsorted(self.group_key, key, "right") - start
+            home = None if self.home is None else self._at_home(batch.doc[p])
             found = []
-            for part in _parts(counts):
-                run, step = _spread(counts[part])
-                window, form = row[part][run], self.group_form[start[part][run] + step].astype(np.int64)
-                n = ix.spans[form + 1] - ix.spans[form]
-                ok = (self.least[n] <= size[window]) & (size[window] <= self.most[n])
-                if home:
-                    ok &= self.home[np.searchsorted(ix.forms_of, form, "right") - 1] == home[0][window]
-                both = np.sort(window[ok] * len(ix.form_ids) + form[ok])
-                both = both[_edges(both)]
-                few = max(1, MOST_ROWS // (8 * max(1, self.high)))
-                for at in range(0, len(both), few):
-                    window, form = np.divmod(both[at : at + few], len(ix.form_ids))
-                    n = ix.spans[form + 1] - ix.spans[form]
-                    o = self._overlap(batch, p[window], l, form, n)
-                    ok = self._accepts(o, n, size[window])
-                    found.append((window[ok], form[ok], o[ok]))
+            for m in np.unique(size):
+                for t in np.unique(self.common[m][self.common[m] > 0]):
+                    groups = self.groups[int(t)]
+                    rows, which = groups.meet(codes, np.where(size == m, known - t + groups.size, 0), home)
+                    counts = (groups.at[which + 1] - groups.at[which]).astype(np.int64)
+                    for part in _parts(counts):
+                        run, step = _spread(counts[part])
+                        window, form = rows[part][run], groups.form[groups.at[which[part]][run] + step]
+                        ok = self.common[m][self.n_of[form]] == t
+                        if home is not None:
+                            ok &= self.home[self.origin[form]] == batch.doc[p[window]]
+                        both = np.sort(window[ok] * len(ix.form_ids) + form[ok])
+                        both = both[_edges(both)]
+                        for at in range(0, len(both), _PAIRS):
+                            window, form = np.divmod(both[at : at + _PAIRS], len(ix.form_ids))
+                            n = self.n_of[form]
+                            o = self._overlap(batch, p[window], l, form, n)
+                            ok = self._accepts(o, n.astype(np.int64), m)
+                            found.append((both[at : at + _PAIRS][ok], o[ok]))
             if found:
-                window, form, o = (np.concatenate(x) for x in zip(*found, strict=True))
-                n, m = ix.spans[form + 1] - ix.spans[form], size[window].astype(np.int64)
-                score, entity = self._score(o, n, m), np.searchsorted(ix.forms_of, form, "right") - 1
-                best = np.lexsort((form, -score, entity, window))
-                best = best[_edges(window[best], entity[best])]
-                out.append((p[window[best]], np.full(len(best), l), ix.entities[entity[best]], ix.form_ids[form[best]], o[best], (n + m - o)[best], score[best]))
+                both, o = (np.concatenate(x) for x in zip(*found, strict=True))
+                order = np.argsort(both, kind="stable")
+                window, form = np.divmod(both[order], len(ix.form_ids))
+                n, m, o, entity = self.n_of[form].astype(np.int64), size[window].astype(np.int64), o[order], self.origin[form]
+                score, edge = self._score(o, n, m), _edges(window, entity)
+                if len(edge) < len(window):  # of an origin's forms the best, the first of equals
+                    counts = np.diff(np.append(edge, len(window)))
+                    best = np.flatnonzero(score == np.repeat(np.maximum.reduceat(score, edge), counts))
+                    edge = best[_edges(window[best], entity[best])]
+                p_own, n, m, o = p[window[edge]], n[edge], m[edge], o[edge]
+                out.append((p_own, np.full(len(edge), l), ix.entities[entity[edge]], ix.form_ids[form[edge]], o, n + m - o, score[edge]))
         return tuple(np.concatenate(x) for x in zip(*out, strict=True)) if out else (none,) * 6 + (np.zeros(0),)
 
-    def _overlap(self, batch: Batch, p: np.ndarray, l: np.ndarray, form: np.ndarray, n: np.ndarray) -> np.ndarray:
+    def _overlap(self, batch: Batch, p: np.ndarray, l: int | np.ndarray, form: np.ndarray, n: np.ndarray) -> np.ndarray:
         """Common tokens of windows and forms; copies count as often as both hold them."""
         if not len(p):
             return np.zeros(0, np.int64)
+        ix, both = self.index, np.zeros(len(p), np.int64)
+        wide, long = int(n.max()), int(np.max(l))
+        spans = [batch.rank[np.minimum(p + x, len(batch.rank) - 1)] if np.size(l) == 1 or x < int(np.min(l)) else np.where(x < l, batch.rank[np.minimum(p + x, len(batch.rank) - 1)], 0) for x in range(long)]
+        start = ix.spans[form]
+        for j in range(wide):
+            token = np.where(j < n, ix.tokens[np.minimum(start + j, len(ix.tokens) - 1)], -1)
+            same = spans[0] == token
+            for column in spans[1:]:
+                same |= column == token
+            both += same
+        if not self.sets and len(again := np.flatnonzero(self.repeats[form])):
+            both[again] = self._overlap_of_copies(batch, p[again], l if np.size(l) == 1 else l[again], form[again], n[again])
+        return both
+
+    def _overlap_of_copies(self, batch: Batch, p: np.ndarray, l: int | np.ndarray, form: np.ndarray, n: np.ndarray) -> np.ndarray:
+        """The same for forms that hold a token more than once."""
         wide = int(n.max())
         at = np.minimum(self.index.spans[form][:, None] + np.arange(wide), len(self.index.tokens) - 1)
-        forms = np.where(np.arange(wide) < n[:, None], self.index.tokens[at], -1)
-        spans = self._ranks(batch, p, l, 0)
+        forms = _copies(np.where(np.arange(wide) < n[:, None], self.index.tokens[at], -1))
+        spans = _copies(self._ranks(batch, p, l, 0))
         both = np.zeros(len(p), np.int64)
-        if not self.sets:
-            forms, spans = _copies(forms), _copies(spans)
         for j in range(wide):
             both += ((spans == forms[:, j, None]) & (forms[:, j, None] > 0)).any(1)
         return both
@@ -620,6 +696,14 @@ def documents_of(batch: pa.RecordBatch) -> Iterator[tuple[np.ndarray, np.ndarray
         at = stop
 
 
+def made(index: MemoryIndex, bounds: Bounds, strategy: str, max_window: int | None) -> Kernel:
+    """The kernel over an index, made once by the tasks of a Python worker, which hold the same broadcast index, and gone with it."""
+    key, own = (bounds, strategy, max_window), getattr(index, "own", None)
+    if own is None or own[0] != key:
+        own = index.own = (key, Kernel(index, bounds, strategy, max_window))
+    return own[1]
+
+
 def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "deferred", max_window: int | None = None, output: str = "mentions") -> DataFrame:
     """Narrow pass over (doc_id, tokens); also for streams. output: mentions, candidates, or accessed (entries read per document)."""
     if index.nbytes > BROADCAST_BYTES:
@@ -634,7 +718,7 @@ def run(docs: DataFrame, index: MemoryIndex, bounds: Bounds, strategy: str = "de
     names, types = zip(*(x.split() for x in schema.split(", ")), strict=True)
 
     def work(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        kernel = Kernel(sent.value, bounds, strategy, max_window)
+        kernel = made(sent.value, bounds, strategy, max_window)
         for part in batches:
             for rows, hashes, offsets in documents_of(part):
                 batch = Batch(kernel.index, hashes, offsets)

@@ -7,7 +7,7 @@ import pytest
 
 from spanlex.functions import measures
 from spanlex.functions.bounds import Bounds, Tau, count_prefix_operations, window_range
-from spanlex.operators import prefix
+from spanlex.operators import kernel, prefix
 from spanlex.operators.kernel import BYTES_PER_TEXT, STRATEGIES, Batch, Kernel, MemoryIndex
 from spanlex.operators.prefix import PrefixState, ordered_prefix, valid_token_deltas, windows
 from spanlex.operators.rules import best_spans, greedy_spans
@@ -236,3 +236,20 @@ def test_site_choice_as_published():
     spans = [(0, 2, 3), (2, 3, 1), (3, 4, 1), (1, 3, 1), (0, 1, 1)]
     assert greedy_spans(spans) == best_spans(spans) == [0, 1, 2]
     assert sum(spans[k][2] for k in greedy_spans(spans)) == 5
+
+
+def test_groups_bring_few_pairs(monkeypatch):
+    """Where all words are common, windows meet the forms that share enough tokens for the sizes of both, and few others; what stands by
+    groups is made once for all tasks of a worker."""
+    pairs, real = [], kernel.Kernel._overlap
+    monkeypatch.setattr(kernel.Kernel, "_overlap", lambda self, *a: pairs.append(len(a[1])) or real(self, *a))
+    rng = random.Random(3)
+    forms = [(i, i, [chr(at + rng.randrange(k)) for at, k in ((100, 8), (200, 8), (300, 6), (400, 9), (500, 20))]) for i in range(3000)]
+    index, bounds = _index(forms), Bounds(Tau.parse("0.7"))
+    batch = _batch(index, [[t for _, _, f in forms[:200] for t in f]])
+    want = Kernel(index, bounds).mentions(batch)
+    pairs.clear()
+    got = kernel.made(index, bounds, kernel.GROUPS, None).mentions(batch)
+    assert kernel.made(index, bounds, kernel.GROUPS, None) is kernel.made(index, bounds, kernel.GROUPS, None)
+    rows = [sorted(zip(*(c.tolist() for c in x), strict=True)) for x in (got, want)]
+    assert rows[0] == rows[1] and sum(pairs) < 2 * len(rows[0])
