@@ -31,6 +31,12 @@ _BASE = 0x9E3779B97F4A7C15
 _SIEVE = 20
 
 
+def _different(keys: np.ndarray) -> np.ndarray:
+    """The different numbers in order. np.unique goes by a hash table in some versions, which takes ten times as long on millions of them."""
+    keys = np.sort(keys)
+    return keys[_edges(keys)]
+
+
 def _sieved(keys: np.ndarray) -> np.ndarray:
     return (keys.astype(np.uint64) * np.uint64(_BASE)) >> np.uint64(64 - _SIEVE)
 
@@ -223,6 +229,8 @@ class FuzzyKernel:
         self.low, self.high = np.maximum(1, -(-sizes * a // b)), sizes * b // a
         self.most = int(self.high[n].max()) if len(n) else 0
         self.ratio = (a, b)
+        #: By numbers of tokens of an entity and of a window: the tokens of the entity that the window holds something like, at least.
+        self.enough = np.maximum(self.need[:, None], -(-(sizes[:, None] + np.arange(self.most + 1)) * a // (a + b)))
         self.single, self.pair = self._keys(1), self._keys(2)
 
     def meet(self, near: Near) -> None:
@@ -231,7 +239,7 @@ class FuzzyKernel:
         # All that a token of a document resembles is of one family, so most pairs of places are settled by their families.
         self.family = self._families()
         a, b = np.divmod(self.pair[0], max(1, self.index.known))
-        self.kin = np.unique(self._key(self.family[a], self.family[b]))
+        self.kin = _different(self._key(self.family[a], self.family[b]))
         self.sieve = np.zeros(1 << _SIEVE, bool)
         self.sieve[_sieved(self.kin)] = True
 
@@ -257,8 +265,10 @@ class FuzzyKernel:
             e = np.flatnonzero(reach > places[-1])
             keys.append(self._key(*(self.index.tokens[self.index.spans[e] + x] for x in places)))
             entities.append(e)
-        both = np.unique(np.stack([np.concatenate(keys), np.concatenate(entities)]), axis=1)
-        return both[0], both[1]
+        key, entity = np.concatenate(keys), np.concatenate(entities)
+        order = np.lexsort((entity, key))
+        order = order[_edges(key[order], entity[order])]
+        return key[order], entity[order]
 
     def _key(self, a: np.ndarray, b: np.ndarray | None = None) -> np.ndarray:
         return a if b is None else np.minimum(a, b) * self.index.known + np.maximum(a, b)
@@ -288,14 +298,15 @@ class FuzzyKernel:
             i, j, e = self._likely(i, j, e)
             windows.append(self._windows(i, j, e))
             if sum(map(len, windows)) > MOST_ROWS:
-                windows = [np.unique(np.concatenate(windows))]
-        key = np.unique(np.concatenate(windows))
+                windows = [_different(np.concatenate(windows))]
+        key = _different(np.concatenate(windows))
         out = []
         for a in range(0, len(key), MOST_ROWS // 8):
             place_l, e = np.divmod(key[a : a + MOST_ROWS // 8], len(self.n))
             p, l = np.divmod(place_l, self.most + 1)
-            ok = self._enough(p, p + l, e, np.maximum(self.need[self.n[e]], -(-(self.n[e] + l) * self.ratio[0] // sum(self.ratio))))
-            p, l, e = p[ok], l[ok], e[ok]
+            if 2 * self.most >= 64:
+                ok = self._enough(p, p + l, e, self.enough[self.n[e], l])
+                p, l, e = p[ok], l[ok], e[ok]
             few = max(1, MOST_ROWS // (max(1, int(self.n[e].max()) if len(e) else 1) * max(1, self.most)))
             for b in range(0, len(p), few):
                 x = slice(b, b + few)
@@ -360,15 +371,39 @@ class FuzzyKernel:
         high = self.high[self.n[e]]
         first = np.maximum(self.begin[i], j - high + 1)
         counts = i - first + 1
+        stand = self._standing(first, np.minimum(self.end[i], i + high), e) if 2 * self.most < 64 else None
         for part in _parts(counts * np.maximum(1, high)):
             run, step = _spread(counts[part])
             p, own = first[part][run] + step, e[part][run]
             least = np.maximum(self.low[self.n[own]], j[part][run] - p + 1)
             lengths = np.maximum(0, np.minimum(self.high[self.n[own]], self.end[p] - p) - least + 1)
             each, more = _spread(lengths)
-            found.append(np.unique((p[each] * (self.most + 1) + least[each] + more) * len(self.n) + own[each]))
+            if stand is not None:  # tokens of the entity that a window holds something like
+                l, at = least[each] + more, part.start + run[each]
+                inside = ((np.int64(1) << l) - 1) << (p[each] - first[at])
+                have = np.zeros(len(each), np.int8)
+                for bits in stand:
+                    have += (bits[at] & inside) != 0
+                ok = have >= self.enough[self.n[own[each]], l]
+                each, more = each[ok], more[ok]
+            found.append(_different((p[each] * (self.most + 1) + least[each] + more) * len(self.n) + own[each]))
         return np.concatenate(found)
 
+    def _standing(self, first: np.ndarray, stop: np.ndarray, e: np.ndarray) -> np.ndarray:
+        """A row for each token of the entities: the places from first to stop where something like it stands, as bits."""
+        ix, n = self.index, self.n[e]
+        out = np.zeros((int(n.max()) if len(e) else 0, len(e)), np.int64)
+        for c, bits in enumerate(out):
+            left = np.flatnonzero(n > c)
+            token = ix.tokens[ix.spans[e[left]] + c] * self.total
+            at = np.searchsorted(self.occ, token + first[left])
+            while len(left):
+                ok = self.occ[at] < token + stop[left]
+                left, token, at = left[ok], token[ok], at[ok]
+                bits[left] |= np.int64(1) << (self.occ[at] - token - first[left])
+                at += 1
+        return out
+
     def _scores(self, p: np.ndarray, l: np.ndarray, e: np.ndarray) -> np.ndarray:
         """Fuzzy Jaccard of each window and entity, -1 below the threshold."""
         ix, n = self.index, self.n[e]
@@ -378,10 +413,11 @@ class FuzzyKernel:
         rows = np.full((len(p), wide, long), -1, np.int64)
         for c in range(wide):
             token = ix.tokens[np.minimum(ix.spans[e] + c, len(ix.tokens) - 1)] * self.total
+            at = np.searchsorted(self.occ, token + p)
             for x in range(long):
-                want = token + p + x
-                at = np.searchsorted(self.occ, want)
-                rows[:, c, x] = np.where((self.occ[at] == want) & (c < n) & (x < l), self.occ_row[at], -1)
+                here = self.occ[at] == token + p + x
+                rows[:, c, x] = np.where(here & (c < n) & (x < l), self.occ_row[at], -1)
+                at += here
         sim = np.where(rows >= 0, self.near.same[rows] / self.near.of[rows], 0.0)
         most = np.minimum(sim.max(2).sum(1), sim.max(1).sum(1))
         rest, least = sim.copy(), np.zeros(len(p))

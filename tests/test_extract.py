@@ -343,3 +343,30 @@ def test_fuzzy_extraction_finds_sequences_as_they_are(spark):
         got = baselines.fuzzy_extract(spark.createDataFrame(docs, rows[0]), entities, "0.8", exact=spark.createDataFrame(exact, rows[1]))
         want = [(i, p, len(s), k, None) for i, t in docs for k, s in exact if s for p in range(len(t or [])) if t[p : p + len(s)] == s]
         assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+def test_fuzzy_windows_hold_enough_tokens(monkeypatch):
+    """Windows around two tokens of an entity are made only where they hold something like as many of its tokens as their length asks for."""
+    import numpy as np
+
+    from spanlex.operators import fuzzy
+
+    made, real = [], fuzzy.FuzzyKernel._windows
+    monkeypatch.setattr(fuzzy.FuzzyKernel, "_windows", lambda self, *a: (made.append(real(self, *a)), made[-1])[1])
+    rng = random.Random(4)
+    rows = [[at + rng.randrange(k) for at, k in ((0, 8), (8, 8), (16, 6), (22, 30), (52, 40))] for _ in range(2000)]
+    index = fuzzy.FuzzyIndex(np.arange(2000), np.arange(2001) * 5, np.array(rows).ravel(), 92)
+    own = fuzzy.FuzzyKernel(index, Bounds(Tau.parse("0.7")))
+    same = np.arange(92)
+    own.meet(fuzzy.Near.make((same, same, np.ones(92, np.int64), np.ones(92, np.int64)), 92))
+    text = np.array(rows[:300]).ravel()
+    p, l, e, score = own.mentions(text, np.array([0, len(text)]))
+    want = {(x, n, k) for x in range(len(text)) for n in range(2, 9) if x + n <= len(text) for k in _likely(rows, text[x : x + n]) if 10 * (o := measures.overlap(rows[k], text[x : x + n].tolist(), "bag")) >= 7 * (5 + n - o)}
+    assert set(zip(p.tolist(), l.tolist(), e.tolist(), strict=True)) == want and len(p) == len(want) > 300
+    assert sum(map(len, made)) < 3 * len(want)
+
+
+def _likely(rows, window):
+    """Rows that hold at least three of the tokens of a window."""
+    held = set(window.tolist())
+    return [k for k, r in enumerate(rows) if len(held.intersection(r)) > 2]
